@@ -13,6 +13,7 @@ documents stay null; an empty table gives an empty result.
 
 from __future__ import annotations
 
+import json
 import zlib
 from collections.abc import Callable, Iterator
 from functools import lru_cache
@@ -32,11 +33,18 @@ from .common import materialise
 def _tokenizer(json_path: str, ranks_path: str | None, pattern: str | None) -> Callable[[str], list[int]]:
     """Ids by the tokenizers library; where the same vocabulary is given as ranks, by the faster equivalent, but for texts
     that spell one of the special tokens."""
-    slow = Tokenizer.from_file(json_path)
-    exact = lambda text: slow.encode(text, add_special_tokens=False).ids
+    with open(json_path, encoding="utf-8") as f:
+        special = [t["content"] for t in json.load(f)["added_tokens"]]
+
+    @lru_cache(maxsize=1)
+    def library() -> Tokenizer:
+        return Tokenizer.from_file(json_path)
+
+    def exact(text: str) -> list[int]:
+        return library().encode(text, add_special_tokens=False).ids
+
     if ranks_path is None:
         return exact
-    special = [t.content for t in slow.get_added_tokens_decoder().values()]
     fast = tiktoken.Encoding("own", pat_str=pattern, mergeable_ranks=read_ranks(ranks_path), special_tokens={}).encode_ordinary
     return lambda text: exact(text) if any(s in text for s in special) else fast(text)
 
@@ -88,16 +96,17 @@ def cut_pieces(docs: DataFrame, capacity: int, tokenizer_json: str, ranks_path:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         encode, seen = _tokenizer(tokenizer_json, ranks_path, pattern), np.zeros(capacity + 1, dtype=np.int64)
         for batch in batches:
-            out: list[list] = [[] for _ in names]
-            for ident, text, chunk in zip(*(c.to_pylist() for c in batch.columns), strict=True):
-                ids = np.array([*(encode(text) if text else ()), end_id], dtype="<u4")
-                first = len(ids) % capacity or min(len(ids), capacity)
-                for k, start in enumerate([0, *range(first, len(ids), capacity)]):
-                    size = first if k == 0 else capacity
-                    for column, value in zip(out, (ident, k, start, size, zlib.crc32(ids[start : start + size].tobytes()), chunk, int(seen[size])), strict=True):
-                        column.append(value)
-                    seen[size] += 1
-            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(out, types, strict=True)], names=names)
+            for at in range(0, batch.num_rows, 500):
+                out: list[list] = [[] for _ in names]
+                for ident, text, chunk in zip(*(c.to_pylist() for c in batch.slice(at, 500).columns), strict=True):
+                    ids = np.array([*(encode(text) if text else ()), end_id], dtype="<u4")
+                    first = len(ids) % capacity or min(len(ids), capacity)
+                    for k, start in enumerate([0, *range(first, len(ids), capacity)]):
+                        size = first if k == 0 else capacity
+                        for column, value in zip(out, (ident, k, start, size, zlib.crc32(ids[start : start + size].tobytes()), chunk, int(seen[size])), strict=True):
+                            column.append(value)
+                        seen[size] += 1
+                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(out, types, strict=True)], names=names)
 
     base = docs.select(F.col(id_col).cast("bigint").alias(id_col), text_col, F.spark_partition_id().cast("bigint").alias("chunk"))
     return base.mapInArrow(run, f"{id_col} bigint, piece int, start bigint, length bigint, ids_crc32 bigint, chunk bigint, nth bigint")
@@ -113,27 +122,16 @@ def place_pieces(pieces: DataFrame, capacity: int, id_col: str = "doc_id") -> Da
     for combination, bins in fill_bins(counts, capacity):
         at = 0
         for size, copies in combination:
-            rows.append((size, given[size], copies, first_bin, at))
+            rows.append((size, given[size], given[size] + copies * bins, copies, first_bin, at))
             given[size] += copies * bins
             at += size * copies
         first_bin += bins
-    table = np.array(sorted(rows), dtype=np.int64).reshape(-1, 5)
-    edges = np.searchsorted(table[:, 0], np.arange(capacity + 2))
-
-    def place(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            size, number = (np.asarray(batch.column(batch.schema.get_field_index(n))) for n in ("length", "number"))
-            row = np.zeros(len(size), dtype=np.int64)
-            for s in np.unique(size):
-                own = size == s
-                row[own] = edges[s] + np.searchsorted(table[edges[s] : edges[s + 1], 1], number[own], side="right") - 1
-            _, start, copies, bin0, at = table[row].T
-            sequence, slot = bin0 + (number - start) // copies, (number - start) % copies
-            kept = [batch.column(i) for i in range(5)]
-            yield pa.RecordBatch.from_arrays([*kept, pa.array(sequence), pa.array(at + slot * size)], names=[*batch.schema.names[:5], "sequence_id", "offset"])
-
-    numbered = pieces.join(bases.select("length", "chunk", "base"), ["length", "chunk"]).select(id_col, "piece", "start", "length", "ids_crc32", (F.col("base") + F.col("nth")).alias("number"))
-    return numbered.mapInArrow(place, f"{id_col} bigint, piece int, start bigint, length bigint, ids_crc32 bigint, sequence_id bigint, offset bigint")
+    # a row per plan step and length: bounded by the capacity, not by the corpus
+    plan = pieces.sparkSession.createDataFrame(rows, "length bigint, low bigint, high bigint, copies bigint, first_bin bigint, at bigint")
+    numbered = pieces.join(bases.select("length", "chunk", "base"), ["length", "chunk"]).withColumn("number", F.col("base") + F.col("nth"))
+    place = F.col("number") - F.col("low")
+    met = numbered.alias("n").join(F.broadcast(plan.alias("p")), (F.col("n.length") == F.col("p.length")) & (F.col("number") >= F.col("low")) & (F.col("number") < F.col("high")))
+    return met.select(id_col, "piece", "start", F.col("n.length").alias("length"), "ids_crc32", F.expr("first_bin + (number - low) div copies").alias("sequence_id"), (F.col("at") + place % F.col("copies") * F.col("n.length")).alias("offset"))
 
 
 def pack_documents(docs: DataFrame, capacity: int, tokenizer_json: str, ranks_path: str | None = None, pattern: str | None = None, end_id: int = 0, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
