@@ -219,7 +219,7 @@ def _add_up(keys: list[np.ndarray], values: np.ndarray) -> tuple[list[np.ndarray
     return [k[at] for k in keys], np.add.reduceat(values[order], at, axis=0) if len(at) else values[:0]
 
 
-def _shards(uri: str, parts: int):
+def _shards(uri: str, parts: int, word_parts: int):
     """Adds a part's pairs up, writes its shard; gives what it knows of words, by word part, and counts of counts."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -239,9 +239,9 @@ def _shards(uri: str, parts: int):
                 after = np.stack([np.where(a == np.uint64(START), n, 0), zero, n == 1, n == 2, n > 2], axis=1)
                 ahead = np.stack([n, zero + 1, zero, zero, zero], axis=1)
                 (word,), known = _add_up([np.concatenate([a, b])], np.concatenate([after, ahead]).astype(np.int64))
-                own = _word_part(word, parts)
-                cuts = np.searchsorted(own, np.arange(parts + 1))
-                used = [p for p in range(parts) if cuts[p + 1] > cuts[p]]
+                own = _word_part(word, word_parts)
+                cuts = np.searchsorted(own, np.arange(word_parts + 1))
+                used = [p for p in range(word_parts) if cuts[p + 1] > cuts[p]]
                 blobs = [struct.pack("<I", cuts[p + 1] - cuts[p]) + _six(word[cuts[p] : cuts[p + 1]]) + b"".join(struct.pack("<c", t.dtype.char.encode()) + t.tobytes() for t in (_tight(known[cuts[p] : cuts[p + 1], j]) for j in range(5))) for p in used]
                 few = [int((n == i).sum()) for i in (1, 2, 3, 4)]
                 yield pa.RecordBatch.from_arrays([pa.array(used, pa.int32()), pa.array(blobs, pa.binary()), *(pa.array([f] + [0] * (len(used) - 1), pa.int64()) for f in few)], names=["part", "raw", "f1", "f2", "f3", "f4"])
@@ -285,8 +285,8 @@ def discounts(n1: int, n2: int, n3: int, n4: int) -> tuple[float, float, float]:
 class MappedModel:
     """Looks words and pairs up in mapped shards."""
 
-    def __init__(self, uri: str, parts: int, totals: dict):
-        self.uri, self.parts, self.totals = uri, parts, totals
+    def __init__(self, uri: str, parts: int, word_parts: int, totals: dict):
+        self.uri, self.parts, self.word_parts, self.totals = uri, parts, word_parts, totals
         self.files: dict[str, dict | None] = {}
         self.d = np.array([0.0, *discounts(*(totals[f"f{i}"] for i in (1, 2, 3, 4)))])
         self.e = np.array([0.0, *discounts(*(totals[f"e{i}"] for i in (1, 2, 3, 4)))])
@@ -302,7 +302,7 @@ class MappedModel:
     def words(self, word: np.ndarray) -> dict[str, np.ndarray]:
         out = {f: np.zeros(len(word), np.int64) for f in _WORD_FIELDS}
         order = np.argsort(word)
-        part = _word_part(word[order], self.parts)
+        part = _word_part(word[order], self.word_parts)
         cuts = np.flatnonzero(np.concatenate([[True], part[1:] != part[:-1], [True]])) if len(word) else [0]
         for s, e in zip(cuts[:-1], cuts[1:], strict=True):
             shard = self._file(f"words-{part[s]}")
@@ -368,31 +368,31 @@ class MappedModel:
 
 
 @lru_cache(maxsize=2)
-def _model(uri: str, parts: int, totals: tuple) -> MappedModel:
-    return MappedModel(uri, parts, dict(totals))
+def _model(uri: str, parts: int, word_parts: int, totals: tuple) -> MappedModel:
+    return MappedModel(uri, parts, word_parts, dict(totals))
 
 
-def fit(docs: DataFrame, folds: int | None = 10, id_col: str = "doc_id", text_col: str = "text", chunk: int = 3_000_000) -> tuple[str, int, tuple]:
-    """Counts and writes the shards; returns their folder, the number of parts, and the totals. With `folds`, documents whose
+def fit(docs: DataFrame, folds: int | None = 10, id_col: str = "doc_id", text_col: str = "text", chunk: int = 3_000_000) -> tuple[str, int, int, tuple]:
+    """Counts and writes the shards; returns their folder, the numbers of pair and word parts, and the totals. With `folds`, documents whose
     crc32(id) falls in remainder 0 are not learnt from."""
     spark = docs.sparkSession
-    uri, parts = scratch(spark, "ngrams"), 4 * parallelism(spark)
+    uri, parts, word_parts = scratch(spark, "ngrams"), 2 * parallelism(spark), parallelism(spark)
     learn = (lambda i: i is not None and crc_mod(i, folds) != 0) if folds else (lambda i: i is not None)
     counted = docs.select(F.col(id_col).cast("bigint").alias("id"), text_col).mapInArrow(_count(parts, chunk, learn), "part int, raw binary")
-    sharded = counted.repartition("part").sortWithinPartitions("part").mapInArrow(_shards(uri, parts), "part int, raw binary, f1 bigint, f2 bigint, f3 bigint, f4 bigint")
+    sharded = counted.repartition("part").sortWithinPartitions("part").mapInArrow(_shards(uri, parts, word_parts), "part int, raw binary, f1 bigint, f2 bigint, f3 bigint, f4 bigint")
     names = ["f1", "f2", "f3", "f4", "e1", "e2", "e3", "e4", "tokens", "vocabulary", "pairs"]
     worded = sharded.repartition("part").sortWithinPartitions("part").mapInArrow(_word_shards(uri), ", ".join(f"{n} bigint" for n in names))
     totals = worded.agg(*[F.coalesce(F.sum(n), F.lit(0)).cast("bigint").alias(n) for n in names]).first().asDict()
-    return uri, parts, tuple(totals.items())
+    return uri, parts, word_parts, tuple(totals.items())
 
 
 def score_documents(docs: DataFrame, folds: int = 10, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """Per document: id, held_out, n_tokens, n_known, train_tokens, base_score, score, perplexity."""
-    uri, parts, totals = fit(docs, folds, id_col, text_col)
+    uri, parts, word_parts, totals = fit(docs, folds, id_col, text_col)
     train = dict(totals)["tokens"]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        model = _model(uri, parts, totals)
+        model = _model(uri, parts, word_parts, totals)
         for ids, hashes, flat, bounds in _token_chunks(batches, 400_000):
             known, base, score = model.score(hashes, flat, bounds)
             n = np.diff(bounds)
