@@ -30,7 +30,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import batches_of, materialise, whole_groups
+from .common import batches_of, materialise, parallelism, whole_groups
 from .run_index import RunIndex
 
 SPAN, ANCHOR, EDGE = 1, 0, 2
@@ -325,8 +325,16 @@ def _edges(window: int, k: int, small: int):
     return run
 
 
-def _spell(window: int, k: int):
-    """Contexts of very large groups: each window's key with its chunk's first place, and spans of the others."""
+_PACKED = "bucket int, anchor binary, ctx binary, doc binary, pos binary"
+
+
+def _packed(bucket: list[int], columns: list[list[bytes]]) -> pa.RecordBatch:
+    return pa.RecordBatch.from_arrays([pa.array(bucket, pa.int32()), *(pa.array(c, pa.binary()) for c in columns)], names=["bucket", "anchor", "ctx", "doc", "pos"])
+
+
+def _spell(window: int, k: int, buckets: int):
+    """Contexts of very large groups: each window's key with its chunk's first place, dealt by the key in one packed row
+    per chunk and bucket; spans of the others go in bucket -1."""
     side = window - k
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -338,21 +346,26 @@ def _spell(window: int, k: int):
             order, later = _first_of([a, w], d, s)
             again, keep = order[later], order[~later]
             x, lo, hi = merge_spans(d[again], s[again], s[again] + window)
-            yield _found(SPAN, x * 0x9E3779B1 ^ lo, None, x, lo, hi)
-            yield _found(ANCHOR, a[keep], w[keep], d[keep], s[keep], None)
+            mixed = (w[keep] ^ a[keep].view(np.uint64)) * np.uint64(0xD6E8FEB86659FD93)
+            place = ((mixed >> np.uint64(33)) % np.uint64(buckets)).astype(np.int64)
+            keep = keep[np.argsort(place, kind="stable")]
+            cuts = np.searchsorted(np.sort(place), np.arange(buckets + 1))
+            used = np.flatnonzero(np.diff(cuts)).tolist()
+            columns = [[v[keep[cuts[p] : cuts[p + 1]]].tobytes() for p in used] for v in (a, w, d, s)]
+            yield _packed([-1 - int(batch.num_rows) % buckets] + used, [[hi.tobytes(), *columns[0]], [b"", *columns[1]], [x.tobytes(), *columns[2]], [lo.tobytes(), *columns[3]]])
 
     return run
 
 
 def _settle_windows(window: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for table, _ in whole_groups(batches, 2):
-            kind = np.asarray(table.column("kind"))
-            anchor, ctx, doc, pos, more = (np.asarray(table.column(n)) for n in ("anchor", "ctx", "doc", "pos", "more"))
-            span = kind == SPAN
-            yield _found(SPAN, None, None, doc[span], pos[span], more[span])
-            anchor, ctx, doc, pos = (x[~span] for x in (anchor, ctx, doc, pos))
-            if len(doc):
+        for table, bounds in whole_groups(batches, 1):
+            for b, e in zip(bounds[:-1].tolist(), bounds[1:].tolist(), strict=True):
+                part = table.slice(b, e - b)
+                anchor, ctx, doc, pos = (np.frombuffer(b"".join(part.column(n).to_pylist()), dtype=np.int64) for n in ("anchor", "ctx", "doc", "pos"))
+                if part.column("bucket")[0].as_py() < 0:
+                    yield _found(SPAN, None, None, doc, pos, anchor)
+                    continue
                 order, later = _first_of([anchor, ctx], doc, pos)
                 d, lo, hi = merge_spans(doc[order[later]], pos[order[later]], pos[order[later]] + window)
                 yield _found(SPAN, None, None, d, lo, hi)
@@ -383,7 +396,7 @@ def repeated_spans(docs: DataFrame, window: int = 100, k: int = 32, small: int =
     contexts = materialise(edges.union(texts).repartition("doc").sortWithinPartitions("doc", "step").mapInArrow(_contexts(window, k), kind), "contexts")
     _release(spark)
     grouped = contexts.filter(F.col("group") <= large).repartition("anchor").sortWithinPartitions("anchor").mapInArrow(_edges(window, k, small), _FOUND)
-    spelled = contexts.filter(F.col("group") > large).mapInArrow(_spell(window, k), _FOUND).repartition("anchor", "ctx").sortWithinPartitions("anchor", "ctx").mapInArrow(_settle_windows(window), _FOUND)
+    spelled = contexts.filter(F.col("group") > large).mapInArrow(_spell(window, k, 4 * parallelism(spark)), _PACKED).repartition("bucket").sortWithinPartitions("bucket").mapInArrow(_settle_windows(window), _FOUND)
     more = grouped.union(spelled).select("doc", F.col("pos").alias("lo"), F.col("more").alias("hi"))
     return spans.union(materialise(more, "spans"))
 
