@@ -162,6 +162,7 @@ class ShapeClusterer:
     count_changes: bool = False
     persist: bool = True
     force: bool = False
+    early_stop: bool = True
 
     def fit(self, df: DataFrame, id_col: str = "series_id", column: str = "channels") -> ShapeClusterModel:
         spark, method, k = df.sparkSession, self.method, self.k
@@ -203,7 +204,7 @@ class ShapeClusterer:
             new, stats = self._update(spark, data, state, (past if t > 1 else None) if count else False, state, plan, d, length)
             fresh = tuple(stats["marks"])
             history.append({"iter": t, "changed": stats["changed"] if count else -1, "inertia": stats["inertia"], "seconds": time.time() - began, "bytes_broadcast": int(state.nbytes), "ffts": total * (d + k) + k * d, "clusters_used": stats["used"]})
-            done = fresh == marks or (self.tol > 0 and stats["changed"] <= self.tol * total)
+            done = (self.early_stop and fresh == marks) or (self.tol > 0 and stats["changed"] <= self.tol * total)
             if done or t == self.max_iter:
                 break
             marks, past, state = fresh, state, new

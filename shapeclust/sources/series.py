@@ -160,7 +160,7 @@ def resample_long(df: DataFrame, length: int) -> DataFrame:
 
     def point(i):
         at = i.cast("double") * (F.size("v") - 1) / F.lit(max(1, length - 1))
-        low = F.floor(at).cast("int")
+        low = F.floor(spot).cast("int")
         a, b = F.get("v", low), F.coalesce(F.get("v", low + 1), F.get("v", low))
         return F.struct(i.alias("t"), (a + (b - a) * (at - low)).alias("value"))
 
@@ -170,22 +170,22 @@ def resample_long(df: DataFrame, length: int) -> DataFrame:
 def _resample_sql(observed: str, length: int) -> str:
     return f"""obs AS MATERIALIZED ({observed}),
 lists AS (SELECT series_id, channel, list(value ORDER BY t) AS v FROM obs GROUP BY 1, 2),
-spots AS (SELECT series_id, channel, v, i::INTEGER AS t, i::DOUBLE * (len(v) - 1) / {max(1, length - 1)} AS at FROM lists, range({length}) r(i)),
-long AS MATERIALIZED (SELECT series_id, channel, t, v[floor(at)::INTEGER + 1] + (coalesce(v[floor(at)::INTEGER + 2], v[floor(at)::INTEGER + 1]) - v[floor(at)::INTEGER + 1]) * (at - floor(at)) AS value FROM spots)"""
+spots AS (SELECT series_id, channel, v, i::INTEGER AS t, i::DOUBLE * (len(v) - 1) / {max(1, length - 1)} AS spot FROM lists, range({length}) r(i)),
+long AS MATERIALIZED (SELECT series_id, channel, t, v[floor(spot)::INTEGER + 1] + (coalesce(v[floor(spot)::INTEGER + 2], v[floor(spot)::INTEGER + 1]) - v[floor(spot)::INTEGER + 1]) * (spot - floor(spot)) AS value FROM spots)"""
 
 
 def _words(table: str, key: str, length: int):
-    """Lengths of the words in order, at most 256 of them, resampled to `length` points."""
+    """Lengths of all words in order, resampled to `length` points."""
 
     def build(spark, d):
-        text = load(spark, d, table).select(F.col(key).cast("bigint").alias("series_id"), F.lit(0).alias("channel"), F.posexplode(F.split("text", "[ \\n]+")).alias("t", "w")).filter("t < 256")
+        text = load(spark, d, table).select(F.col(key).cast("bigint").alias("series_id"), F.lit(0).alias("channel"), F.posexplode(F.split("text", "[ \\n]+")).alias("t", "w"))
         return resample_long(text.select("series_id", "channel", "t", F.length("w").cast("double").alias("value")), length)
 
     return build
 
 
 def _words_sql(table: str, key: str, length: int) -> str:
-    return _resample_sql(f"SELECT series_id, 0 AS channel, t, length(w)::DOUBLE AS value FROM (SELECT {key}::BIGINT AS series_id, unnest(ws) AS w, unnest(range(len(ws))) AS t FROM (SELECT {key}, regexp_split_to_array(text, '[ \\n]+') AS ws FROM {table})) WHERE t < 256", length)
+    return _resample_sql(f"SELECT series_id, 0 AS channel, t, length(w)::DOUBLE AS value FROM (SELECT {key}::BIGINT AS series_id, unnest(ws) AS w, unnest(range(len(ws))) AS t FROM (SELECT {key}, regexp_split_to_array(text, '[ \\n]+') AS ws FROM {table}))", length)
 
 
 def _letters(spark, d):
