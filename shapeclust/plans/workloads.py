@@ -1,0 +1,274 @@
+"""The experiments, re-expressed: each gives rows (workload, method, dataset, n, l, d, k, metric, value).
+
+Defaults are sizes for a small machine; every size, the datasets, the methods and the seeds are parameters. A sweep stops a
+method at the first point beyond `timeout` seconds and records null for what follows.
+"""
+
+from __future__ import annotations
+
+import time
+from collections.abc import Callable
+from functools import reduce
+
+import numpy as np
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from ..functions import kernels as K
+from ..operators import baselines as B
+from ..operators import centroid as C
+from ..operators import distance as D
+from ..operators import methods as M
+from ..operators import metrics, preprocess, stats
+from ..operators.cluster import ShapeClusterer
+from ..sources import synth
+from ..sources.synth import SUITE
+from .core_queries import ELASTIC_ROWS, SUPPLIER, z
+from .registry import query
+
+SCHEMA = "workload string, method string, dataset string, n int, l int, d int, k int, metric string, value double"
+PLANTED = ["planted_joint_shift_15", "planted_split_shift_15", "planted_noisy_channels_2", "planted_aligned_1"]
+
+
+def measure(fn: Callable[[], object], repeat: int = 1) -> float:
+    """Least wall seconds of `repeat` runs."""
+    best = float("inf")
+    for _ in range(repeat):
+        began = time.time()
+        fn()
+        best = min(best, time.time() - began)
+    return best
+
+
+def consume(df: DataFrame) -> None:
+    df.write.format("noop").mode("overwrite").save()
+
+
+def table(spark: SparkSession, rows: list[tuple]) -> DataFrame:
+    return spark.createDataFrame(rows, SCHEMA)
+
+
+def sweep(spark: SparkSession, name: str, points: list[tuple[int, int, int]], runs: dict[str, Callable], k: int = 3, timeout: float = 60) -> DataFrame:
+    """Seconds of each method at each (n, l, d); runs[method](df, k) does the work on z-scored planted series."""
+    rows, stopped = [], set()
+    for n, length, d in points:
+        df = preprocess.znorm(synth.planted(spark, length=length, n=n, channels=d, k=k, max_shift=max(1, length // 10), level=0.3)).persist()
+        df.count()
+        for method, run in runs.items():
+            value = None
+            if method not in stopped:
+                value = measure(lambda run=run, df=df: run(df, k))
+                if value > timeout:
+                    stopped.add(method)
+            rows.append((name, method, "synth", n, length, d, k, "seconds", value))
+        df.unpersist()
+    return table(spark, rows)
+
+
+def datasets(names: list[str] | None = None):
+    return [s for s in SUITE if names is None or s.name in names]
+
+
+def rand_scores(spark: SparkSession, sf_dir: str, names: list[str], methods: dict[str, Callable], seeds=range(1), small: bool = False) -> DataFrame:
+    """(dataset, method, score): the Rand index, mean over seeds; a method that fails has no score."""
+    out = []
+    for s in datasets(names):
+        df = s.build(spark, sf_dir)
+        df = preprocess.znorm(preprocess.downsample(df, 60, 6, 40) if small else df).persist()
+        for m, run in methods.items():
+            got = []
+            for seed in seeds:
+                try:
+                    got.append(metrics.rand_index(run(df, s.k, seed).join(df.select("series_id", "label"), "series_id")).first()[0])
+                except ValueError:
+                    got.append(None)
+            out.append((s.name, m, float(np.mean(got)) if None not in got else None))
+        df.unpersist()
+    return spark.createDataFrame(out, "dataset string, method string, score double")
+
+
+def as_rows(name: str, scores: DataFrame, metric: str = "rand_index") -> DataFrame:
+    whole = F.lit(None).cast("int")
+    return scores.select(F.lit(name).alias("workload"), "method", "dataset", whole.alias("n"), whole.alias("l"), whole.alias("d"), whole.alias("k"), F.lit(metric).alias("metric"), F.round("score", 6).alias("value"))
+
+
+def summary(name: str, scores: DataFrame, baseline: str) -> DataFrame:
+    """Mean score, wins, ties and losses against the baseline, and mean rank over complete cases."""
+    base = as_rows(name, scores)
+    whole = F.lit(None).cast("int")
+
+    def rows(df, column, metric):
+        return df.select(F.lit(name).alias("workload"), "method", F.lit("all").alias("dataset"), whole.alias("n"), whole.alias("l"), whole.alias("d"), whole.alias("k"), F.lit(metric).alias("metric"), F.col(column).cast("double").alias("value"))
+
+    scores = stats.complete_cases(scores)
+    wtl = stats.win_tie_loss(scores, baseline)
+    return reduce(DataFrame.unionByName, [base, rows(stats.mean_score(scores), "mean_score", "mean_rand_index"), rows(stats.mean_ranks(scores), "mean_rank", "mean_rank"), *[rows(wtl, c, c) for c in ("wins", "ties", "losses")]])
+
+
+def _clusterer(method, rounds=10, **options):
+    return lambda df, k: consume(ShapeClusterer(k, method, max_iter=rounds, **options).fit(df).transform(df))
+
+
+SUM, EIGEN, KM = M.SumCentroid(), M.EigenCentroid(), M.LockstepKMeans()
+_UPDATES = {m: (lambda df, k, x=x: consume(C.by_method(df.withColumns({"cluster": (F.col("series_id") % k).cast("int"), "shift": F.lit(0)}), x))) for m, x in (("sum", SUM), ("eigen", EIGEN), ("mean", KM))}
+
+
+@query("w01")
+def w01(spark, d, n=200, lengths=(64, 128, 256), **o):
+    """Centroid update, length varied: the sum stays linear, the eigenvector centroid does not."""
+    return sweep(spark, "w01", [(n, x, 1) for x in lengths], _UPDATES, **o)
+
+
+@query("w02")
+def w02(spark, d, counts=(100, 400, 1600), length=128, **o):
+    """Centroid update, count varied."""
+    return sweep(spark, "w02", [(n, length, 1) for n in counts], _UPDATES, **o)
+
+
+def _named(*names, rounds=10):
+    r = B.registry(rounds)
+    return {n: r[n] for n in names}
+
+
+@query("w03")
+def w03(spark, d, names=PLANTED, seeds=range(1)):
+    """k-means against the three eigenvector extensions."""
+    return summary("w03", rand_scores(spark, d, names, _named("kmeans", "eigen_joint_split", "eigen_first_extension", "eigen_library_extension"), seeds), "kmeans")
+
+
+@query("w04")
+def w04(spark, d):
+    """Split and joint lags of every supplier against the one of least id."""
+    s = z(spark, d, SUPPLIER)
+    first = s.orderBy("series_id").limit(1)
+    pairs = s.select(F.col("series_id").alias("id_b"), F.col("channels").alias("b")).crossJoin(F.broadcast(first.select(F.col("series_id").alias("id_a"), F.col("channels").alias("a"))))
+    rows = [D.pair_distances(pairs, "sliding", mode).select(F.lit("w04").alias("workload"), F.lit(f"sliding_{mode}").alias("method"), F.col("id_b").cast("string").alias("dataset"), F.lit(None).cast("int").alias("n"), F.lit(None).cast("int").alias("l"), F.lit(None).cast("int").alias("d"), F.lit(None).cast("int").alias("k"), F.lit("dist").alias("metric"), F.round("dist", 6).alias("value")) for mode in ("joint", "split")]
+    return rows[0].unionByName(rows[1])
+
+
+def nn1_scores(spark, d, names, rows, small=False) -> DataFrame:
+    out = []
+    for s in datasets(names):
+        df = s.build(spark, d)
+        df = preprocess.znorm(preprocess.downsample(df, 60, 6, 40) if small else df).persist()
+        train, test = D.split_even_odd(df)
+        for label, (name, mode, options) in rows.items():
+            out.append((s.name, label, D.nn1_accuracy(test, train, name, mode, **options).first()["accuracy"]))
+        df.unpersist()
+    return spark.createDataFrame(out, "dataset string, method string, score double")
+
+
+@query("w05")
+def w05(spark, d, names=(*PLANTED, "embeddings_4x16_label")):
+    """1-NN accuracy of both sliding distances against Euclid, with and without downsampling."""
+    rows = {"euclid": ("euclid", "joint", {}), "sliding_joint": ("sliding", "joint", {}), "sliding_split": ("sliding", "split", {})}
+    full = as_rows("w05", nn1_scores(spark, d, names, rows), "accuracy")
+    return full.unionByName(as_rows("w05", nn1_scores(spark, d, names, rows, True), "accuracy_downsampled"))
+
+
+@query("w06")
+def w06(spark, d, names=("planted_joint_shift_15",)):
+    """The fourteen elastic rows against joint sliding, on downsampled data."""
+    rows = {"sliding_joint": ("sliding", "joint", {})} | {f"{m}_{mode}_{o.get('band_pct', o.get('c', o.get('lam')))}": (m, mode, o) for m, mode, o in ELASTIC_ROWS}
+    return as_rows("w06", nn1_scores(spark, d, names, rows, True), "accuracy")
+
+
+@query("w07")
+def w07(spark, d, lengths=(64, 256, 1024), channels=(5, 50), limit=20.0):
+    """One pair: joint sliding against move-split-merge split, length and channels varied."""
+    rng, rows = np.random.default_rng(3), []
+    points = [(x, channels[0]) for x in lengths] + [(lengths[0], c) for c in channels]
+    stopped = False
+    for length, c in points:
+        a, b = rng.normal(size=(1, c, length)), rng.normal(size=(1, c, length))
+        rows.append(("w07", "sliding_joint", "synth", 1, length, c, 0, "seconds", measure(lambda: K.sliding(a, b))))
+        value = None if stopped else measure(lambda: K.elastic("msm", a, b, False, c=1.0))
+        stopped = value is None or value > limit
+        rows.append(("w07", "msm_split", "synth", 1, length, c, 0, "seconds", value))
+    return table(spark, rows)
+
+
+@query("w08")
+def w08(spark, d, names=PLANTED, seeds=range(1)):
+    """The design grid: distance and centroid joint or split."""
+    return summary("w08", rand_scores(spark, d, names, _named("sum_joint", "sum_joint_split", "sum_split_joint", "sum_split_split"), seeds), "sum_joint_split")
+
+
+@query("w09")
+def w09(spark, d, names=PLANTED[:2], seeds=range(1)):
+    """Nine combinations of normalising members and centroids."""
+    runs = {f"{m}/{c}": (lambda df, k, seed, m=m, c=c: ShapeClusterer(k, M.SumCentroid(znorm_members=m, znorm_centroid=c), max_iter=10, seed=seed).fit(df).transform(df).select("series_id", "cluster")) for m in ("joint", "split", "none") for c in ("joint", "split", "none")}
+    return summary("w09", rand_scores(spark, d, names, runs, seeds), "joint/joint")
+
+
+@query("w10")
+def w10(spark, d, names=PLANTED, seeds=range(1)):
+    """Methods that scale, against multichannel k-means."""
+    return summary("w10", rand_scores(spark, d, names, _named("kmeans", "sum_joint", "eigen_joint_split", "common_pca", "spectral"), seeds), "kmeans")
+
+
+@query("w11")
+def w11(spark, d, names=PLANTED[:2], seeds=range(1)):
+    """The feature pipeline, compared on the datasets it completes."""
+    return summary("w11", rand_scores(spark, d, names, _named("sum_joint", "features"), seeds), "sum_joint")
+
+
+@query("w12")
+def w12(spark, d, names=PLANTED[:1], seeds=range(1)):
+    """Methods that do not scale, on downsampled data."""
+    return summary("w12", rand_scores(spark, d, names, _named("sum_joint", "pam_dtw_joint", "fuzzy", "markov_field", "barycentre", rounds=3), seeds, True), "sum_joint")
+
+
+@query("w13")
+def w13(spark, d, names=PLANTED[:2], seeds=range(1)):
+    """Stand-ins for learned and pre-trained representations, named as such."""
+    return summary("w13", rand_scores(spark, d, names, _named("sum_joint", "standin_autoencoder", "standin_convolution", "standin_map", "dct_kmeans"), seeds), "sum_joint")
+
+
+@query("w14")
+def w14(spark, d, names=PLANTED[:2]):
+    """Accuracy against time, and the methods that no other beats in both."""
+    out = []
+    for n, run in _named("sum_joint", "kmeans", "eigen_joint_split", "common_pca").items():
+        began = time.time()
+        score = rand_scores(spark, d, names, {n: run}).agg(F.avg("score")).first()[0]
+        out.append((n, score, time.time() - began))
+    s = spark.createDataFrame(out, "method string, score double, seconds double")
+    best = {r["method"] for r in stats.pareto(s).collect()}
+    return table(spark, [("w14", n, "all", None, None, None, None, m, v) for n, sc, t in out for m, v in (("rand_index", sc), ("seconds", t), ("on_frontier", float(n in best)))])
+
+
+@query("w15")
+def w15(spark, d, counts=(100, 300), length=128, channels=5, **o):
+    """Clustering time, count varied, several channels."""
+    return sweep(spark, "w15", [(n, length, channels) for n in counts], {"sum_joint": _clusterer(SUM), "eigen_joint_split": _clusterer(EIGEN), "kmeans": _clusterer(KM)}, **o)
+
+
+@query("w16")
+def w16(spark, d, counts=(100, 300), length=128, **o):
+    """Clustering time, count varied, one channel, without sampling."""
+    return sweep(spark, "w16", [(n, length, 1) for n in counts], {"sum": _clusterer(SUM), "eigen": _clusterer(EIGEN)}, **o)
+
+
+@query("w17")
+def w17(spark, d, lengths=(64, 128, 256), n=60, channels=5, **o):
+    """Clustering time, length varied."""
+    return sweep(spark, "w17", [(n, x, channels) for x in lengths], {"sum_joint": _clusterer(SUM, 5), "eigen_joint_split": _clusterer(EIGEN, 5)}, **o)
+
+
+@query("w18")
+def w18(spark, d, channels=(5, 20), n=60, length=64, **o):
+    """Clustering time, channels varied."""
+    return sweep(spark, "w18", [(n, length, c) for c in channels], {"sum_joint": _clusterer(SUM, 5), "eigen_joint_split": _clusterer(EIGEN, 5)}, **o)
+
+
+@query("w19")
+def w19(spark, d, names=("embeddings_label", "nation_month_region"), seeds=range(1)):
+    """One-channel comparison against k-means."""
+    return summary("w19", rand_scores(spark, d, list(names), _named("kmeans", "sum_joint", "eigen_joint_split", "spectral", "graph", rounds=5), seeds), "kmeans")
+
+
+@query("w20")
+def w20(spark, d, lengths=(64, 256), n=60, **o):
+    """One-channel clustering time, length varied; the subgradient method stops first."""
+    return sweep(spark, "w20", [(n, x, 1) for x in lengths], {"sum": _clusterer(SUM, 5), "eigen": _clusterer(EIGEN, 5), "msm_subgradient": _clusterer(M.SubgradientMSM(), 2)}, timeout=o.pop("timeout", 15), **o)
