@@ -17,10 +17,18 @@ def mean(values: Column) -> Column:
     return total(values) / F.size(values)
 
 
+def bind(value: Column, f) -> Column:
+    """f(value) with the value computed once: lambda bodies would otherwise compute it again for every element."""
+    return F.get(F.transform(F.array(value), f), F.lit(0))
+
+
+def _spread(values: Column, m: Column) -> Column:
+    return F.sqrt(total(F.transform(values, lambda x: (x - m) * (x - m))) / F.size(values))
+
+
 def deviation(values: Column) -> Column:
     """Population standard deviation."""
-    m = mean(values)
-    return F.sqrt(total(F.transform(values, lambda x: (x - m) * (x - m))) / F.size(values))
+    return bind(mean(values), lambda m: _spread(values, m))
 
 
 def _scaled(values: Column, m: Column, s: Column) -> Column:
@@ -30,14 +38,17 @@ def _scaled(values: Column, m: Column, s: Column) -> Column:
 def znorm(channels: Column, scope: str = "channel") -> Column:
     """z-score per channel, or with one mean and deviation over all values ('series'); constant input gives zeros."""
     if scope == "channel":
-        return F.transform(channels, lambda row: _scaled(row, mean(row), deviation(row)))
-    flat = F.flatten(channels)
-    return F.transform(channels, lambda row: _scaled(row, mean(flat), deviation(flat)))
+        return F.transform(channels, lambda row: bind(mean(row), lambda m: bind(_spread(row, m), lambda s: _scaled(row, m, s))))
+    return bind(F.flatten(channels), lambda flat: bind(mean(flat), lambda m: bind(_spread(flat, m), lambda s: F.transform(channels, lambda row: _scaled(row, m, s)))))
+
+
+def centre_row(row: Column) -> Column:
+    return bind(mean(row), lambda m: F.transform(row, lambda x: x - m))
 
 
 def centre(channels: Column) -> Column:
     """Each channel less its mean: what multiplication by I - 1/L does, without the matrix."""
-    return F.transform(channels, lambda row: F.transform(row, lambda x: x - mean(row)))
+    return F.transform(channels, centre_row)
 
 
 def dot(a: Column, b: Column) -> Column:
@@ -90,11 +101,13 @@ def cross_correlation(template: Column, series: Column) -> Column:
 
 def sliding_joint(a: Column, b: Column) -> Column:
     """struct(dist, shift) by direct sums over channels and lags; ties: the shortest lag, then the positive one."""
-    scale = norm(F.flatten(a)) * norm(F.flatten(b))
 
-    def score(w):
-        s = total(F.zip_with(a, b, lambda x, y: lagged_product(x, y, w)))
-        return F.struct(F.round(F.when(scale > 0, s / scale).otherwise(0.0), 9).alias("s"), (-F.abs(w)).alias("near"), w.alias("w"))
+    def found(scale):
+        def score(w):
+            s = total(F.zip_with(a, b, lambda x, y: lagged_product(x, y, w)))
+            return F.struct(F.round(F.when(scale > 0, s / scale).otherwise(0.0), 9).alias("s"), (-F.abs(w)).alias("near"), w.alias("w"))
+
+        best = F.array_max(F.transform(lags(F.get(b, F.lit(0))), score))
+        return bind(best, lambda x: F.struct((F.lit(1.0) - x["s"]).alias("dist"), F.when(scale > 0, x["w"]).otherwise(0).cast("int").alias("shift")))
 
-    best = F.array_max(F.transform(lags(F.get(b, F.lit(0))), score))
-    return F.struct((F.lit(1.0) - best["s"]).alias("dist"), F.when(scale > 0, best["w"]).otherwise(0).cast("int").alias("shift"))
+    return bind(norm(F.flatten(a)) * norm(F.flatten(b)), found)

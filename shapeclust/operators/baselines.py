@@ -92,10 +92,6 @@ def best_swap(full: DataFrame, medoids: list[int]) -> tuple[int, int] | None:
     return (best["out"], best["b"]) if best is not None and best["delta"] < 0 else None
 
 
-def _centred(row, m):
-    return F.transform(row, lambda x: x - m)
-
-
 def series_features(df: DataFrame) -> DataFrame:
     """(series_id, features): per channel mean, deviation, least, greatest, first-difference energy, lag-1 autocorrelation,
     mean crossings; and the correlation of every pair of channels. All inside the engine."""
@@ -105,7 +101,7 @@ def series_features(df: DataFrame) -> DataFrame:
         row = F.get("channels", F.lit(i))
         m, s = exprs.mean(row), exprs.deviation(row)
         step = F.zip_with(F.slice(row, 2, length - 1), F.slice(row, 1, length - 1), lambda b, a: b - a)
-        centred = _centred(row, m)
+        centred = exprs.centre_row(row)
         lag1 = exprs.dot(F.slice(centred, 2, length - 1), F.slice(centred, 1, length - 1))
         crossing = exprs.total(F.zip_with(F.slice(centred, 2, length - 1), F.slice(centred, 1, length - 1), lambda b, a: F.when(a * b < 0, 1.0).otherwise(0.0)))
         cols += [m, s, F.array_min(row), F.array_max(row), exprs.dot(step, step), F.when(s > 1e-12, lag1 / (s * s * length)).otherwise(0.0), crossing]

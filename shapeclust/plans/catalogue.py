@@ -448,7 +448,7 @@ def roundtrip_formats(spark, d):
 @query("roundtrip_bucketed", "SELECT l_suppkey AS series_id, count(*) AS n FROM lineitem GROUP BY 1")
 def roundtrip_bucketed(spark, d):
     """Aggregation over a bucketed table needs no exchange."""
-    tables.write_bucketed(load(spark, d, "lineitem").select(F.col("l_suppkey").alias("series_id"), "l_quantity"), "shape_bucketed", "series_id", 8)
+    tables.write_bucketed(load(spark, d, "lineitem").select(F.col("l_suppkey").alias("series_id"), "l_quantity"), "shape_bucketed", shared_path(spark, "bucketed"), "series_id", 8)
     return spark.table("shape_bucketed").groupBy("series_id").agg(F.count(F.lit(1)).alias("n"))
 
 

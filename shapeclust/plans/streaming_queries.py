@@ -57,7 +57,9 @@ def stream_late(spark, d):
     """The second half of the month arrives first; what comes after it is too late for a watermark of a day."""
     path, e = shared_path(spark, "late_input"), load(spark, d, "events")
     half = F.lit("2024-01-16").cast("timestamp_ntz")
-    e.filter(F.col("ts") >= half).coalesce(1).write.parquet(f"{path}/a")
+    last = F.lit("2024-01-30").cast("timestamp_ntz")
+    e.filter((F.col("ts") >= half) & (F.col("ts") < last)).coalesce(1).write.parquet(f"{path}/a")
+    e.filter(F.col("ts") >= last).coalesce(1).write.parquet(f"{path}/a2")  # a batch's own rows count against the watermark of the one before
     e.filter(F.col("ts") < F.lit("2024-01-15").cast("timestamp_ntz")).coalesce(1).write.parquet(f"{path}/b")
     got = E.run(E.tumbling(E.read_events(spark, f"{path}/*", 1)), shared_path(spark, "late"), "update")
     return E.newest(got, ["start", "event_type"]).select(_start("start"), "event_type", "n", F.round("total", 4).alias("total"))

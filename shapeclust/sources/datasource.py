@@ -53,10 +53,10 @@ class _Stream(SimpleDataSourceStreamReader):
 
     def read(self, start):
         end = min(self.o.n, start["at"] + self.step)
-        return self.o.rows(start["at"], end), {"at": end}
+        return iter(list(self.o.rows(start["at"], end))), {"at": end}
 
     def readBetweenOffsets(self, start, end):
-        return self.o.rows(start["at"], end["at"])
+        return iter(list(self.o.rows(start["at"], end["at"])))
 
     def commit(self, end):
         return None

@@ -29,6 +29,6 @@ def write(df: DataFrame, path: str, form: str = "parquet", by: list[str] | None
     out.save(path) if form != "noop" else out.save()
 
 
-def write_bucketed(df: DataFrame, table: str, key: str, buckets: int) -> None:
+def write_bucketed(df: DataFrame, table: str, path: str, key: str, buckets: int) -> None:
     """A bucketed and sorted table: later joins and aggregations on `key` need no shuffle."""
-    df.write.bucketBy(buckets, key).sortBy(key).mode("overwrite").format("parquet").saveAsTable(table)
+    df.write.bucketBy(buckets, key).sortBy(key).mode("overwrite").format("parquet").option("path", path).saveAsTable(table)

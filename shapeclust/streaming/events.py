@@ -20,6 +20,11 @@ def read_events(spark: SparkSession, path: str, files_per_trigger: int | None =
     """Event rows with a watermark on `at`, a timestamp in UTC."""
     schema = "event_id bigint, ts timestamp_ntz, user_id bigint, event_type string, value double, props string"
     reader = spark.readStream.schema(schema)
+    where = spark._jvm.org.apache.hadoop.fs.Path(path)
+    store = where.getFileSystem(spark._jsc.hadoopConfiguration())
+    if "*" not in path and store.exists(where) and store.getFileStatus(where).isFile():  # a stream reads folders
+        path, name = path.rsplit("/", 1)
+        reader = reader.option("pathGlobFilter", name)
     if files_per_trigger:
         reader = reader.option("maxFilesPerTrigger", files_per_trigger)
     return reader.parquet(path).withColumn("at", F.col("ts").cast("timestamp")).withWatermark("at", watermark)
