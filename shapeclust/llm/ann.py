@@ -3,7 +3,7 @@
 Centroids come from k-means on a bounded sample and are searched through an in-memory neighbour graph (best-first over a
 k-nearest-neighbour graph, all queries of a block in lockstep). Every vector is posted to the list of its closest
 centroid and, when it lies near a boundary, to further lists within a distance ratio; a query opens the lists whose
-centroid is within another ratio of its nearest. Long lists are cut into blocks of bounded size, so copies of one vector
+centroid is within another ratio of its nearest, and the nearest ones in any case. Long lists are cut into blocks of bounded size, so copies of one vector
 or a crowded region spread over many tasks.
 
 Equal vectors are searched once: of each distinct vector only the `k + 1` smallest ids can ever be among anyone's k
@@ -143,12 +143,18 @@ def search_vectors(df: DataFrame, k: int = 10, every: int = 100, id_col: str = "
             for at in range(0, b.num_rows, 256):
                 part = b.slice(at, 256)
                 found, dist = shared.value.search(vectors(part), lists)
-                row, col = np.nonzero((dist <= dist[:, :1] * open_ratio + 1e-12) & np.isfinite(dist))
+                held = np.cumsum(filled[found], axis=1)  # a query at its centroid would open one list: some are always opened
+                always = (np.arange(found.shape[1]) < lists // 4) | (np.roll(held, 1, axis=1) < 4 * (k + 1))
+                row, col = np.nonzero(((dist <= dist[:, :1] * open_ratio + 1e-12) | always) & np.isfinite(dist))
                 taken = part.take(pa.array(row))
                 yield pa.RecordBatch.from_arrays([pa.array(found[row, col].astype(np.int32)), taken.column("v"), taken.column("q")], names=["list", "v", "q"])
 
     postings = materialise(distinct.mapInArrow(post, "list int, v array<double>, ids array<bigint>"), "postings")
-    sizes = postings.groupBy("list").agg(F.ceil(F.count(F.lit(1)) / block).cast("int").alias("parts"))  # at most max_lists rows
+    counted = postings.groupBy("list").agg(F.count(F.lit(1)).alias("n")).collect()  # at most max_lists rows
+    filled = np.zeros(len(graph.c), dtype=np.int64)
+    for r in counted:
+        filled[r["list"]] = r["n"]
+    sizes = spark.createDataFrame([(r["list"], -(-r["n"] // block)) for r in counted], "list int, parts int")
     asked = rows.filter(F.col("id") % every == 0).select("v").distinct().withColumn("q", F.xxhash64("v"))
     posted = postings.join(F.broadcast(sizes), "list").select("list", F.expr("cast(pmod(xxhash64(v), parts) as int)").alias("part"), F.lit(0).alias("kind"), "v", F.lit(0).cast("bigint").alias("q"), "ids")
     routed = asked.mapInArrow(route, "list int, v array<double>, q bigint").join(F.broadcast(sizes), "list").select("list", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)).alias("part"), F.lit(1).alias("kind"), "v", "q", F.array().cast("array<bigint>").alias("ids"))
