@@ -11,7 +11,7 @@ from ..operators import baselines as B
 from ..operators import centroid as C
 from ..operators import distance as D
 from ..operators import methods as M
-from ..operators import metrics, preprocess, stats
+from ..operators import metrics, preprocess, stats, tall
 from ..operators.cluster import ShapeClusterer
 from ..sources import series as S
 from ..sources.tables import load
@@ -171,8 +171,12 @@ def _joint_sql(view):
     return f"WITH {Q.view(view)}, {_PAIRS}, {Q.sliding('z', 'z', 'pairs', True)} SELECT id_a, id_b, round(1 - score, 6) + 0.0 AS dist, shift::INTEGER AS shift FROM best"
 
 
+#: A mean of four scores of nine decimals often lies midway between two values of six: this moves it off, the same way for both sides.
+_OFF_TIE = 1e-10
+
+
 def _split_sql(view):
-    return f"WITH {Q.view(view)}, {_PAIRS}, {Q.sliding('z', 'z', 'pairs', False)} SELECT id_a, id_b, round(avg(1 - score), 6) + 0.0 AS dist, string_agg(shift::VARCHAR, ',' ORDER BY channel) AS shifts FROM best GROUP BY 1, 2"
+    return f"WITH {Q.view(view)}, {_PAIRS}, {Q.sliding('z', 'z', 'pairs', False)} SELECT id_a, id_b, round(avg(1 - score) + {_OFF_TIE}, 6) + 0.0 AS dist, string_agg(shift::VARCHAR, ',' ORDER BY channel) AS shifts FROM best GROUP BY 1, 2"
 
 
 def _joint(df):
@@ -198,7 +202,7 @@ def sliding_direct_pairs(spark, d):
 @query("sliding_split_pairs", _split_sql(SUPPLIER))
 def sliding_split_pairs(spark, d):
     out = D.pair_distances(pairs(z(spark, d)), mode="split")
-    return out.select("id_a", "id_b", r6(F.col("dist")).alias("dist"), F.array_join(F.transform("shifts", lambda x: x.cast("string")), ",").alias("shifts"))
+    return out.select("id_a", "id_b", r6(F.col("dist") + _OFF_TIE).alias("dist"), F.array_join(F.transform("shifts", lambda x: x.cast("string")), ",").alias("shifts"))
 
 
 @query("dist_euclid", f"WITH {Q.view(SUPPLIER)} SELECT x.series_id AS id_a, y.series_id AS id_b, round(sqrt(sum((x.value - y.value) * (x.value - y.value))), 6) + 0.0 AS dist FROM z x JOIN z y ON x.series_id < y.series_id AND x.channel = y.channel AND x.t = y.t GROUP BY 1, 2")
@@ -341,6 +345,10 @@ def _cluster_sql(view, k, rounds, distance="joint", mode="joint", name=None):
     return f"WITH {Q.view(view)}, {Q.clustering(k, rounds, distance, mode)} SELECT {shape}series_id, cluster::INTEGER AS cluster, string_agg(shift::VARCHAR, ',' ORDER BY channel) AS shifts, round(any_value(dist), 6) + 0.0 AS dist FROM a{rounds} GROUP BY series_id, cluster"
 
 
+def _tall_assignment(df: DataFrame, channels: int) -> DataFrame:
+    return df.select("series_id", "cluster", F.array_join(F.array_repeat(F.col("shift").cast("string"), channels), ",").alias("shifts"), r6(F.col("dist")).alias("dist"))
+
+
 @query("assign_uni", _cluster_sql(EVENTS, 3, 1))
 def assign_uni(spark, d):
     s = z(spark, d, EVENTS)
@@ -371,6 +379,21 @@ def cluster_joint(spark, d):
     return _assignment(fit(s).transform(s))
 
 
+@query("cluster_tall", _cluster_sql(SUPPLIER, 4, 3))
+def cluster_tall(spark, d):
+    """The joint-channel clustering of series kept as a row per channel."""
+    s = tall.to_tall(z(spark, d))
+    found = tall.TallClusterer(4, max_iter=3, init="linear", early_stop=False).fit(s)[0]
+    return _tall_assignment(found, 4)
+
+
+@query("assign_tall", _cluster_sql(SUPPLIER, 4, 1))
+def assign_tall(spark, d):
+    """One round of it, with centroids compared two at a time and parts of few series."""
+    s = tall.to_tall(z(spark, d))
+    return _tall_assignment(tall.TallClusterer(4, max_iter=1, init="linear", task_bytes=5000).fit(s)[0], 4)
+
+
 @query("cluster_events", _cluster_sql(EVENTS5, 3, 3))
 def cluster_events(spark, d):
     s = z(spark, d, EVENTS5)
