@@ -21,7 +21,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import batches_of, materialise, whole_groups
+from .common import batches_of, least_hashed, materialise, whole_groups
 
 
 class CentroidGraph:
@@ -121,7 +121,7 @@ def search_vectors(df: DataFrame, k: int = 10, every: int = 100, id_col: str = "
     ranked = rows.withColumn("r", F.row_number().over(order)).filter(F.col("r") <= k + 1)
     distinct = materialise(ranked.groupBy("v").agg(F.sort_array(F.collect_list("id")).alias("ids")), "distinct")
     total = distinct.count()
-    got = distinct.select("v").orderBy(F.xxhash64("v")).limit(sample).toArrow()
+    got = least_hashed(distinct.select("v"), sample, "v", total).toArrow()
     x = np.array(got.column("v").combine_chunks().flatten(), dtype=np.float64).reshape(-1, dim)
     graph = CentroidGraph(balanced_means(x, max(1, min(max_lists, total // per_list, len(x)))))
     shared = spark.sparkContext.broadcast(graph)  # at most max_lists vectors

@@ -47,6 +47,15 @@ def parallelism(spark: SparkSession) -> int:
     return max(1, int(spark.conf.get("spark.sql.shuffle.partitions")))
 
 
+def least_hashed(df: DataFrame, limit: int, hashed: str, total: int | None = None) -> DataFrame:
+    """The `limit` rows of least hash of a column of distinct values. Of tables far above that limit only rows whose hash
+    lies under a bound, which four times the limit meet on average, are sorted: else every task would hand on `limit`."""
+    total = df.count() if total is None else total
+    if total > 8 * limit:
+        df = df.filter(F.xxhash64(hashed) < F.lit(-(1 << 63) + (limit << 66) // total))
+    return df.orderBy(F.xxhash64(hashed), hashed).limit(limit)
+
+
 def crc_bucket(column: str, buckets: int):
     """crc32 of the id as text, modulo `buckets`; null ids fall in none (null)."""
     return F.crc32(F.col(column).cast("string")) % F.lit(buckets)

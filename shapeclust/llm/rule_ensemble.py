@@ -18,6 +18,7 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from .common import least_hashed
 from .statistics import NAMES, statistic_batches, statistics
 
 Rule = tuple[tuple[int, float, bool], ...]  # (statistic, threshold, above)
@@ -143,7 +144,7 @@ def training_rows(docs: DataFrame, labels: DataFrame, label_cols: list[str], max
     for c in label_cols:
         known = known.filter(F.col(c).isin(0, 1))
     once = known.groupBy(F.col(id_col).cast("bigint").alias("id")).agg(*[F.max(c).cast("int").alias(c) for c in label_cols])
-    return once.orderBy(F.xxhash64("id"), "id").limit(max_rows)
+    return least_hashed(once, max_rows, "id")
 
 
 def text_statistics(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:

@@ -10,9 +10,11 @@ import tiktoken
 import xxhash
 from hypothesis import given, settings
 from hypothesis import strategies as st
+from pyspark.sql import functions as F
 from tokenizers import Tokenizer
 
 from shapeclust.llm import ann, bpe, fingerprints, near_dedup, ngram_lm, packing, rule_ensemble, toxicity, url_filter
+from shapeclust.llm.common import least_hashed
 from shapeclust.llm.components import components
 from shapeclust.llm.queries import CAPACITY, RULES, pattern, vocabulary
 
@@ -226,6 +228,15 @@ def test_nearest(spark):
     assert hits / 150 >= 0.9
     assert [r["vec_id"] for r in ann.search_vectors(df).filter("query_id = 300").orderBy("rank").collect()] == [0, *range(301, 310)]
     assert ann.search_vectors(df.limit(0)).count() == 0 and ann.search_vectors(df.limit(3)).count() == 2
+    few = ann.search_vectors(df, per_list=40, sample=100).groupBy("query_id").count().collect()  # lists fitted on a part
+    assert len(few) == 15 and {r["count"] for r in few} == {10}
+
+
+@pytest.mark.parametrize("n", [5, 60, 3000])
+def test_least_hashed(spark, n):
+    df = spark.range(n).repartition(4)
+    want = {r[0] for r in df.orderBy(F.xxhash64("id")).limit(20).collect()}
+    assert {r[0] for r in least_hashed(df, 20, "id").collect()} == want
 
 
 # 7 near-duplicates
