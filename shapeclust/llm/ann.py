@@ -1,4 +1,4 @@
-"""Approximate nearest neighbours over balanced posting lists.
+"""Nearest neighbours over balanced posting lists.
 
 Centroids come from k-means on a bounded sample and are searched through an in-memory neighbour graph (best-first over a
 k-nearest-neighbour graph, all queries of a block in lockstep). Every vector is posted to the list of its closest
@@ -6,6 +6,12 @@ centroid and, when it lies near a boundary, to further lists within a distance r
 centroid is within another ratio of its nearest, and the nearest ones in any case. Long lists are cut into blocks of bounded size, so copies of one vector
 or a crowded region spread over many tasks.
 
+What the opened lists miss is found by a second pass. A vector's own list is that of its closest centroid, and each list
+knows its radius, the largest distance of its own vectors; by the triangle inequality a list whose centroid is farther
+than the radius plus the distance of the last answer so far holds nothing nearer. Every other list is scanned, own vectors
+only, so the answers are those of brute force at any size. With structure few lists are left; without any, all are, and
+the pass costs what brute force costs.
+
 Equal vectors are searched once: of each distinct vector only the `k + 1` smallest ids can ever be among anyone's k
 nearest (ties go to smaller ids), so those ids travel with it; this loses no answer. Distances are exact, in doubles, on
 the original vectors. Vectors that are null, zero, of another length than most, or hold null or non-finite components
@@ -14,6 +20,7 @@ take no part. An empty table, or one without queries, gives an empty result.
 
 from __future__ import annotations
 
+import heapq
 from collections.abc import Iterator
 
 import numpy as np
@@ -21,7 +28,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import batches_of, least_hashed, materialise, whole_groups
+from .common import batches_of, least_hashed, materialise, parallelism, whole_groups
 
 
 class CentroidGraph:
@@ -103,11 +110,12 @@ def usable_vectors(df: DataFrame, id_col: str, vec_col: str) -> DataFrame:
     return df.select(F.col(id_col).cast("bigint").alias("id"), v.alias("v"), fine.alias("fine")).filter("fine and id is not null").select("id", F.transform("v", lambda x: x + F.lit(0.0)).alias("v"))
 
 
-def search_vectors(df: DataFrame, k: int = 10, every: int = 100, id_col: str = "vec_id", vec_col: str = "embedding", sample: int = 20_000, per_list: int = 200, max_lists: int = 4096, copies: int = 4, post_ratio: float = 1.15, lists: int = 64, open_ratio: float = 1.6, block: int = 2000) -> DataFrame:
+def search_vectors(df: DataFrame, k: int = 10, every: int = 100, id_col: str = "vec_id", vec_col: str = "embedding", sample: int = 20_000, per_list: int = 200, max_lists: int = 4096, copies: int = 4, post_ratio: float = 1.15, lists: int = 64, open_ratio: float = 1.6, block: int = 2000, hold: int = 32_768) -> DataFrame:
     """query_id, rank, id, score: each query's k nearest of all other rows. Queries: ids divisible by `every`.
 
     sample, max_lists bound what the driver fits and each worker holds; lists and open_ratio set how many lists a query
-    opens, copies and post_ratio how far a vector is replicated, block the longest run that one task scores at once.
+    opens at first, copies and post_ratio how far a vector is replicated, block the longest run that one task scores at once,
+    hold about how many vectors a task of the second pass keeps. None of them changes the answers.
     """
     spark = df.sparkSession
     rows = usable_vectors(df, id_col, vec_col)
@@ -129,6 +137,10 @@ def search_vectors(df: DataFrame, k: int = 10, every: int = 100, id_col: str = "
     def vectors(batch: pa.RecordBatch) -> np.ndarray:
         return np.asarray(batch.column("v").flatten(), dtype=np.float64).reshape(-1, dim)
 
+    def grouped(row: np.ndarray, value: np.ndarray, n: int) -> pa.Array:
+        """One array of values per row number; `row` ascends."""
+        return pa.ListArray.from_arrays(pa.array(np.searchsorted(row, np.arange(n + 1)).astype(np.int32)), pa.array(value.astype(np.int32)))
+
     def post(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             for at in range(0, b.num_rows, 256):
@@ -136,7 +148,7 @@ def search_vectors(df: DataFrame, k: int = 10, every: int = 100, id_col: str = "
                 found, dist = shared.value.search(vectors(part), copies)
                 row, col = np.nonzero((dist <= dist[:, :1] * post_ratio + 1e-12) & np.isfinite(dist))
                 taken = part.take(pa.array(row))
-                yield pa.RecordBatch.from_arrays([pa.array(found[row, col].astype(np.int32)), taken.column("v"), taken.column("ids")], names=["list", "v", "ids"])
+                yield pa.RecordBatch.from_arrays([pa.array(found[row, col].astype(np.int32)), pa.array(col == 0), pa.array(dist[row, col]), taken.column("v"), taken.column("ids")], names=["list", "own", "far", "v", "ids"])
 
     def route(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
@@ -146,18 +158,35 @@ def search_vectors(df: DataFrame, k: int = 10, every: int = 100, id_col: str = "
                 held = np.cumsum(filled[found], axis=1)  # a query at its centroid would open one list: some are always opened
                 always = (np.arange(found.shape[1]) < lists // 4) | (np.roll(held, 1, axis=1) < 4 * (k + 1))
                 row, col = np.nonzero(((dist <= dist[:, :1] * open_ratio + 1e-12) | always) & np.isfinite(dist))
-                taken = part.take(pa.array(row))
-                yield pa.RecordBatch.from_arrays([pa.array(found[row, col].astype(np.int32)), taken.column("v"), taken.column("q")], names=["list", "v", "q"])
+                yield pa.RecordBatch.from_arrays([part.column("v"), part.column("q"), grouped(row, found[row, col], len(part))], names=["v", "q", "open"])
+
+    def remain(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        """The lists that the first pass left closed and that may hold something as near as its last answer."""
+        c, norm = shared.value.c, shared.value.norm
+        for b in batches:
+            for at in range(0, b.num_rows, 256):
+                part = b.slice(at, 256)
+                x = vectors(part)
+                square = (x**2).sum(axis=1)
+                dist = np.sqrt(np.maximum(norm[None] - 2 * x @ c.T + square[:, None], 0))
+                slack = 1e-6 * (np.sqrt(square)[:, None] + np.sqrt(norm)[None] + dist + radius[None])  # far above the rounding of `dist`
+                left = (dist - radius[None] <= np.asarray(part.column("bound"))[:, None] + slack) & (radius >= 0)[None]
+                opened = part.column("open")
+                left[np.repeat(np.arange(len(part)), np.asarray(opened.value_lengths())), np.asarray(opened.flatten())] = False
+                row, col = np.nonzero(left)
+                yield pa.RecordBatch.from_arrays([part.column("v"), part.column("q"), part.column("bound"), grouped(row, col, len(part))], names=["v", "q", "bound", "open"])
 
-    postings = materialise(distinct.mapInArrow(post, "list int, v array<double>, ids array<bigint>"), "postings")
-    counted = postings.groupBy("list").agg(F.count(F.lit(1)).alias("n")).collect()  # at most max_lists rows
-    filled = np.zeros(len(graph.c), dtype=np.int64)
+    postings = materialise(distinct.mapInArrow(post, "list int, own boolean, far double, v array<double>, ids array<bigint>"), "postings")
+    counted = postings.groupBy("list").agg(F.count(F.lit(1)).alias("n"), F.count_if("own").alias("own"), F.max(F.when(F.col("own"), F.col("far"))).alias("far")).collect()  # at most max_lists rows
+    filled, radius = np.zeros(len(graph.c), dtype=np.int64), np.full(len(graph.c), -1.0)  # negative: no own vectors
     for r in counted:
         filled[r["list"]] = r["n"]
+        radius[r["list"]] = -1.0 if r["far"] is None else r["far"]
     sizes = spark.createDataFrame([(r["list"], -(-r["n"] // block)) for r in counted], "list int, parts int")
     asked = rows.filter(F.col("id") % every == 0).select("v").distinct().withColumn("q", F.xxhash64("v"))
     posted = postings.join(F.broadcast(sizes), "list").select("list", F.expr("cast(pmod(xxhash64(v), parts) as int)").alias("part"), F.lit(0).alias("kind"), "v", F.lit(0).cast("bigint").alias("q"), "ids")
-    routed = asked.mapInArrow(route, "list int, v array<double>, q bigint").join(F.broadcast(sizes), "list").select("list", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)).alias("part"), F.lit(1).alias("kind"), "v", "q", F.array().cast("array<bigint>").alias("ids"))
+    routes = materialise(asked.mapInArrow(route, "v array<double>, q bigint, open array<int>"), "routes")
+    routed = routes.select(F.explode("open").alias("list"), "v", "q").join(F.broadcast(sizes), "list").select("list", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)).alias("part"), F.lit(1).alias("kind"), "v", "q", F.array().cast("array<bigint>").alias("ids"))
     cells = posted.union(routed).repartition("list", "part").sortWithinPartitions("list", "part", "kind")
     out = pa.schema([("q", pa.int64()), ("id", pa.int64()), ("score", pa.float64())])
 
@@ -185,8 +214,99 @@ def search_vectors(df: DataFrame, k: int = 10, every: int = 100, id_col: str = "
             if made:
                 yield batches_of(made, out)
 
-    hits = cells.mapInArrow(score, "q bigint, id bigint, score double").distinct()
-    top = hits.withColumn("r", F.row_number().over(Window.partitionBy("q").orderBy("score", "id"))).filter(F.col("r") <= k + 1)
+    def score_rest(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        """A bin's vectors come first, by list, and are held; its queries follow and are scored as they come."""
+        now, held, flat, ids = None, [], None, None
+        for b in batches:
+            bins, kind = np.asarray(b.column("bin")), np.asarray(b.column("kind"))
+            change = np.flatnonzero((bins[1:] != bins[:-1]) | (kind[1:] != kind[:-1])) + 1
+            for s, e in zip([0, *change.tolist()], [*change.tolist(), b.num_rows], strict=True):
+                if s == e:
+                    continue
+                if bins[s] != now:
+                    now, held, flat = bins[s], [], None
+                if kind[s] == 0:
+                    held.append(b.slice(s, e - s))
+                    continue
+                if not held:
+                    continue
+                if flat is None:
+                    base = pa.Table.from_batches(held).combine_chunks()
+                    flat = np.asarray(base.column("v").combine_chunks().flatten()).reshape(-1, dim)
+                    ids, norm, own = base.column("ids"), (flat**2).sum(axis=1), np.asarray(base.column("list"))
+                    names, starts = np.unique(own, return_index=True)
+                    ends = np.append(starts[1:], len(own))
+                made = []
+                for at in range(s, e, 128):
+                    part = b.slice(at, min(128, e - at))
+                    p, q, bound, opened = vectors(part), np.asarray(part.column("q")), np.asarray(part.column("bound")), part.column("open")
+                    square = (p**2).sum(axis=1)
+                    wanted = np.zeros((len(p), len(graph.c)), dtype=bool)
+                    wanted[np.repeat(np.arange(len(p)), np.asarray(opened.value_lengths())), np.asarray(opened.flatten())] = True
+                    rough = np.full((len(p), len(flat)), np.inf)
+                    for name, i, j in zip(names.tolist(), starts.tolist(), ends.tolist(), strict=True):
+                        asks = np.flatnonzero(wanted[:, name])
+                        if len(asks):
+                            rough[asks, i:j] = norm[i:j][None] - 2 * p[asks] @ flat[i:j].T
+                    slack = 1e-9 * (square + norm.max())
+                    limit = bound**2 - square + slack
+                    for i in np.flatnonzero(np.isinf(bound)):  # fewer answers than asked for so far
+                        keep = min(len(flat), k + 1)
+                        limit[i] = np.partition(rough[i], keep - 1)[keep - 1] + slack[i]
+                    row, col = np.nonzero((rough <= limit[:, None]) & np.isfinite(rough))
+                    exact = np.sqrt(((flat[col] - p[row]) ** 2).sum(axis=1))
+                    cuts = np.searchsorted(row, np.arange(len(p) + 1))
+                    for i in np.unique(row).tolist():
+                        one = slice(cuts[i], cuts[i + 1])
+                        best = sorted((d, j) for d, t in zip(exact[one].tolist(), col[one].tolist(), strict=True) for j in ids[t].as_py())[: k + 1]
+                        made += [(int(q[i]), j, d) for d, j in best]
+                if made:
+                    yield batches_of(made, out)
+
+    def least(hits: DataFrame) -> DataFrame:
+        hits = hits.groupBy("q", "id").agg(F.min("score").alias("score"))
+        return hits.withColumn("r", F.row_number().over(Window.partitionBy("q").orderBy("score", "id"))).filter(F.col("r") <= k + 1).drop("r")
+
+    top = materialise(least(cells.mapInArrow(score, "q bigint, id bigint, score double")), "first")
+    bounds = top.groupBy("q").agg(F.when(F.count(F.lit(1)) > k, F.max("score")).otherwise(float("inf")).alias("bound"))
+    bounded = routes.join(bounds, "q", "left").select("v", "q", F.coalesce("bound", F.lit(float("inf"))).alias("bound"), "open")
+    rest = materialise(bounded.mapInArrow(remain, "v array<double>, q bigint, bound double, open array<int>").filter(F.size("open") > 0), "rest")
+    needed = {r["list"] for r in rest.select(F.explode("open").alias("list")).distinct().collect()}  # at most max_lists
+    if needed:
+        # a list's blocks are dealt to bins of about `hold` vectors, the largest first to the emptiest
+        size = {r["list"]: r["own"] for r in counted if r["list"] in needed}
+        cut = {x: -(-n // block) for x, n in size.items()}
+        number = max(-(-sum(size.values()) // hold), min(sum(cut.values()), 2 * parallelism(spark)))
+        load, place = [(0, i) for i in range(number)], {x: [] for x in size}
+        for x in sorted(size, key=lambda x: (-size[x], x)):
+            for _ in range(cut[x]):
+                has, at = heapq.heappop(load)
+                place[x].append(at)
+                heapq.heappush(load, (has + -(-size[x] // cut[x]), at))
+        placed = spark.createDataFrame(list(place.items()), "list int, bins array<int>")
+        where = spark.sparkContext.broadcast({x: np.unique(bins) for x, bins in place.items()})
+
+        def spread(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            """A query once for each bin, with those of its lists that lie there."""
+            for b in batches:
+                for at in range(0, b.num_rows, 256):
+                    part = b.slice(at, 256)
+                    row, bins, lists_ = [], [], []
+                    for i, opened in enumerate(part.column("open").to_pylist()):
+                        there = {}
+                        for x in opened:
+                            for y in where.value[x].tolist():
+                                there.setdefault(y, []).append(x)
+                        row += [i] * len(there)
+                        bins += there.keys()
+                        lists_ += there.values()
+                    taken = part.take(pa.array(row, pa.int64()))
+                    yield pa.RecordBatch.from_arrays([pa.array(bins, pa.int32()), taken.column("v"), taken.column("q"), taken.column("bound"), pa.array(lists_, pa.list_(pa.int32()))], names=["bin", "v", "q", "bound", "open"])
+
+        bases = postings.filter("own").join(F.broadcast(placed), "list").select(F.expr("bins[cast(pmod(xxhash64(v), size(bins)) as int)]").alias("bin"), F.lit(0).alias("kind"), "list", "v", "ids", F.lit(0).cast("bigint").alias("q"), F.lit(0.0).alias("bound"), F.array().cast("array<int>").alias("open"))
+        probes = rest.mapInArrow(spread, "bin int, v array<double>, q bigint, bound double, open array<int>").select("bin", F.lit(1).alias("kind"), F.lit(-1).alias("list"), "v", F.array().cast("array<bigint>").alias("ids"), "q", "bound", "open")
+        more = bases.union(probes).repartition(number, "bin").sortWithinPartitions("bin", "kind", "list").mapInArrow(score_rest, "q bigint, id bigint, score double")
+        top = least(top.union(more))
     per_query = rows.filter(F.col("id") % every == 0).select(F.col("id").alias("query_id"), F.xxhash64("v").alias("q"))
     mine = top.join(per_query, "q").filter("id <> query_id")
     return mine.withColumn("rank", F.row_number().over(Window.partitionBy("query_id").orderBy("score", "id"))).filter(F.col("rank") <= k).select("query_id", "rank", F.col("id").alias(id_col), "score")

@@ -232,6 +232,24 @@ def test_nearest(spark):
     assert len(few) == 15 and {r["count"] for r in few} == {10}
 
 
+@pytest.mark.parametrize("shape", ["structureless", "crowded"])
+def test_nearest_with_far_more_lists_than_are_opened(spark, shape):
+    rng = np.random.default_rng(4)
+    x = rng.normal(size=(6000, 32))
+    if shape == "crowded":  # most lists are ruled out by their radius; two large lists lie in several bins
+        x = 0.02 * x + 3 * rng.normal(size=(40, 32))[np.minimum(rng.integers(0, 60, 6000), 39)]
+    x = (x / np.sqrt((x**2).sum(axis=1))[:, None]).astype(np.float32)
+    df = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(x)], "vec_id long, embedding array<float>")
+    y, got = x.astype(np.float64), collections.defaultdict(list)
+    for r in ann.search_vectors(df, per_list=10, block=50, hold=500, lists=16).orderBy("query_id", "rank").collect():
+        got[r["query_id"]].append((r["vec_id"], r["score"]))
+    assert sorted(got) == list(range(0, 6000, 100))
+    for q, found in got.items():
+        d = np.sqrt(((y - y[q]) ** 2).sum(axis=1))
+        d[q] = np.inf
+        assert [i for i, _ in found] == np.lexsort((np.arange(6000), d))[:10].tolist()
+
+
 @pytest.mark.parametrize("n", [5, 60, 3000])
 def test_least_hashed(spark, n):
     df = spark.range(n).repartition(4)
