@@ -38,7 +38,8 @@ def distances(name: str, a: np.ndarray, b: np.ndarray, mode: str = "joint", **op
 def to_all(name: str, x: np.ndarray, reference: np.ndarray, mode: str = "joint", **options) -> np.ndarray:
     """(n, m) distances with the reference as the template."""
     if name == "euclid":
-        return np.concatenate([K.euclid_to_all(x[i : i + 64], reference) for i in range(0, len(x), 64)])
+        step = max(1, min(64, (strategy.TASK_BYTES >> 2) // max(1, reference.nbytes)))  # differences to a large reference add up
+        return np.concatenate([K.euclid_to_all(x[i : i + step], reference) for i in range(0, len(x), step)])
     if name == "sliding":
         return K.sliding_to_all(x, reference, mode == "joint")[0]
     if name == "fractional":

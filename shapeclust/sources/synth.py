@@ -78,12 +78,12 @@ class Dataset:
     label: tuple[str, str, str] | None = None
     options: tuple = ()
 
-    def build(self, spark: SparkSession, sf_dir: str, most: int = 500) -> DataFrame:
+    def build(self, spark: SparkSession, sf_dir: str) -> DataFrame:
+        """Every labelled series; sampling is left to `preprocess.downsample`."""
         if not self.view:
             return planted(spark, k=self.k, **dict(self.options))
         labels = S._label(*self.label)(spark, sf_dir) if self.label else S.VIEWS[self.view].label(spark, sf_dir)
-        chosen = labels.filter("label is not null").orderBy(F.xxhash64("series_id"), "series_id").limit(most)  # the suite's downsampled archive
-        return S.series(spark, sf_dir, self.view).join(chosen, "series_id")
+        return S.series(spark, sf_dir, self.view).join(labels.filter("label is not null"), "series_id")
 
 
 def _p(name, k, **options):

@@ -192,3 +192,11 @@ def test_downsampling(spark, shifted):
     out = preprocess.downsample(shifted, max_series=9, max_channels=2, max_len=32)
     assert out.groupBy("label").count().collect().__len__() == 3 and out.count() == 9
     assert preprocess.check_shape(out) == (2, 32)
+
+
+def test_suite_keeps_every_labelled_series(spark, tmp_path):
+    rows = [(i, [float((i * j) % 7) for j in range(64)], str(i % 3) if i % 4 else None) for i in range(800)]
+    spark.createDataFrame(rows, "vec_id long, embedding array<float>, label string").write.parquet(str(tmp_path / "embeddings.parquet"))
+    for s in synth.SUITE:
+        if s.name in ("embeddings_label", "embeddings_4x16_label"):
+            assert s.build(spark, str(tmp_path)).count() == 600
