@@ -1,6 +1,7 @@
 """The experiments, re-expressed: each gives rows (workload, method, dataset, n, l, d, k, metric, value).
 
-Defaults are sizes for a small machine; every size, the datasets, the methods and the seeds are parameters. A sweep stops a
+Comparisons run over the whole suite with ten seeds (w14: its eight smallest datasets, five), which takes long; the other
+defaults are sizes for a small machine. Every size, the datasets, the methods and the seeds are parameters. A sweep stops a
 method at the first point beyond `timeout` seconds and records null for what follows.
 """
 
@@ -27,6 +28,7 @@ from .core_queries import ELASTIC_ROWS, SUPPLIER, z
 from .registry import query
 
 SCHEMA = "workload string, method string, dataset string, n int, l int, d int, k int, metric string, value double"
+SEEDS = range(10)  # of the comparisons over the whole suite
 PLANTED = ["planted_joint_shift_15", "planted_split_shift_15", "planted_noisy_channels_2", "planted_aligned_1"]
 
 
@@ -69,6 +71,12 @@ def datasets(names: list[str] | None = None):
     return [s for s in SUITE if names is None or s.name in names]
 
 
+def smallest(spark: SparkSession, sf_dir: str, count: int) -> list[str]:
+    """The datasets of fewest values."""
+    size = {s.name: s.build(spark, sf_dir).agg(F.coalesce(F.sum(F.size("channels") * F.size(F.get("channels", F.lit(0)))), F.lit(0))).first()[0] for s in SUITE}
+    return sorted(size, key=lambda n: (size[n], n))[:count]
+
+
 def rand_scores(spark: SparkSession, sf_dir: str, names: list[str], methods: dict[str, Callable], seeds=range(1), small: bool = False) -> DataFrame:
     """(dataset, method, score): the Rand index, mean over seeds; a method that fails has no score."""
     out = []
@@ -131,7 +139,7 @@ def _named(*names, rounds=10):
 
 
 @query("w03")
-def w03(spark, d, names=PLANTED, seeds=range(1)):
+def w03(spark, d, names=None, seeds=SEEDS):
     """k-means against the three eigenvector extensions."""
     return summary("w03", rand_scores(spark, d, names, _named("kmeans", "eigen_joint_split", "eigen_first_extension", "eigen_library_extension"), seeds), "kmeans")
 
@@ -189,49 +197,50 @@ def w07(spark, d, lengths=(64, 256, 1024), channels=(5, 50), limit=20.0):
 
 
 @query("w08")
-def w08(spark, d, names=PLANTED, seeds=range(1)):
+def w08(spark, d, names=None, seeds=SEEDS):
     """The design grid: distance and centroid joint or split."""
     return summary("w08", rand_scores(spark, d, names, _named("sum_joint", "sum_joint_split", "sum_split_joint", "sum_split_split"), seeds), "sum_joint_split")
 
 
 @query("w09")
-def w09(spark, d, names=PLANTED[:2], seeds=range(1)):
+def w09(spark, d, names=None, seeds=SEEDS):
     """Nine combinations of normalising members and centroids."""
     runs = {f"{m}/{c}": (lambda df, k, seed, m=m, c=c: ShapeClusterer(k, M.SumCentroid(znorm_members=m, znorm_centroid=c), max_iter=10, seed=seed).fit(df).transform(df).select("series_id", "cluster")) for m in ("joint", "split", "none") for c in ("joint", "split", "none")}
     return summary("w09", rand_scores(spark, d, names, runs, seeds), "joint/joint")
 
 
 @query("w10")
-def w10(spark, d, names=PLANTED, seeds=range(1)):
+def w10(spark, d, names=None, seeds=SEEDS):
     """Methods that scale, against multichannel k-means."""
     return summary("w10", rand_scores(spark, d, names, _named("kmeans", "sum_joint", "eigen_joint_split", "common_pca", "spectral"), seeds), "kmeans")
 
 
 @query("w11")
-def w11(spark, d, names=PLANTED[:2], seeds=range(1)):
+def w11(spark, d, names=None, seeds=SEEDS):
     """The feature pipeline, compared on the datasets it completes."""
     return summary("w11", rand_scores(spark, d, names, _named("sum_joint", "features"), seeds), "sum_joint")
 
 
 @query("w12")
-def w12(spark, d, names=PLANTED[:1], seeds=range(1)):
+def w12(spark, d, names=None, seeds=SEEDS):
     """Methods that do not scale, on downsampled data."""
-    return summary("w12", rand_scores(spark, d, names, _named("sum_joint", "pam_dtw_joint", "fuzzy", "markov_field", "barycentre", rounds=3), seeds, True), "sum_joint")
+    return summary("w12", rand_scores(spark, d, names, _named("sum_joint", "pam_dtw_joint", "pam_dtw_split", "fuzzy", "markov_field", "barycentre", rounds=3), seeds, True), "sum_joint")
 
 
 @query("w13")
-def w13(spark, d, names=PLANTED[:2], seeds=range(1)):
+def w13(spark, d, names=None, seeds=SEEDS):
     """Stand-ins for learned and pre-trained representations, named as such."""
     return summary("w13", rand_scores(spark, d, names, _named("sum_joint", "standin_autoencoder", "standin_convolution", "standin_map", "dct_kmeans"), seeds), "sum_joint")
 
 
 @query("w14")
-def w14(spark, d, names=PLANTED[:2]):
+def w14(spark, d, names=None, seeds=range(5)):
     """Accuracy against time, and the methods that no other beats in both."""
+    names = smallest(spark, d, 8) if names is None else names
     out = []
     for n, run in _named("sum_joint", "kmeans", "eigen_joint_split", "common_pca").items():
         began = time.time()
-        score = rand_scores(spark, d, names, {n: run}).agg(F.avg("score")).first()[0]
+        score = rand_scores(spark, d, names, {n: run}, seeds).agg(F.avg("score")).first()[0]
         out.append((n, score, time.time() - began))
     s = spark.createDataFrame(out, "method string, score double, seconds double")
     best = {r["method"] for r in stats.pareto(s).collect()}
