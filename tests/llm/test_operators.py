@@ -80,6 +80,20 @@ def test_block_tables(spark, radius):
     assert got == want
 
 
+def test_block_tables_name_documents(spark, tmp_path):
+    from shapeclust.llm import queries
+
+    words = [f"w{i}" for i in range(400)]
+    texts = {7: " ".join(words), 9: " ".join(words), 3: " ".join([*words, "more"]), 5: "something else altogether in this one"}
+    spark.createDataFrame(list(texts.items()), DOCS).write.parquet(str(tmp_path / "documents.parquet"))
+    prints = {i: fingerprints.simhash(t).hex() for i, t in texts.items()}
+    pairs = queries.simhash_block_tables(spark, str(tmp_path)).collect()
+    assert [(*sorted((r["left_id"], r["right_id"])), r["distance"]) for r in pairs] == [(3, 7, (int(prints[3], 16) ^ int(prints[7], 16)).bit_count())]
+    assert all(prints[r[f"{s}_id"]] == r[s] for r in pairs for s in ("left", "right"))
+    members = {r["doc_id"]: (r["fingerprint"], r["least_id"]) for r in queries.simhash_members(spark, str(tmp_path)).collect()}
+    assert members == {i: (prints[i], {9: 7}.get(i, i)) for i in texts}
+
+
 # 2 URL filter
 
 
