@@ -12,28 +12,45 @@ from __future__ import annotations
 import numpy as np
 
 
-def suffix_array(text: np.ndarray) -> np.ndarray:
-    """By doubling of ranks; the last symbols of sequences are distinct, so all suffixes differ within a sequence's length."""
-    n = len(text)
-    order = np.argsort(text, kind="stable")
-    rank = np.empty(n, dtype=np.uint64)
-    rank[order] = np.cumsum(np.concatenate([[0], text[order][1:] != text[order][:-1]]))
-    step = 1
-    while n and int(rank[order[-1]]) < n - 1:
-        key = rank << np.uint64(32)
-        key[: n - step] |= rank[step:] + np.uint64(1)
-        order = np.argsort(key)
-        ranked = key[order]
-        rank[order] = np.cumsum(np.concatenate([[0], ranked[1:] != ranked[:-1]])).astype(np.uint64)
+def suffix_array(text: np.ndarray, depth: int = 4) -> tuple[np.ndarray, np.ndarray]:
+    """The suffixes' order, and their ranks by the first 2^i symbols, the largest such power up to `depth` (4 at least).
+
+    Four symbols of 16 bits are sorted at once, then ranks are doubled in length, sorting only suffixes that are still
+    tied. The end marks are distinct, so all suffixes differ in the end.
+    """
+    n, step = len(text), 4
+    if n and int(text.max()) >= 1 << 16:
+        raise ValueError("too many symbols for one index")
+    ahead = np.zeros(n + 3, dtype=np.uint64)
+    ahead[:n] = text
+    key = ahead[:n] << np.uint64(48) | ahead[1 : n + 1] << np.uint64(32) | ahead[2 : n + 2] << np.uint64(16) | ahead[3:]
+    order = np.argsort(key)
+    slots, tied, rank, kept = np.arange(n), order, np.zeros(n, dtype=np.uint64), None
+    key = key[order]
+    while True:
+        heads = np.flatnonzero(np.concatenate([np.ones(min(1, len(key)), dtype=bool), key[1:] != key[:-1]]))
+        size = np.diff(np.append(heads, len(key)))
+        rank[tied] = np.repeat(slots[heads], size).astype(np.uint64)
+        if kept is None and 2 * step > depth:
+            kept = rank.copy()
+        again = np.repeat(size > 1, size)
+        slots, tied = slots[again], tied[again]
+        if not len(slots):
+            return order, rank if kept is None else kept
+        after = tied + step
+        key = rank[tied] << np.uint64(32) | np.where(after < n, rank[np.minimum(after, n - 1)] + np.uint64(1), np.uint64(0))
+        by = np.argsort(key)
+        tied, key = tied[by], key[by]
+        order[slots] = tied
         step *= 2
-    return order
 
 
 class RunIndex:
     """Index of symbol sequences (arrays of non-negative ints); a distinct end mark below all symbols closes each."""
 
-    def __init__(self, sequences: np.ndarray, lengths: np.ndarray):
-        """sequences: all symbols end to end; lengths: of each sequence."""
+    def __init__(self, sequences: np.ndarray, lengths: np.ndarray, window: int = 0, place: np.ndarray | None = None):
+        """sequences: all symbols end to end; lengths: of each sequence. With `window`, the rows that agree in that many
+        symbols form an interval, which keeps the least `place` (a number per sequence) of its occurrences."""
         m = len(lengths)
         ends = np.cumsum(lengths) + np.arange(m)
         self.text = np.empty(len(sequences) + m, dtype=np.int64)
@@ -41,7 +58,7 @@ class RunIndex:
         inside[ends] = False
         self.text[inside], self.text[ends] = sequences + m, np.arange(m)
         self.marks = m
-        sa = suffix_array(self.text)
+        sa, ranks = suffix_array(self.text, window)
         bwt = self.text[sa - 1]
         self.n = len(sa)
         self.begin = np.flatnonzero(np.concatenate([[True], bwt[1:] != bwt[:-1]]))
@@ -55,6 +72,14 @@ class RunIndex:
         runs = len(self.begin)
         self.by_symbol = np.sort(self.symbol * runs + np.arange(runs))
         self.runs = runs
+        if window:
+            half = 1 << (window.bit_length() - 1)
+            tail = np.minimum(sa + (window - half), self.n - 1)  # two overlapping halves cover the window
+            apart = (ranks[sa][1:] != ranks[sa][:-1]) | (ranks[tail][1:] != ranks[tail][:-1])
+            heads = np.flatnonzero(np.concatenate([[True], apart]))
+            self.interval = np.cumsum(np.concatenate([[0], apart]))
+            owner = np.repeat(place, lengths + 1)
+            self.least = np.minimum.reduceat(owner[sa], heads)
 
     def common(self, a: np.ndarray, b: np.ndarray, most: np.ndarray) -> np.ndarray:
         """Length of the common extension of text positions a and b, at most `most`."""
@@ -70,8 +95,12 @@ class RunIndex:
     def matching_statistics(self, patterns: np.ndarray) -> np.ndarray:
         """patterns: one per row, aligned right, -1 where a row has no symbol. Entry (i, x): the longest match of what
         begins at x with anything in the index, cut at the row's end."""
+        return self.stream(patterns)[0]
+
+    def stream(self, patterns: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Matching statistics, and the row of the index where each match was found."""
         rows, width = patterns.shape
-        out = np.zeros((rows, width), dtype=np.int32)
+        out, found = np.zeros((rows, width), dtype=np.int32), np.zeros((rows, width), dtype=np.int64)
         row = np.zeros(rows, dtype=np.int64)
         at = np.full(rows, self.head[0] if self.n else 0, dtype=np.int64)
         length = np.zeros(rows, dtype=np.int64)
@@ -103,5 +132,5 @@ class RunIndex:
             row[here] = np.where(lost, 0, q)
             at[here] = np.where(lost, self.head[0], at[here] - 1)
             length[here] = np.where(lost, 0, length[here] + 1)
-            out[here, x] = length[here]
-        return out
+            out[here, x], found[here, x] = length[here], row[here]
+        return out, found

@@ -6,11 +6,11 @@
    However common a passage is, its anchors reach a task at most once per chunk.
 2. By anchor. Equal contexts of different chunks are settled the same way. What is left are different contexts of one
    anchor, where repeated passages begin and end. Those that share neither side with another are dropped.
-3. Edges. The contexts' bytes are fetched. In groups of up to `small` contexts, a run-length index (run-compressed BWT with
-   sampled run ends) over the earlier contexts is built, the later ones stream their matching statistics against it,
-   and matches of W bytes through the anchor are marked; the group is halved by order again and again, so each pair of
-   an earlier and a later context meets once. Larger groups compare the windows' hashes in the task, and groups over
-   `large` are dealt by those hashes, again with one row per chunk and window.
+3. Edges. The contexts' bytes are fetched. A run-length index (run-compressed BWT with sampled run ends) is built over the
+   contexts of many anchors, up to `most` together; they stream their matching statistics against it, and matches of W
+   bytes through the anchor are marked where the matched interval holds an earlier place. The contexts of one anchor
+   that exceed one index are split by what they share, window by window: dealt by the windows' keys, with one row per
+   chunk and window, so that no passage, however common, has to fit in a task.
 4. The spans meet their documents, overlaps are merged, and the bytes are cut out.
 
 Order: smaller id, then earlier start. Null texts are empty; texts under W bytes lose nothing; rows without an id match
@@ -242,27 +242,19 @@ def _codes(left: list[bytes], right: list[bytes], side: int) -> np.ndarray:
 
 def repeats_by_index(codes: np.ndarray, group: np.ndarray, rank: np.ndarray, side: int) -> np.ndarray:
     """Boolean matrix (context, left bytes o = 0..side): the window with o bytes before the anchor occurs in an earlier
-    context of the group. group: number per context; rank: order within the group."""
-    marked = np.zeros((len(codes), side + 1), dtype=bool)
-    bit = 0
-    while len(rank) and int(rank.max()) >> bit:
-        pair = group * (int(rank.max()) + 1) + (rank >> (bit + 1))
-        _, block = np.unique(pair, return_inverse=True)
-        late = (rank >> bit & 1).astype(bool)
-        used = np.bincount(block, late, minlength=0) > 0
-        live = used[block]
-        early, later = np.flatnonzero(live & ~late), np.flatnonzero(live & late)
-        if len(later):
-            base = codes[early].copy()
-            base[:, side] = 256 + block[early]
-            there = base >= 0
-            index = RunIndex(base[there], there.sum(axis=1))
-            asked = codes[later].copy()
-            asked[:, side] = 256 + block[later]
-            stats = index.matching_statistics(asked)
-            marked[later] |= stats[:, : side + 1][:, ::-1] > side
-        bit += 1
-    return marked
+    context of the group. group: number per context; rank: order within the group.
+
+    One index holds the contexts of all groups (each group has its own anchor symbol, so none matches another's). The
+    contexts stream their matching statistics against it; a match of a whole window leads to the interval of its equals,
+    and the window is marked if the least rank there is not its own.
+    """
+    named = codes.copy()
+    named[:, side] = 256 + group
+    there = named >= 0
+    index = RunIndex(named[there], there.sum(axis=1), side + 1, rank)
+    length, row = index.stream(named)
+    long = length[:, : side + 1] > side
+    return (long & (index.least[index.interval[row[:, : side + 1]]] < rank[:, None]))[:, ::-1]
 
 
 def window_hashes(codes: np.ndarray, side: int) -> np.ndarray:
@@ -289,15 +281,16 @@ def _mark(marked: np.ndarray, doc: np.ndarray, pos: np.ndarray, window: int) ->
     return _found(SPAN, None, None, d, lo, hi)
 
 
-def _edges(window: int, k: int, small: int):
-    """Groups of contexts with one anchor, whole: spans of windows that an earlier context of the group has."""
+def _edges(window: int, k: int, most: int):
+    """Groups of contexts with one anchor, whole: spans of windows that an earlier context of the group has. Groups of
+    together up to `most` contexts share an index."""
     side = window - k
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole, bounds in whole_groups(batches, 1):
             at = 0
             while at < len(bounds) - 1:  # groups together up to a size
-                to = max(at + 1, int(np.searchsorted(bounds, bounds[at] + 8192, side="right")) - 1)
+                to = max(at + 1, int(np.searchsorted(bounds, bounds[at] + most, side="right")) - 1)
                 table = whole.slice(int(bounds[at]), int(bounds[to] - bounds[at]))
                 cuts = bounds[at : to + 1] - bounds[at]
                 at = to
@@ -310,17 +303,7 @@ def _edges(window: int, k: int, small: int):
                 doc, pos, codes, group = doc[fresh], pos[fresh], codes[fresh], group[fresh]
                 size = np.bincount(group, minlength=len(cuts) - 1)
                 rank = np.arange(len(group)) - np.repeat(np.cumsum(size) - size, size)
-                few = size[group] <= small
-                if few.any():
-                    yield _mark(repeats_by_index(codes[few], group[few], rank[few], side), doc[few], pos[few], window)
-                if not few.all():
-                    rest = np.flatnonzero(~few)
-                    key = window_hashes(codes[rest], side)
-                    row, o = np.nonzero(key)
-                    own, later = _first_of([group[rest][row], o, key[row, o]], doc[rest][row], pos[rest][row])
-                    marked = np.zeros(key.shape, dtype=bool)
-                    marked[row[own[later]], o[own[later]]] = True
-                    yield _mark(marked, doc[rest], pos[rest], window)
+                yield _mark(repeats_by_index(codes, group, rank, side), doc, pos, window)
 
     return run
 
@@ -379,7 +362,7 @@ def _release(spark: SparkSession) -> None:
     spark._jvm.System.gc()
 
 
-def repeated_spans(docs: DataFrame, window: int = 100, k: int = 32, small: int = 64, large: int = 4096, chunk: int = 1_000_000, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def repeated_spans(docs: DataFrame, window: int = 100, k: int = 32, most: int = 8192, chunk: int = 1_000_000, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(doc, lo, hi): byte spans, possibly overlapping, whose union per document is what is covered by repeats."""
     if k & (k - 1) or not 0 < k < window or (window - k) // 2 < k:
         raise ValueError("k must be a power of two, at most half of window - k")
@@ -395,8 +378,8 @@ def repeated_spans(docs: DataFrame, window: int = 100, k: int = 32, small: int =
     kind = "anchor bigint, group bigint, doc bigint, pos bigint, left binary, right binary"
     contexts = materialise(edges.union(texts).repartition("doc").sortWithinPartitions("doc", "step").mapInArrow(_contexts(window, k), kind), "contexts")
     _release(spark)
-    grouped = contexts.filter(F.col("group") <= large).repartition("anchor").sortWithinPartitions("anchor").mapInArrow(_edges(window, k, small), _FOUND)
-    spelled = contexts.filter(F.col("group") > large).mapInArrow(_spell(window, k, 4 * parallelism(spark)), _PACKED).repartition("bucket").sortWithinPartitions("bucket").mapInArrow(_settle_windows(window), _FOUND)
+    grouped = contexts.filter(F.col("group") <= most).repartition("anchor").sortWithinPartitions("anchor").mapInArrow(_edges(window, k, most), _FOUND)
+    spelled = contexts.filter(F.col("group") > most).mapInArrow(_spell(window, k, 4 * parallelism(spark)), _PACKED).repartition("bucket").sortWithinPartitions("bucket").mapInArrow(_settle_windows(window), _FOUND)
     more = grouped.union(spelled).select("doc", F.col("pos").alias("lo"), F.col("more").alias("hi"))
     return spans.union(materialise(more, "spans"))
 

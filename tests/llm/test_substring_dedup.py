@@ -46,7 +46,7 @@ def corpus(seed=3):
     return docs
 
 
-@pytest.mark.parametrize("options", [{}, {"small": 2, "large": 8, "chunk": 50}, {"small": 1, "large": 1000, "chunk": 200}])
+@pytest.mark.parametrize("options", [{}, {"most": 8, "chunk": 50}, {"most": 40, "chunk": 200}, {"most": 1, "chunk": 200}])
 def test_against_brute_force(spark, options):
     docs = corpus()
     got = {r[0]: tuple(r)[1:] for r in remove_repeats(spark.createDataFrame(docs, "doc_id long, text string").repartition(5), **options).collect()}
