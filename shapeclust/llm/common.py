@@ -43,6 +43,14 @@ def drop_path(spark: SparkSession, path: str) -> None:
     where.getFileSystem(spark._jsc.hadoopConfiguration()).delete(where, True)
 
 
+def unused(name: str, columns: set[str]) -> str:
+    """A column name that is not among `columns` (compared without case), which it joins."""
+    while name.lower() in {c.lower() for c in columns}:
+        name = f"_{name}"
+    columns.add(name)
+    return name
+
+
 def parallelism(spark: SparkSession) -> int:
     return max(1, int(spark.conf.get("spark.sql.shuffle.partitions")))
 

@@ -1,13 +1,48 @@
-"""Connected components over any number of edges: alternating large-star and small-star rounds of joins and minima."""
+"""Links inside lists of candidates, and connected components over any number of edges (alternating large-star and
+small-star rounds of joins and minima)."""
 
 from __future__ import annotations
 
+import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import materialise
 
 
+def forest(close_of, n: int, m: int, same: bool, block: int = 512) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """Links of a spanning forest of the close pairs between n left and m right entries (same: they are one side), and how
+    many close partners each left and each right entry has. close_of(left slice, right slice): a boolean matrix."""
+    shift = 0 if same else n
+    label = np.arange(n + (0 if same else m))
+    links: list[tuple[int, int]] = []
+    left, right = np.zeros(n, dtype=np.int64), np.zeros(m, dtype=np.int64)
+    for i in range(0, n, block):
+        for j in range(i if same else 0, m, block):
+            close = close_of(slice(i, i + block), slice(j, j + block))
+            if same and i == j:
+                close = np.triu(close, 1)
+            left[i : i + close.shape[0]] += close.sum(axis=1)
+            right[j : j + close.shape[1]] += close.sum(axis=0)
+            theirs = label[shift + j : shift + j + close.shape[1]]
+            for x in np.flatnonzero(close.any(axis=1)).tolist():
+                while len(new := np.flatnonzero(close[x] & (theirs != label[i + x]))):
+                    y = int(new[0])
+                    links.append((i + x, j + y))
+                    low, high = sorted((int(label[i + x]), int(theirs[y])))
+                    label[label == high] = low
+    pairs = np.array(links, dtype=np.int64).reshape(-1, 2)
+    return pairs[:, 0], pairs[:, 1], left, right
+
+
+def cells(listed: DataFrame, most: int, key: str = "key", fp: str = "fp") -> DataFrame:
+    """Rows (key, fp, ...) of lists with two entries at least, cut into parts of about `most`; part p of a list goes to the
+    cells (p, q) and (q, p), so that in a list every part meets every other: adds lo, hi, part."""
+    sizes = listed.groupBy(key).agg(F.count(F.lit(1)).alias("n")).filter("n > 1").withColumn("parts", F.ceil(F.col("n") / most).cast("int")).drop("n")
+    dealt = listed.join(sizes, key).withColumn("part", F.expr(f"cast(pmod(xxhash64({fp}), parts) as int)"))
+    return dealt.select("*", F.explode(F.expr("transform(sequence(0, parts - 1), q -> named_struct('lo', least(part, q), 'hi', greatest(part, q)))")).alias("cell")).select("*", "cell.lo", "cell.hi").drop("cell", "parts")
+
+
 def _stars(edges: DataFrame, large: bool) -> DataFrame:
     """Large: every larger neighbour of u joins the least of u and its neighbours. Small: so do u and its smaller ones."""
     if large:

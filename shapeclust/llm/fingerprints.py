@@ -3,6 +3,8 @@
 A text's terms are its word shingles (A-Z lower-cased; fewer words than one shingle: the whole sequence), each weighted
 by 1 + ln(frequency). A term's 128-bit hash adds its weight to the bits it has and takes it from those it has not; bits
 with a positive sum are set. Null and empty texts have no terms: fingerprint zero. Equal texts give equal fingerprints.
+Texts of any length are read whole, repeated rows give equal rows, columns besides id and text are not read whatever their
+names, and an empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -18,7 +20,8 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import ascii_lower_words, batches_of, parallelism
+from .common import ascii_lower_words, batches_of, materialise, parallelism, whole_groups
+from .components import cells, components, forest
 
 BITS = 128
 
@@ -78,7 +81,7 @@ def fingerprint_with_edits(docs: DataFrame, id_col: str = "doc_id", text_col: st
             own = np.concatenate([np.where(null, 2, 1), np.zeros(len(opens))]).astype(np.int32)
             yield pa.RecordBatch.from_arrays([pa.array(where), pa.array(own), taken.column(0), taken.column(1)], names=["range", "own", "id", "text"])
 
-    schema = pa.schema([(id_col, pa.int64()), ("n_chars", pa.int64()), ("edited_sha256", pa.string()), ("fingerprint", pa.string()), ("edited_fingerprint", pa.string()), ("near_edited", pa.float64()), ("near_next", pa.float64())])
+    schema = pa.schema([(id_col, pa.int64()), ("n_chars", pa.int64()), ("edited_sha256", pa.binary()), ("fingerprint", pa.binary()), ("edited_fingerprint", pa.binary()), ("near_edited", pa.float64()), ("near_next", pa.float64())])
 
     def judge(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held, out = None, []
@@ -88,7 +91,7 @@ def fingerprint_with_edits(docs: DataFrame, id_col: str = "doc_id", text_col: st
             n = len(text)
             edited = text[: n - n // 4] + (following[2][: n // 4] if following else "")
             again = print_ if edited == text else simhash(edited, shingle)
-            return (ident, n, hashlib.sha256(edited.encode()).hexdigest(), print_.hex(), again.hex(), likeness(print_, again), likeness(print_, following[3]) if following else None)
+            return (ident, n, hashlib.sha256(edited.encode()).digest(), print_, again, likeness(print_, again), likeness(print_, following[3]) if following else None)
 
         for batch in batches:
             for place, own, ident, text in zip(*(c.to_pylist() for c in batch.columns), strict=True):
@@ -109,37 +112,144 @@ def fingerprint_with_edits(docs: DataFrame, id_col: str = "doc_id", text_col: st
             yield batches_of(out, schema)
 
     dealt = base.mapInArrow(deal, "range bigint, own int, id bigint, text string")
-    return dealt.repartition(max(1, ranges // 2), "range").sortWithinPartitions("range", F.desc("own"), "id", "text").mapInArrow(judge, ", ".join(f"{f.name} {({'int64': 'bigint', 'double': 'double'}).get(str(f.type), 'string')}" for f in schema))
+    kinds = ", ".join(f"{f.name} {({'int64': 'bigint', 'double': 'double'}).get(str(f.type), 'binary')}" for f in schema)
+    return dealt.repartition(max(1, ranges // 2), "range").sortWithinPartitions("range", F.desc("own"), "id", "text").mapInArrow(judge, kinds)
 
 
-def near_fingerprints(prints: DataFrame, radius: int, fp_col: str = "fingerprint", blocks: int | None = None) -> DataFrame:
-    """All pairs (left < right) of distinct hex fingerprints that differ in at most `radius` bits, with `distance`.
+def in_hex(df: DataFrame) -> DataFrame:
+    """Binary columns as lower-case hexadecimal digits."""
+    return df.select(*[F.lower(F.hex(c)).alias(c) if kind == "binary" else F.col(c) for c, kind in df.dtypes])
 
-    The bits are cut into `blocks` (radius + 2 by default): any pair within the radius agrees on at least two of them, so
-    one table per choice of two blocks, permuted to lead with those, brings every such pair together. A pair is reported
-    by the first table where it meets. Null fingerprints take no part; equal ones count once.
+
+def lead_blocks(count: int, bits: int, radius: int) -> int:
+    """How many blocks to cut the bits into: the fewest whose tables lead with bits enough to tell `count` fingerprints
+    apart. Any pair within the radius agrees on blocks - radius of them."""
+    for lead in range(1, 5):
+        if bits * lead // (radius + lead) >= count.bit_length():
+            return radius + lead
+    return radius + 4
+
+
+class BlockTables:
+    """Permuted block tables over distinct binary fingerprints of one width (column fp).
+
+    The bits are cut into `blocks` runs of hexadecimal digits. Two fingerprints within the radius agree on at least
+    blocks - radius runs, so one table per choice of that many, permuted to lead with those, brings every such pair into
+    one list. Long lists are cut into parts that all meet; a pair counts in the first table where it meets only.
     """
-    blocks = blocks or radius + 2
-    lead = blocks - radius
-    if lead < 1:
-        raise ValueError("more blocks than the radius are needed")
-    distinct = prints.select(F.col(fp_col).alias("fp")).filter("fp is not null").distinct()
-
-    def edges(width: int) -> list[tuple[int, int]]:
-        cuts = [width * i // blocks for i in range(blocks + 1)]
-        return list(zip(cuts[:-1], cuts[1:], strict=True))
-
-    def block(column, a: int, b: int):
-        return F.substring(column, a + 1, b - a)
-
-    width = distinct.select(F.max(F.length("fp"))).first()[0] or 2 * blocks  # hexadecimal digits: a block is a run of digits
-    runs = edges(width)
-    tables = list(combinations(range(blocks), lead))
-    keys = F.array(*[F.struct(F.lit(i).alias("t"), F.concat_ws("|", *[block(F.col("fp"), *runs[k]) for k in t]).alias("lead")) for i, t in enumerate(tables)])
-    rows = distinct.select("fp", F.explode(keys).alias("k")).select("fp", "k.t", "k.lead")
-    pairs = rows.alias("a").join(rows.alias("b"), (F.col("a.t") == F.col("b.t")) & (F.col("a.lead") == F.col("b.lead")) & (F.col("a.fp") < F.col("b.fp"))).select(F.col("a.fp").alias("left"), F.col("b.fp").alias("right"), F.col("a.t").alias("t"))
-    halves = range(1, width + 1, 8)
-    distance = sum((F.bit_count(F.conv(F.substring("left", i, 8), 16, 10).cast("bigint").bitwiseXOR(F.conv(F.substring("right", i, 8), 16, 10).cast("bigint"))) for i in halves), F.lit(0))
-    agree = F.array(*[block(F.col("left"), *r) == block(F.col("right"), *r) for r in runs])
-    first = F.array_min(F.array(*[F.when(sum((F.when(agree[k], 0).otherwise(1) for k in t), F.lit(0)) == 0, F.lit(i)) for i, t in enumerate(tables)]))
-    return pairs.withColumn("distance", distance.cast("int")).filter((F.col("distance") <= radius) & (F.col("t") == first)).select("left", "right", "distance")
+
+    def __init__(self, prints: DataFrame, radius: int, blocks: int | None = None, most: int = 4096):
+        self.radius, size = radius, prints.agg(F.max(F.length("fp")), F.min(F.length("fp")), F.count(F.lit(1))).first()
+        if size[0] != size[1]:
+            raise ValueError("fingerprints of different widths")
+        digits = 2 * (size[0] or 16)
+        self.blocks = blocks or lead_blocks(size[2], 4 * digits, radius)
+        if not radius < self.blocks <= digits:
+            raise ValueError("more blocks than the radius are needed, and a digit for each")
+        cuts = [digits * i // self.blocks for i in range(self.blocks + 1)]
+        self.runs = list(zip(cuts[:-1], cuts[1:], strict=True))
+        self.tables = list(combinations(range(self.blocks), self.blocks - radius))
+        spelled = F.hex("fp")
+        keys = F.array(*[F.concat_ws("|", F.lit(str(i)), *[F.substring(spelled, self.runs[k][0] + 1, self.runs[k][1] - self.runs[k][0]) for k in t]) for i, t in enumerate(self.tables)])
+        self.cells = cells(prints.select("fp", F.explode(keys).alias("key")), most).select("key", "lo", "hi", "part", "fp").repartition("key", "lo", "hi").sortWithinPartitions("key", "lo", "hi")
+
+    def __getstate__(self):
+        return {k: v for k, v in self.__dict__.items() if k != "cells"}  # what workers need
+
+    def _lists(self, batches: Iterator[pa.RecordBatch]):
+        """(left fingerprints, right ones, whether they are the same, close_of) of each cell."""
+        for table, bounds in whole_groups(batches, 3):
+            part, lo, hi = (np.asarray(table.column(n)) for n in ("part", "lo", "hi"))
+            raw = table.column("fp").combine_chunks().to_pylist()
+            keys = table.column("key").to_pylist()
+            for s, e in zip(bounds[:-1].tolist(), bounds[1:].tolist(), strict=True):
+                same, t = bool(lo[s] == hi[s]), int(keys[s].split("|", 1)[0])
+                sides = [raw[s:e]] * 2 if same else [[f for f, p in zip(raw[s:e], part[s:e], strict=True) if p == x] for x in (lo[s], hi[s])]
+                if sides[0] and sides[1]:
+                    yield *sides, same, self._close(*sides, t)
+
+    def _close(self, left: list[bytes], right: list[bytes], t: int):
+        def arrays(side):
+            flat = np.frombuffer(b"".join(side), dtype=np.uint8).reshape(len(side), -1)
+            digit = np.stack([flat >> 4, flat & 15], axis=2).reshape(len(side), -1).astype(np.uint64)
+            block = np.stack([sum(digit[:, c] << np.uint64(4 * ((c - a) % 16)) for c in range(a, b)) for a, b in self.runs], axis=1)  # 16 digits tell blocks apart
+            return flat, block
+
+        (a, blocks_a), (b, blocks_b) = arrays(left), arrays(right)
+
+        def close(i, j):
+            x, y = a[i], b[j]
+            far = np.zeros((len(x), len(y)), dtype=np.int64)
+            for c in range(a.shape[1]):
+                far += np.bitwise_count(x[:, None, c] ^ y[None, :, c])
+            self.distance = far
+            near = far <= self.radius
+            row, col = np.nonzero(near)
+            agree = blocks_a[i][row] == blocks_b[j][col]
+            for earlier in self.tables[:t]:
+                again = agree[:, earlier].all(axis=1)
+                near[row[again], col[again]] = False
+            return near
+
+        return close
+
+    def pairs(self) -> DataFrame:
+        """(left, right, distance) of all pairs within the radius, left < right."""
+
+        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            for left, right, same, close in self._lists(batches):
+                for i in range(0, len(left), 512):
+                    for j in range(i if same else 0, len(right), 512):
+                        near = close(slice(i, i + 512), slice(j, j + 512))
+                        row, col = np.nonzero(np.triu(near, 1) if same and i == j else near)
+                        if len(row):
+                            one, two = [left[i + r] for r in row], [right[j + c] for c in col]
+                            yield pa.RecordBatch.from_arrays([pa.array([min(p) for p in zip(one, two, strict=True)], pa.binary()), pa.array([max(p) for p in zip(one, two, strict=True)], pa.binary()), pa.array(self.distance[row, col].astype(np.int32))], names=["left", "right", "distance"])
+
+        return self.cells.mapInArrow(run, "left binary, right binary, distance int")
+
+    def links(self) -> DataFrame:
+        """Rows (a, b, n): with b, an edge of a spanning forest of the list; without, n more partners of a."""
+
+        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            for left, right, same, close in self._lists(batches):
+                p, q, n, m = forest(close, len(left), len(right), same)
+                counts = [(left, n + m)] if same else [(left, n), (right, m)]
+                rows = [(left[x], right[y], 0) for x, y in zip(p.tolist(), q.tolist(), strict=True)] + [(side[x], None, int(of[x])) for side, of in counts for x in np.flatnonzero(of).tolist()]
+                if rows:
+                    yield batches_of(rows, _LINK)
+
+        return self.cells.mapInArrow(run, "a binary, b binary, n bigint")
+
+
+_LINK = pa.schema([("a", pa.binary()), ("b", pa.binary()), ("n", pa.int64())])
+
+
+def near_fingerprints(prints: DataFrame, radius: int, fp_col: str = "fingerprint", blocks: int | None = None, most: int = 4096) -> DataFrame:
+    """All pairs (left < right) of distinct hex fingerprints that differ in at most `radius` bits, with `distance`. Null
+    fingerprints take no part; equal ones count once. For groups without their pairs see `near_classes`."""
+    distinct = prints.select(F.unhex(F.col(fp_col)).alias("fp")).filter("fp is not null").distinct()
+    return in_hex(BlockTables(materialise(distinct, "prints"), radius, blocks, most).pairs())
+
+
+def near_classes(prints: DataFrame, radius: int, id_col: str = "doc_id", fp_col: str = "fingerprint", blocks: int | None = None, most: int = 4096) -> DataFrame:
+    """(fp, near_class, near_links) per distinct binary fingerprint: the least id of all that links of at most `radius` bits
+    reach (its own included), and how many other fingerprints are within the radius. No pair leaves the task that finds it
+    but those of a spanning forest."""
+    least = materialise(prints.filter(F.col(fp_col).isNotNull()).groupBy(F.col(fp_col).alias("fp")).agg(F.min(id_col).alias("least")), "least")
+    found = materialise(BlockTables(least.select("fp"), radius, blocks, most).links(), "links")
+    number = F.xxhash64  # nodes of the graph are numbers
+    edges = found.filter("b is not null").select(number("a").alias("a"), number("b").alias("b"))
+    counted = found.filter("b is null").groupBy("a").agg(F.sum("n").alias("near_links"))
+    named = least.withColumn("node", number("fp")).join(components(edges), "node", "left").withColumn("class", F.coalesce("component", "node"))
+    named = materialise(named.join(counted, F.col("fp") == F.col("a"), "left").select("fp", "least", "class", F.coalesce("near_links", F.lit(0).cast("bigint")).alias("near_links")), "classes")
+    heads = materialise(named.groupBy("class").agg(F.min("least").alias("near_class")), "heads")
+    return named.join(heads, "class").select("fp", "near_class", "near_links")
+
+
+def fingerprint_documents(docs: DataFrame, radius: int = 6, id_col: str = "doc_id", text_col: str = "text", shingle: int = 3) -> DataFrame:
+    """`fingerprint_with_edits` in hexadecimal digits, with each document's class by the block tables (near_class: the least
+    id that links of at most `radius` bits reach) and the number of other fingerprints within the radius (near_links)."""
+    found = materialise(fingerprint_with_edits(docs, id_col, text_col, shingle), "fingerprints")
+    named = near_classes(found.select(F.col(id_col).alias("id"), "fingerprint"), radius, "id")
+    return in_hex(found.join(named, found["fingerprint"] == named["fp"]).drop("fp"))

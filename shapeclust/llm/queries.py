@@ -5,11 +5,9 @@ from __future__ import annotations
 import os
 from collections.abc import Callable
 
-from pyspark.sql import DataFrame, SparkSession, Window
-from pyspark.sql import functions as F
+from pyspark.sql import DataFrame, SparkSession
 
 from . import ann, bpe, fingerprints, near_dedup, ngram_lm, packing, rule_ensemble, substring_dedup, toxicity, url_filter
-from .common import materialise
 
 CAPACITY = 2048
 RULES = [url_filter.UrlRule("block", "net", "/"), url_filter.UrlRule("allow", "example.net", "/en/"), url_filter.UrlRule("block", "example.com", "/de/"), url_filter.UrlRule("allow", "org", "/fr/")]
@@ -34,7 +32,7 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def op1_fingerprints(spark, d):
-    return fingerprints.fingerprint_with_edits(table(spark, d, "documents"))
+    return fingerprints.fingerprint_documents(table(spark, d, "documents"))
 
 
 def op2_url_filter(spark, d):
@@ -74,23 +72,13 @@ def op10_bpe_codec(spark, d):
 
 
 def simhash_block_tables(spark, d, radius=6):
-    """Pairs of distinct fingerprints within `radius` of 128 bits, by permuted block tables, with the least doc_id of each."""
-    members = simhash_members(spark, d)
-    least = materialise(members.groupBy("fingerprint").agg(F.min("doc_id").alias("id")), "fingerprints")
-    pairs = fingerprints.near_fingerprints(least, radius)
-    for side in ("left", "right"):
-        pairs = pairs.join(least.select(F.col("fingerprint").alias(side), F.col("id").alias(f"{side}_id")), side)
-    return pairs.select("left", "right", "left_id", "right_id", "distance")
-
-
-def simhash_members(spark, d):
-    """Every document with its fingerprint and the least doc_id that has the same: exact copies share it."""
-    prints = op1_fingerprints(spark, d).select("doc_id", "fingerprint")
-    return prints.withColumn("least_id", F.min("doc_id").over(Window.partitionBy("fingerprint")))
+    """Every document's fingerprint, the least doc_id that links of at most `radius` bits reach, and the number of other
+    fingerprints within the radius: the part of op1 that the block tables give."""
+    return fingerprints.fingerprint_documents(table(spark, d, "documents"), radius).select("doc_id", "fingerprint", "near_class", "near_links")
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    found = [op1_fingerprints, op2_url_filter, op3_ngram_lm, op4_quality_rules, op5_nearest_vectors, op6_substring_dedup, op7_simhash_dedup, op8_toxicity_chain, op9_bin_packing, op10_bpe_codec, simhash_block_tables, simhash_members]
+    found = [op1_fingerprints, op2_url_filter, op3_ngram_lm, op4_quality_rules, op5_nearest_vectors, op6_substring_dedup, op7_simhash_dedup, op8_toxicity_chain, op9_bin_packing, op10_bpe_codec, simhash_block_tables]
     return {f.__name__: f for f in found}
 
 

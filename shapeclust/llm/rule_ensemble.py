@@ -7,6 +7,10 @@ few of them. The kept rules become CASE expressions over the statistics' columns
 The model is fitted on at most `max_rows` labelled rows (a documented bound: those with the least hash of the id); the
 statistics and scores cover every document. Without labels, or with labels of one kind, the score is the labels' share
 of ones, smoothed (0.5 without any). Labels, language, source and id are never inputs of a score.
+
+Null and empty texts have all statistics zero; texts of any length are read whole. Repeated rows are scored alike, and an
+id counts once in the sample. Rows without an id are scored (held out), never learnt from. Other columns are not read, or
+kept as they are, whatever their names. An empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -156,9 +160,8 @@ def fit_quality(docs: DataFrame, labels: DataFrame, max_rows: int = 20_000, fold
     """Fit on the bounded sample; its texts are found by a join with at most `max_rows` ids and measured where they lie."""
     sample = {r["id"]: r[label_col] for r in training_rows(docs, labels, [label_col], max_rows, folds, id_col).collect()}
     picked = docs.select(F.col(id_col).cast("bigint").alias(id_col), text_col).join(F.broadcast(docs.sparkSession.createDataFrame([(i,) for i in sample] or [(None,)], f"{id_col} bigint")), id_col, "left_semi")
-    rows = {}
-    for r in text_statistics(picked, id_col, text_col).collect():  # at most max_rows rows of doubles, unless ids repeat
-        rows.setdefault(r[0], tuple(r)[1:])
+    once = text_statistics(picked, id_col, text_col).groupBy(id_col).agg(F.min(F.struct(*NAMES)).alias("x"))  # of repeated ids the least
+    rows = {r[0]: tuple(r[1]) for r in once.collect()}  # at most max_rows rows of doubles
     x = np.array([rows[i] for i in sorted(rows)], dtype=np.float64).reshape(-1, len(NAMES))
     return RuleEnsemble.fit(x, np.array([sample[i] for i in sorted(rows)], dtype=np.float64), NAMES)
 

@@ -6,8 +6,10 @@ each row's comes from a model that has not seen the row, as will be so for new d
 chosen on out-of-fold scores too.
 
 The models are fitted on at most `max_rows` labelled rows (documented bound, least hash of the id first); every document
-is scored over its whole text. Without labels the score is 0.5 smoothed by none, and nothing is flagged; null and empty
-texts have no words and get the intercept's score.
+is scored over its whole text, however long, in one pass. Without labels the score is 0.5 and nothing is flagged; null
+and empty texts have no words and get the intercept's score. Repeated rows are scored alike; in the sample an id counts
+once (with the least of its texts' word lists). Rows without an id are scored, never learnt from. Of other columns only
+the labels are read, so their names may clash. An empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -139,9 +141,8 @@ def fit_toxicity(docs: DataFrame, labels: DataFrame, categories: list[str], fold
         for b in batches:
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array([word_keys(t).tobytes() for t in b.column(1).to_pylist()], pa.binary())], names=["id", "keys"])
 
-    words: dict[int, np.ndarray] = {}
-    for r in picked.mapInArrow(hashed, "id bigint, keys binary").toLocalIterator():
-        words.setdefault(r[0], np.frombuffer(r[1], dtype=np.uint64))
+    once = picked.mapInArrow(hashed, "id bigint, keys binary").groupBy("id").agg(F.min("keys").alias("keys"))  # of repeated ids the least
+    words = {r[0]: np.frombuffer(r[1], dtype=np.uint64) for r in once.toLocalIterator()}
     ids = sorted(words, key=lambda i: xxhash.xxh64_intdigest(str(i)))
     return ClassifierChain.fit(categories, [words[i] for i in ids], np.array([sample[i] for i in ids], dtype=np.int64).reshape(-1, len(categories)))
 
@@ -162,10 +163,14 @@ def score_toxicity(docs: DataFrame, labels: DataFrame, categories: list[str] | N
     return scored.select(id_col, F.coalesce(F.crc32(F.col(id_col).cast("string")) % folds == 0, F.lit(True)).alias("held_out"), *[f"p_{c}" for c in categories], last.alias("score"), (last >= chain.thresholds[-1]).cast("int").alias("predicted"))
 
 
-def drop_toxic(docs: DataFrame, labels: DataFrame, categories: list[str] | None = None, max_rows: int = 20_000, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """The documents that the chain's last category does not flag, with all their columns; nothing is shuffled."""
+def drop_toxic(docs: DataFrame, labels: DataFrame, categories: list[str] | None = None, max_rows: int = 20_000, id_col: str = "doc_id", text_col: str = "text", source: DataFrame | None = None) -> DataFrame:
+    """The documents that the chain's last category does not flag, with all their columns; nothing is shuffled.
+
+    The chain is fitted on `source` (the documents themselves by default): after a stage that has removed what an earlier
+    category marks, give it the documents before that stage, or that category has nothing left to learn from.
+    """
     categories = categories or ["not_quality", "toxic"]
-    chain = fit_toxicity(docs, labels, categories, None, max_rows, id_col, text_col)
+    chain = fit_toxicity(docs if source is None else source, labels, categories, None, max_rows, id_col, text_col)
     at = docs.columns.index(text_col)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

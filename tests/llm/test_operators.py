@@ -52,7 +52,7 @@ def empty(spark):
 
 
 def test_fingerprints(docs, rows, empty, spark):
-    got = {r["doc_id"]: r for r in fingerprints.fingerprint_with_edits(docs).collect()}
+    got = {r["doc_id"]: r for r in fingerprints.fingerprint_documents(docs).collect()}
     order = sorted((i, t or "") for i, t in rows)
     assert len(got) == len(rows)
     for k, (i, t) in enumerate(order):
@@ -64,8 +64,9 @@ def test_fingerprints(docs, rows, empty, spark):
         assert r["near_next"] == fingerprints.likeness(fingerprints.simhash(t), fingerprints.simhash(following))
     assert got[2000]["fingerprint"] == "0" * 32
     assert fingerprints.fingerprint_with_edits(empty).count() == 0
-    odd = spark.createDataFrame([(None, "lost"), (5, "one"), (5, "one")], DOCS)
-    assert sorted((r["doc_id"] or -1, r["near_next"]) for r in fingerprints.fingerprint_with_edits(odd).collect()) == [(-1, None), (5, 1.0), (5, 1.0)]
+    odd = spark.createDataFrame([(None, "lost", 0), (5, "one", 1), (5, "one", 2)], DOCS + ", fp long")
+    assert sorted((r["doc_id"] or -1, r["near_next"]) for r in fingerprints.fingerprint_documents(odd).collect()) == [(-1, None), (5, 1.0), (5, 1.0)]
+    assert fingerprints.fingerprint_documents(empty).count() == 0
 
 
 @pytest.mark.parametrize("radius", [0, 1, 3])
@@ -80,18 +81,61 @@ def test_block_tables(spark, radius):
     assert got == want
 
 
-def test_block_tables_name_documents(spark, tmp_path):
-    from shapeclust.llm import queries
+def classes_of(values, near):
+    """Least label that is reachable over pairs for which near(a, b) holds."""
+    label = dict(values)
+    while True:
+        new = {a: min(label[b] for b in label if a == b or near(a, b)) for a in label}
+        if new == label:
+            return label
+        label = new
+
+
+@pytest.mark.parametrize("most", [4096, 7])
+def test_block_tables_in_128_bits(spark, most):
+    rng = random.Random(8)
+    base = [rng.getrandbits(128) for _ in range(9)] + [0]
+    values = {b ^ sum(1 << k for k in rng.sample(range(128), rng.randint(0, 8))) for b in base for _ in range(12)}
+    ids = {v: 10 * i for i, v in enumerate(values)}
+    rows = [(i, v.to_bytes(16, "big")) for v, i in ids.items()] + [(5000 + i, v.to_bytes(16, "big")) for v, i in list(ids.items())[:9]] + [(None, bytes(16)), (1, None)]
+    got = {int.from_bytes(r["fp"], "big"): (r["near_class"], r["near_links"]) for r in fingerprints.near_classes(spark.createDataFrame(rows, "doc_id long, fingerprint binary"), 6, most=most).collect()}
+    near = lambda a, b: (a ^ b).bit_count() <= 6
+    label = classes_of(ids, near)
+    assert got == {v: (label[v], sum(near(v, w) for w in ids if w != v)) for v in ids}
+    assert sum(n for _, n in got.values()) > 100
+
+
+def test_lead_blocks():
+    assert [fingerprints.lead_blocks(n, 128, 6) for n in (10, 250_000, 2_000_000, 10**9)] == [7, 7, 8, 8]
+
+
+def votes_by_hand(text):
+    """Each bit's signed sum of weights, term by term."""
+    w = (text or "").encode().lower().split()
+    terms = collections.Counter(b" ".join(w[i : i + 3]) for i in range(len(w) - 2)) if len(w) > 2 else collections.Counter([b" ".join(w)] if w else [])
+    votes = [0.0] * 128
+    for term, n in terms.items():
+        h = xxhash.xxh3_128_intdigest(term)
+        for bit in range(128):
+            votes[bit] += (1 + np.log(n)) * (1 if h >> (127 - bit) & 1 else -1)
+    return sum(1 << (127 - b) for b in range(128) if votes[b] > 1e-9)
+
+
+def test_votes(rows):
+    for _, text in [*rows[:60], *rows[-5:], (0, "a b c a b c a b c d"), (0, "x " * 3000)]:
+        assert int.from_bytes(fingerprints.simhash(text), "big") == votes_by_hand(text)
+
 
-    words = [f"w{i}" for i in range(400)]
-    texts = {7: " ".join(words), 9: " ".join(words), 3: " ".join([*words, "more"]), 5: "something else altogether in this one"}
-    spark.createDataFrame(list(texts.items()), DOCS).write.parquet(str(tmp_path / "documents.parquet"))
-    prints = {i: fingerprints.simhash(t).hex() for i, t in texts.items()}
-    pairs = queries.simhash_block_tables(spark, str(tmp_path)).collect()
-    assert [(*sorted((r["left_id"], r["right_id"])), r["distance"]) for r in pairs] == [(3, 7, (int(prints[3], 16) ^ int(prints[7], 16)).bit_count())]
-    assert all(prints[r[f"{s}_id"]] == r[s] for r in pairs for s in ("left", "right"))
-    members = {r["doc_id"]: (r["fingerprint"], r["least_id"]) for r in queries.simhash_members(spark, str(tmp_path)).collect()}
-    assert members == {i: (prints[i], {9: 7}.get(i, i)) for i in texts}
+def test_near_columns_of_documents(docs, rows):
+    got = {r["doc_id"]: r for r in fingerprints.fingerprint_documents(docs, radius=20).collect()}
+    prints = {i: int.from_bytes(fingerprints.simhash(t), "big") for i, t in rows}
+    least = {}
+    for i, p in prints.items():
+        least[p] = min(i, least.get(p, i))
+    near = lambda a, b: (a ^ b).bit_count() <= 20
+    label = classes_of(least, near)
+    assert {i: r["near_class"] for i, r in got.items()} == {i: label[p] for i, p in prints.items()}
+    assert {i: r["near_links"] for i, r in got.items()} == {i: sum(near(p, q) for q in least if q != p) for i, p in prints.items()}
 
 
 # 2 URL filter
@@ -296,6 +340,9 @@ def test_near_duplicates(docs, rows, spark, empty):
     assert sorted(r["doc_id"] for r in kept.collect()) == sorted(set(label.values()))
     twice = spark.createDataFrame([(1, "a b c d e", 0), (1, "a b c d e", 0), (2, "a b c d e", 0), (None, "a b c d e", 0)], DOCS + ", fp long")
     assert sorted((r[0] or -1) for r in near_dedup.keep_first(twice).collect()) == [-1, 1]
+    # one id with two texts: each text stands for its own group
+    mixed = spark.createDataFrame([(4, "p q r s t u", 1), (4, "v w x y z a b", 2), (5, "p q r s t u", 3), (6, "v w x y z a b", 4)], DOCS + ", kept long")
+    assert sorted(tuple(r) for r in near_dedup.keep_first(mixed).collect()) == [(4, "p q r s t u", 1), (4, "v w x y z a b", 2)]
     assert near_dedup.near_duplicates(empty).count() == 0 and near_dedup.keep_first(empty).count() == 0
 
 
