@@ -15,8 +15,9 @@ def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Rejects documents that the classifier chain flags."""
-    return toxicity.drop_toxic(docs, table(spark, sf_dir, "labels"))
+    """Rejects documents that the classifier chain flags. It learns from the documents before the quality stage: what is
+    left has hardly any of low quality, and the chain's first link would have nothing to learn from."""
+    return toxicity.drop_toxic(docs, table(spark, sf_dir, "labels"), source=table(spark, sf_dir, "documents"))
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
