@@ -13,8 +13,9 @@ only, so the answers are those of brute force at any size. With structure few li
 the pass costs what brute force costs.
 
 Equal vectors are searched once: of each distinct vector only the `k + 1` smallest ids can ever be among anyone's k
-nearest (ties go to smaller ids), so those ids travel with it; this loses no answer. Distances are exact, in doubles, on
-the original vectors. Vectors that are null, zero, of another length than most, or hold null or non-finite components
+nearest (ties go to smaller ids), so those ids travel with it; this loses no answer. Repeated rows (equal id and vector)
+count each. Distances are exact, in doubles, on the original vectors, wherever they lie: products only choose candidates,
+with a bound of their rounding error. Other columns are not read, whatever their names. Vectors that are null, zero, of another length than most, or hold null or non-finite components
 take no part. An empty table, or one without queries, gives an empty result.
 """
 
@@ -32,10 +33,12 @@ from .common import batches_of, least_hashed, materialise, parallelism, whole_gr
 
 
 class CentroidGraph:
-    """k-nearest-neighbour graph over centroids with best-first search."""
+    """k-nearest-neighbour graph over centroids with best-first search. Everything is taken relative to the centroids' mean,
+    so that vectors far from the origin lose no digits."""
 
     def __init__(self, centroids: np.ndarray, degree: int = 16):
-        self.c = centroids.astype(np.float64)
+        self.mid = centroids.astype(np.float64).mean(axis=0)
+        self.c = centroids.astype(np.float64) - self.mid
         self.norm = (self.c**2).sum(axis=1)
         n = len(self.c)
         degree = min(degree, n - 1)
@@ -51,7 +54,7 @@ class CentroidGraph:
 
     def search(self, q: np.ndarray, wide: int, rounds: int = 12) -> tuple[np.ndarray, np.ndarray]:
         """The `wide` closest centroids found and their distances, closest first, for a block of queries."""
-        n, wide = len(q), min(wide, len(self.c))
+        n, wide, q = len(q), min(wide, len(self.c)), q - self.mid
         q2 = (q**2).sum(axis=1)
 
         def distance(ids):
@@ -84,13 +87,22 @@ class CentroidGraph:
         return pool[:, :wide], dist[:, :wide]
 
 
-def balanced_means(x: np.ndarray, k: int, rounds: int = 12, seed: int = 11) -> np.ndarray:
-    """k-means whose crowded clusters are split: after each round the smallest clusters restart inside the largest."""
+def balanced_means(x: np.ndarray, k: int, rounds: int = 12, seed: int = 11, flat: int = 1024) -> np.ndarray:
+    """k-means whose crowded clusters are split: after each round the smallest clusters restart inside the largest.
+    Above `flat` means in two levels: about the root of k coarse ones, and inside each its share by size."""
     rng = np.random.default_rng(seed)
     k = max(1, min(k, len(x)))
+    mid = x.mean(axis=0)
+    x = x - mid  # far from the origin the expanded squares below would lose their digits
+    coarse = balanced_means(x, int(k**0.5), rounds, seed, flat) if k > flat else None
+    if coarse is not None:
+        own = _closest(x, coarse)
+        size = np.bincount(own, minlength=len(coarse))
+        share = np.maximum(1, np.floor(size * (k / len(x)))).astype(np.int64)
+        return mid + np.concatenate([balanced_means(x[own == i], int(share[i]), rounds, seed, len(x)) for i in np.flatnonzero(size)])
     c = x[rng.permutation(len(x))[:k]].astype(np.float64)
     for r in range(rounds):
-        own = np.concatenate([np.argmin((c**2).sum(axis=1)[None] - 2 * x[i : i + 4096] @ c.T, axis=1) for i in range(0, len(x), 4096)])
+        own = _closest(x, c)
         size = np.bincount(own, minlength=k)
         total = np.zeros_like(c)
         np.add.at(total, own, x)
@@ -100,7 +112,29 @@ def balanced_means(x: np.ndarray, k: int, rounds: int = 12, seed: int = 11) -> n
             for a, b in zip(few[: k // 10], many, strict=False):
                 if size[a] * 8 < size[b]:
                     c[a] = x[rng.choice(np.flatnonzero(own == b))]
-    return c
+    return mid + c
+
+
+def _closest(x: np.ndarray, c: np.ndarray) -> np.ndarray:
+    return np.concatenate([np.argmin((c**2).sum(axis=1)[None] - 2 * x[i : i + 4096] @ c.T, axis=1) for i in range(0, len(x), 4096)])
+
+
+def centred(base: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """A block's mean, its vectors relative to that, and their squared norms."""
+    mid = base.mean(axis=0)
+    b = base - mid
+    return mid, b, (b**2).sum(axis=1)
+
+
+def squares(p: np.ndarray, block: tuple[np.ndarray, np.ndarray, np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
+    """Squared distances of every p to a centred block by one product, and per p a bound of their rounding error. Both sides
+    are relative to the block's mean: subtraction is exact to the last digit, so what is lost depends on how far apart the
+    vectors are, not on where they lie."""
+    mid, b, norm = block
+    q = p - mid
+    far = (q**2).sum(axis=1)
+    reach = np.sqrt(far) + np.sqrt(norm.max())
+    return norm[None] + far[:, None] - 2 * q @ b.T, (8 + 2 * b.shape[1]) * np.finfo(np.float64).eps * reach**2
 
 
 def usable_vectors(df: DataFrame, id_col: str, vec_col: str) -> DataFrame:
@@ -110,12 +144,14 @@ def usable_vectors(df: DataFrame, id_col: str, vec_col: str) -> DataFrame:
     return df.select(F.col(id_col).cast("bigint").alias("id"), v.alias("v"), fine.alias("fine")).filter("fine and id is not null").select("id", F.transform("v", lambda x: x + F.lit(0.0)).alias("v"))
 
 
-def search_vectors(df: DataFrame, k: int = 10, every: int = 100, id_col: str = "vec_id", vec_col: str = "embedding", sample: int = 20_000, per_list: int = 200, max_lists: int = 4096, copies: int = 4, post_ratio: float = 1.15, lists: int = 64, open_ratio: float = 1.6, block: int = 2000, hold: int = 32_768) -> DataFrame:
+def search_vectors(df: DataFrame, k: int = 10, every: int = 100, id_col: str = "vec_id", vec_col: str = "embedding", sample: int = 20_000, per_list: int = 200, list_bytes: int = 32 << 20, copies: int = 4, post_ratio: float = 1.15, lists: int = 64, open_ratio: float = 1.6, block: int = 2000, hold: int = 32_768, exact: bool = True) -> DataFrame:
     """query_id, rank, id, score: each query's k nearest of all other rows. Queries: ids divisible by `every`.
 
-    sample, max_lists bound what the driver fits and each worker holds; lists and open_ratio set how many lists a query
-    opens at first, copies and post_ratio how far a vector is replicated, block the longest run that one task scores at once,
-    hold about how many vectors a task of the second pass keeps. None of them changes the answers.
+    The number of lists grows with the table, a list for `per_list` vectors, until their centroids take `list_bytes`: what
+    the driver fits (on `sample` vectors, or four for each list) and each worker holds. lists and open_ratio set how many
+    lists a query opens at first, copies and post_ratio how far a vector is replicated, block the longest run that one task
+    scores at once, hold about how many vectors a task of the second pass keeps. None of them changes the answers. With
+    exact=False the second pass is left out: cheaper on tables without structure, and what the first pass misses is lost.
     """
     spark = df.sparkSession
     rows = usable_vectors(df, id_col, vec_col)
@@ -129,10 +165,11 @@ def search_vectors(df: DataFrame, k: int = 10, every: int = 100, id_col: str = "
     ranked = rows.withColumn("r", F.row_number().over(order)).filter(F.col("r") <= k + 1)
     distinct = materialise(ranked.groupBy("v").agg(F.sort_array(F.collect_list("id")).alias("ids")), "distinct")
     total = distinct.count()
-    got = least_hashed(distinct.select("v"), sample, "v", total).toArrow()
+    wanted = max(1, min(list_bytes // (8 * dim), total // per_list))
+    got = least_hashed(distinct.select("v"), max(sample, 4 * wanted), "v", total).toArrow()  # at most four times list_bytes
     x = np.array(got.column("v").combine_chunks().flatten(), dtype=np.float64).reshape(-1, dim)
-    graph = CentroidGraph(balanced_means(x, max(1, min(max_lists, total // per_list, len(x)))))
-    shared = spark.sparkContext.broadcast(graph)  # at most max_lists vectors
+    graph = CentroidGraph(balanced_means(x, min(wanted, len(x))))
+    shared = spark.sparkContext.broadcast(graph)  # at most list_bytes of vectors, and their edges
 
     def vectors(batch: pa.RecordBatch) -> np.ndarray:
         return np.asarray(batch.column("v").flatten(), dtype=np.float64).reshape(-1, dim)
@@ -163,10 +200,11 @@ def search_vectors(df: DataFrame, k: int = 10, every: int = 100, id_col: str = "
     def remain(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         """The lists that the first pass left closed and that may hold something as near as its last answer."""
         c, norm = shared.value.c, shared.value.norm
+        step = max(1, min(256, (1 << 20) // len(c)))
         for b in batches:
-            for at in range(0, b.num_rows, 256):
-                part = b.slice(at, 256)
-                x = vectors(part)
+            for at in range(0, b.num_rows, step):
+                part = b.slice(at, step)
+                x = vectors(part) - shared.value.mid
                 square = (x**2).sum(axis=1)
                 dist = np.sqrt(np.maximum(norm[None] - 2 * x @ c.T + square[:, None], 0))
                 slack = 1e-6 * (np.sqrt(square)[:, None] + np.sqrt(norm)[None] + dist + radius[None])  # far above the rounding of `dist`
@@ -177,7 +215,7 @@ def search_vectors(df: DataFrame, k: int = 10, every: int = 100, id_col: str = "
                 yield pa.RecordBatch.from_arrays([part.column("v"), part.column("q"), part.column("bound"), grouped(row, col, len(part))], names=["v", "q", "bound", "open"])
 
     postings = materialise(distinct.mapInArrow(post, "list int, own boolean, far double, v array<double>, ids array<bigint>"), "postings")
-    counted = postings.groupBy("list").agg(F.count(F.lit(1)).alias("n"), F.count_if("own").alias("own"), F.max(F.when(F.col("own"), F.col("far"))).alias("far")).collect()  # at most max_lists rows
+    counted = postings.groupBy("list").agg(F.count(F.lit(1)).alias("n"), F.count_if("own").alias("own"), F.max(F.when(F.col("own"), F.col("far"))).alias("far")).collect()  # a row per list
     filled, radius = np.zeros(len(graph.c), dtype=np.int64), np.full(len(graph.c), -1.0)  # negative: no own vectors
     for r in counted:
         filled[r["list"]] = r["n"]
@@ -201,15 +239,16 @@ def search_vectors(df: DataFrame, k: int = 10, every: int = 100, id_col: str = "
                 if mid in (s, e):
                     continue
                 base, probes = flat[s:mid], flat[mid:e]
+                held = centred(base)
                 for at in range(0, len(probes), 256):
                     p = probes[at : at + 256]
-                    rough = (base**2).sum(axis=1)[None] - 2 * p @ base.T
+                    rough, slack = squares(p, held)
                     keep = min(len(base), k + 1)
-                    edge = np.partition(rough, keep - 1, axis=1)[:, keep - 1]  # every vector that ties with the last is kept
+                    edge = np.partition(rough, keep - 1, axis=1)[:, keep - 1]  # every vector that may tie with the last is kept
                     for i in range(len(p)):
-                        near = np.flatnonzero(rough[i] <= edge[i] + 1e-9)
-                        exact = np.sqrt(((base[near] - p[i]) ** 2).sum(axis=1))
-                        best = sorted((d, j) for d, t in zip(exact.tolist(), near.tolist(), strict=True) for j in ids[s + t])[: k + 1]
+                        near = np.flatnonzero(rough[i] <= edge[i] + 2 * slack[i])
+                        dist = np.sqrt(((base[near] - p[i]) ** 2).sum(axis=1))
+                        best = sorted((d, j) for d, t in zip(dist.tolist(), near.tolist(), strict=True) for j in ids[s + t])[: k + 1]
                         made += [(int(q[mid + at + i]), j, d) for d, j in best]
             if made:
                 yield batches_of(made, out)
@@ -233,32 +272,32 @@ def search_vectors(df: DataFrame, k: int = 10, every: int = 100, id_col: str = "
                 if flat is None:
                     base = pa.Table.from_batches(held).combine_chunks()
                     flat = np.asarray(base.column("v").combine_chunks().flatten()).reshape(-1, dim)
-                    ids, norm, own = base.column("ids"), (flat**2).sum(axis=1), np.asarray(base.column("list"))
+                    ids, own = base.column("ids"), np.asarray(base.column("list"))
                     names, starts = np.unique(own, return_index=True)
-                    ends = np.append(starts[1:], len(own))
+                    blocks = [(name, i, j, centred(flat[i:j])) for name, i, j in zip(names.tolist(), starts.tolist(), [*starts[1:].tolist(), len(own)], strict=True)]
                 made = []
                 for at in range(s, e, 128):
                     part = b.slice(at, min(128, e - at))
                     p, q, bound, opened = vectors(part), np.asarray(part.column("q")), np.asarray(part.column("bound")), part.column("open")
-                    square = (p**2).sum(axis=1)
-                    wanted = np.zeros((len(p), len(graph.c)), dtype=bool)
-                    wanted[np.repeat(np.arange(len(p)), np.asarray(opened.value_lengths())), np.asarray(opened.flatten())] = True
-                    rough = np.full((len(p), len(flat)), np.inf)
-                    for name, i, j in zip(names.tolist(), starts.tolist(), ends.tolist(), strict=True):
-                        asks = np.flatnonzero(wanted[:, name])
+                    asked_for = np.zeros((len(p), len(graph.c)), dtype=bool)
+                    asked_for[np.repeat(np.arange(len(p)), np.asarray(opened.value_lengths())), np.asarray(opened.flatten())] = True
+                    low, most = np.full((len(p), len(flat)), np.inf), np.zeros(len(p))  # squared distances at least, and how far below
+                    for name, i, j, held_list in blocks:
+                        asks = np.flatnonzero(asked_for[:, name])
                         if len(asks):
-                            rough[asks, i:j] = norm[i:j][None] - 2 * p[asks] @ flat[i:j].T
-                    slack = 1e-9 * (square + norm.max())
-                    limit = bound**2 - square + slack
+                            rough, slack = squares(p[asks], held_list)
+                            low[asks, i:j] = rough - slack[:, None]
+                            most[asks] = np.maximum(most[asks], slack)
+                    limit = bound**2 * (1 + 1e-12)
                     for i in np.flatnonzero(np.isinf(bound)):  # fewer answers than asked for so far
                         keep = min(len(flat), k + 1)
-                        limit[i] = np.partition(rough[i], keep - 1)[keep - 1] + slack[i]
-                    row, col = np.nonzero((rough <= limit[:, None]) & np.isfinite(rough))
-                    exact = np.sqrt(((flat[col] - p[row]) ** 2).sum(axis=1))
+                        limit[i] = np.partition(low[i], keep - 1)[keep - 1] + 2 * most[i]
+                    row, col = np.nonzero((low <= limit[:, None]) & np.isfinite(low))
+                    dist = np.sqrt(((flat[col] - p[row]) ** 2).sum(axis=1))
                     cuts = np.searchsorted(row, np.arange(len(p) + 1))
                     for i in np.unique(row).tolist():
                         one = slice(cuts[i], cuts[i + 1])
-                        best = sorted((d, j) for d, t in zip(exact[one].tolist(), col[one].tolist(), strict=True) for j in ids[t].as_py())[: k + 1]
+                        best = sorted((d, j) for d, t in zip(dist[one].tolist(), col[one].tolist(), strict=True) for j in ids[t].as_py())[: k + 1]
                         made += [(int(q[i]), j, d) for d, j in best]
                 if made:
                     yield batches_of(made, out)
@@ -270,8 +309,8 @@ def search_vectors(df: DataFrame, k: int = 10, every: int = 100, id_col: str = "
     top = materialise(least(cells.mapInArrow(score, "q bigint, id bigint, score double")), "first")
     bounds = top.groupBy("q").agg(F.when(F.count(F.lit(1)) > k, F.max("score")).otherwise(float("inf")).alias("bound"))
     bounded = routes.join(bounds, "q", "left").select("v", "q", F.coalesce("bound", F.lit(float("inf"))).alias("bound"), "open")
-    rest = materialise(bounded.mapInArrow(remain, "v array<double>, q bigint, bound double, open array<int>").filter(F.size("open") > 0), "rest")
-    needed = {r["list"] for r in rest.select(F.explode("open").alias("list")).distinct().collect()}  # at most max_lists
+    rest = materialise(bounded.mapInArrow(remain, "v array<double>, q bigint, bound double, open array<int>").filter(F.size("open") > 0), "rest") if exact else None
+    needed = {r["list"] for r in rest.select(F.explode("open").alias("list")).distinct().collect()} if exact else set()  # of the lists
     if needed:
         # a list's blocks are dealt to bins of about `hold` vectors, the largest first to the emptiest
         size = {r["list"]: r["own"] for r in counted if r["list"] in needed}

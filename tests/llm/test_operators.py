@@ -308,6 +308,38 @@ def test_nearest_with_far_more_lists_than_are_opened(spark, shape):
         assert [i for i, _ in found] == np.lexsort((np.arange(6000), d))[:10].tolist()
 
 
+@pytest.mark.parametrize(("offset", "spread"), [(1e6, 1e-2), (1e4, 1e-4), (1e3, 1e-5), (0.0, 1e-3)])
+def test_nearest_far_from_the_origin(spark, offset, spread):
+    """Brute force by differences."""
+    rng = np.random.default_rng(6)
+    x = offset + spread * rng.normal(size=(2500, 12)) + 50 * spread * rng.normal(size=(9, 12))[rng.integers(0, 9, 2500)]
+    df = spark.createDataFrame([(i, v.tolist(), "clash") for i, v in enumerate(x)], "vec_id long, embedding array<double>, v string")
+    got = collections.defaultdict(list)
+    for r in ann.search_vectors(df, per_list=30, block=100, hold=400, lists=8).orderBy("query_id", "rank").collect():
+        got[r["query_id"]].append((r["vec_id"], r["score"]))
+    assert len(got) == 25
+    for q, found in got.items():
+        d = np.sqrt(((x - x[q]) ** 2).sum(axis=1))
+        d[q] = np.inf
+        want = np.lexsort((np.arange(len(x)), d))[:10]
+        assert [i for i, _ in found] == want.tolist() and [s for _, s in found] == pytest.approx(d[want].tolist(), rel=1e-12)
+
+
+def test_means_in_two_levels():
+    rng = np.random.default_rng(3)
+    x = 1e5 + rng.normal(size=(3000, 6))
+    c = ann.balanced_means(x, 200, flat=50)
+    d = np.sqrt(((x[:, None] - c[None]) ** 2).sum(axis=2)).min(axis=1).mean()
+    one = ann.balanced_means(x, 200)
+    assert 150 <= len(c) <= 200 and d < 1.15 * np.sqrt(((x[:, None] - one[None]) ** 2).sum(axis=2)).min(axis=1).mean()
+
+
+def test_repeated_vector_rows(spark):
+    rows = [(0, [1.0, 0.0]), (0, [1.0, 0.0]), (1, [1.0, 0.1]), (100, [0.0, 1.0]), (2, [0.0, 1.1])]
+    got = ann.search_vectors(spark.createDataFrame(rows, "vec_id long, embedding array<double>"), k=2).collect()
+    assert {(r["query_id"], r["vec_id"]) for r in got if r["query_id"] == 100} == {(100, 2), (100, 1)} and all(r["query_id"] != r["vec_id"] for r in got)
+
+
 @pytest.mark.parametrize("n", [5, 60, 3000])
 def test_least_hashed(spark, n):
     df = spark.range(n).repartition(4)
