@@ -19,7 +19,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..plans import strategy
-from .methods import Method, SumCentroid
+from .methods import Method, ScatterCentroid, SumCentroid
 from .preprocess import check_shape, normalised, to_numpy
 
 _PARTIAL = "cluster int, part int, sums array<double>, n bigint, inertia double, changed bigint, mix bigint, low bigint"
@@ -42,8 +42,10 @@ def initial_cluster(ids: np.ndarray, k: int, init: str, seed: int) -> np.ndarray
     return (mix_ids(ids, seed) % np.uint64(k)).astype(np.int64)
 
 
-def _scan(method: Method, shared, k: int, d: int, length: int, init: str, seed: int, before, worst: bool):
-    shape = method.shape(d, length)
+def _scan(method: Method, shared, k: int, d: int, length: int, init: str, seed: int, before, worst: bool, by_channel: int = 0):
+    """Partial sums of one scan. With by_channel (a number of salts) the members themselves are given out instead, a row per
+    series and channel (part: channel + 1, n: salt), and what the scan saw as part 0."""
+    shape = (1, 0) if by_channel else method.shape(d, length)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         now = shared.value if shared is not None else None
@@ -59,7 +61,14 @@ def _scan(method: Method, shared, k: int, d: int, length: int, init: str, seed:
                 own, lag, dist, base = first, np.zeros(x.shape[:2], dtype=np.int64), np.zeros(len(x)), method.start(k, d, length)
             else:
                 (own, lag, dist), base = method.assign(x, now), now
-            total += method.accumulate(x, own, lag, base)
+            if by_channel:
+                y = method.members(x, lag)
+                salt = np.repeat((mix_ids(ids, 1) % np.uint64(by_channel)).astype(np.int64), d)
+                parts, none = np.tile(np.arange(1, d + 1, dtype=np.int32), len(x)), pa.array(np.zeros(len(salt), np.int64))
+                flat = pa.FixedSizeListArray.from_arrays(pa.array(np.ascontiguousarray(y).ravel()), length).cast(pa.list_(pa.float64()))
+                yield pa.RecordBatch.from_arrays([pa.array(np.repeat(own, d).astype(np.int32)), pa.array(parts), flat, pa.array(salt), pa.array(np.zeros(len(salt))), none, none, none], names=_COLUMNS)
+            else:
+                total += method.accumulate(x, own, lag, base)
             n += np.bincount(own, minlength=k)
             inertia += np.bincount(own, dist, minlength=k)
             if now is not None and before is not None:
@@ -97,6 +106,57 @@ def _merge_rows(table: pa.Table) -> pa.Table:
     return pa.table([pa.array([v], t) for v, t in zip(row, _TYPES, strict=True)], names=_COLUMNS)
 
 
+def _scatters(length: int):
+    """Members sorted by (cluster, part, n = salt): their scatter matrix and sum, a row for each; other rows pass."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        now, acc, count = None, None, 0
+
+        def flush():
+            return pa.RecordBatch.from_arrays([pa.array([v], t) for v, t in zip([now[0], now[1], acc.ravel(), count, 0.0, 0, 0, 0], _TYPES, strict=True)], names=_COLUMNS)
+
+        for b in batches:
+            part = np.asarray(b.column(1))
+            if (part == 0).any():
+                yield b.filter(pa.array(part == 0))
+            rows = np.flatnonzero(part > 0)
+            if not len(rows):
+                continue
+            b = b.take(pa.array(rows))
+            keys = np.stack([np.asarray(b.column(i)) for i in (0, 1, 3)], axis=1)
+            x = np.asarray(b.column(2).flatten()).reshape(-1, length)
+            cuts = np.concatenate([[0], np.flatnonzero((keys[1:] != keys[:-1]).any(axis=1)) + 1, [len(x)]])
+            for s, e in zip(cuts[:-1].tolist(), cuts[1:].tolist(), strict=True):
+                key = tuple(keys[s].tolist())
+                if key != now:
+                    if now is not None:
+                        yield flush()
+                    now, acc, count = key, np.zeros((length + 1, length)), 0
+                acc[:-1] += x[s:e].T @ x[s:e]
+                acc[-1] += x[s:e].sum(axis=0)
+                count += e - s
+        if now is not None:
+            yield flush()
+
+    return run
+
+
+def _decompose(method: ScatterCentroid, length: int):
+    """By (cluster, part): adds the matrices up and gives the centroid's channel; what the scans saw is passed on."""
+
+    def run(table: pa.Table) -> pa.Table:
+        if table.column("part")[0].as_py() == 0:
+            return _merge_rows(table)
+        acc, n = np.zeros((length + 1, length)), 0
+        for i in range(table.num_rows):
+            acc += np.asarray(table.column("sums")[i].values).reshape(length + 1, length)
+            n += table.column("n")[i].as_py()
+        row = [table.column("cluster")[0].as_py(), table.column("part")[0].as_py(), method.finish_channel(acc[:-1], acc[-1], n), 0, 0.0, 0, 0, 0]
+        return pa.table([pa.array([v], t) for v, t in zip(row, _TYPES, strict=True)], names=_COLUMNS)
+
+    return run
+
+
 def merge(partial: DataFrame, salt: int) -> DataFrame:
     """Adds partial rows up: by (cluster, part, salt), then by (cluster, part)."""
     if salt > 1:
@@ -190,11 +250,12 @@ class ShapeClusterer:
             raise ValueError(f"{k} clusters for {total} series")
         tasks = int(spark.conf.get("spark.sql.shuffle.partitions"))
         size = int(np.prod(method.shape(d, length)))
-        plan = strategy.plan_scan(k, d, length, k * size, tasks)
+        plan = strategy.plan_scan(k, d, length, k * size, tasks, isinstance(method, ScatterCentroid))
         state = method.start(k, d, length)
         history: list[dict] = []
         if self.init == "members":
-            picked = data.orderBy(F.xxhash64("id", F.lit(self.seed)), "id").limit(k).collect()
+            mixed = F.pmod(F.pmod("id", F.lit(1_000_003)) * 7919 + self.seed * 104_729, F.lit(1_000_003))  # SQL can repeat it
+            picked = data.orderBy(mixed, "id").limit(k).collect()
             state = np.array([r["x"] for r in picked], dtype=np.float64)
         else:
             state = self._update(spark, data, None, None, state, plan, d, length)[0]
@@ -216,10 +277,15 @@ class ShapeClusterer:
         k, method = self.k, self.method
         shared = spark.sparkContext.broadcast(state) if state is not None else None
         before = spark.sparkContext.broadcast(past) if past is not False and state is not None else None
-        partial = data.mapInArrow(_scan(method, shared, k, d, length, self.init, self.seed, before, self.on_empty == "farthest"), _PARTIAL)
+        init = "linear" if self.init == "members" else self.init
+        partial = data.mapInArrow(_scan(method, shared, k, d, length, init, self.seed, before, self.on_empty == "farthest", plan.salt if plan.by_channel else 0), _PARTIAL)
         tasks = int(spark.conf.get("spark.sql.shuffle.partitions"))
-        rows = (partial if plan.accumulator_bytes * tasks <= DIRECT_BYTES else merge(partial, plan.salt)).collect()
-        shape = method.shape(d, length)
+        if plan.by_channel:
+            summed = partial.repartition("cluster", "part", "n").sortWithinPartitions("cluster", "part", "n").mapInArrow(_scatters(length), _PARTIAL)
+            rows = summed.groupBy("cluster", "part").applyInArrow(_decompose(method, length), _PARTIAL).collect()  # k * d channels
+        else:
+            rows = (partial if plan.accumulator_bytes * tasks <= DIRECT_BYTES else merge(partial, plan.salt)).collect()
+        shape = (d + 1, length) if plan.by_channel else method.shape(d, length)
         total, n, marks = np.zeros((k, shape[0], int(np.prod(shape[1:])))), np.zeros(k, np.int64), [[0, 0, 0] for _ in range(k)]
         inertia, changed, far = 0.0, 0, (-1.0, None)
         for r in sorted(rows, key=lambda r: (r["cluster"], r["part"], r["sums"])):
@@ -227,11 +293,12 @@ class ShapeClusterer:
                 far = max(far, (r["inertia"], r["sums"]), key=lambda f: f[0])
                 continue
             c = r["cluster"]
-            total[c, r["part"]] += r["sums"]
+            if r["sums"]:
+                total[c, r["part"]] += r["sums"]
             n[c] += r["n"]
             inertia, changed = inertia + r["inertia"], changed + r["changed"]
             marks[c] = [marks[c][0] + r["n"], marks[c][1] ^ r["mix"], marks[c][2] + r["low"]]
-        new = method.finish(total.reshape(k, *shape), n, base)
+        new = total[:, 1:].reshape(k, d, length) if plan.by_channel else method.finish(total.reshape(k, *shape), n, base)
         for c in np.flatnonzero(n == 0):
             new[c] = base[c] if self.on_empty == "keep" else 0.0
             if self.on_empty == "farthest" and far[1] is not None and new[c].size == len(far[1]):

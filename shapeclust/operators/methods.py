@@ -81,40 +81,58 @@ class SumCentroid(Method):
 
 
 @dataclass
-class EigenCentroid(SumCentroid):
-    """The same distances with an eigenvector centroid per channel, from scatter matrices; joint only for one channel."""
+class ScatterCentroid(SumCentroid):
+    """Centroids per channel from the scatter matrix of the aligned members. Partial sums hold the matrix and, as a last
+    row, the members' sum; where they are too large, or their decomposition too long for the driver, the clusterer deals
+    the members by cluster and channel (see `ShapeClusterer`) and each task adds and decomposes its own."""
 
     centroid: str = "split"
-    solver: str = "eigh"
 
     def shape(self, d, length):
         return (d, length + 1, length)
 
+    def members(self, x, lag):
+        raise NotImplementedError
+
+    def finish_channel(self, scatter: np.ndarray, total: np.ndarray, count: int) -> np.ndarray:
+        raise NotImplementedError
+
     def accumulate(self, x, own, lag, state):
-        y = K.znorm(K.shift(x, lag), "channel")
+        y = self.members(x, lag)
         out = np.zeros((len(state), *self.shape(*x.shape[1:])))
         for c in np.unique(own):
-            mine = y[own == c]
-            out[c, :, :-1] = np.einsum("ndl,ndm->dlm", mine, mine, optimize=True)
-            out[c, :, -1] = mine.sum(axis=0)
+            mine = y[own == c].transpose(1, 0, 2)
+            out[c, :, :-1] = mine.transpose(0, 2, 1) @ mine
+            out[c, :, -1] = mine.sum(axis=1)
         return out
 
     def finish(self, total, count, state):
         out = np.zeros_like(state)
-        for c in range(len(state)):
+        for c in np.flatnonzero(count):
             for d in range(state.shape[1]):
-                if count[c]:
-                    v = K.leading_vector(total[c, d, :-1], None if self.solver == "eigh" else total[c, d, -1] / max(1e-12, np.linalg.norm(total[c, d, -1])), self.solver)
-                    out[c, d] = K.znorm(v[None])[0] * (1 if v @ total[c, d, -1] >= 0 else -1)
+                out[c, d] = self.finish_channel(total[c, d, :-1], total[c, d, -1], int(count[c]))
         return out
 
 
 @dataclass
-class SpectralCentroid(Method):
+class EigenCentroid(ScatterCentroid):
+    """The sliding distances with the leading eigenvector of the centred scatter, per channel; joint only for one channel."""
+
+    solver: str = "eigh"
+
+    def members(self, x, lag):
+        return K.znorm(K.shift(x, lag), "channel")
+
+    def finish_channel(self, scatter, total, count):
+        v = K.leading_vector(scatter, None if self.solver == "eigh" else total / max(1e-12, np.linalg.norm(total)), self.solver)
+        return K.znorm(v[None])[0] * (1 if v @ total >= 0 else -1)
+
+
+@dataclass
+class SpectralCentroid(ScatterCentroid):
     """Distance free of scale and shift; the centroid minimises the members' mean squared such distance."""
 
-    def shape(self, d, length):
-        return (d, length + 1, length)
+    needs_znorm = False
 
     def assign(self, x, state):
         dist, lag = K.scale_shift_to_all(x, state)
@@ -122,24 +140,13 @@ class SpectralCentroid(Method):
         lag = lag[np.arange(len(own)), own]
         return own, np.broadcast_to(lag[:, None], x.shape[:2]), best
 
-    def accumulate(self, x, own, lag, state):
+    def members(self, x, lag):
         y = K.shift(x, lag)
-        norm = (y**2).sum(axis=(1, 2), keepdims=True)
-        out = np.zeros((len(state), *self.shape(*x.shape[1:])))
-        for c in np.unique(own):
-            mine, scale = y[own == c], norm[own == c]
-            unit = mine / np.sqrt(np.maximum(scale, 1e-12))
-            out[c, :, :-1] = np.einsum("ndl,ndm->dlm", unit, unit, optimize=True)
-            out[c, :, -1] = mine.sum(axis=0)
-        return out
+        return y / np.sqrt(np.maximum((y**2).sum(axis=(1, 2), keepdims=True), 1e-12))
 
-    def finish(self, total, count, state):
-        out = np.zeros_like(state)
-        for c in range(len(state)):
-            for d in range(state.shape[1]):
-                v = np.linalg.eigh(count[c] * np.eye(state.shape[2]) - total[c, d, :-1])[1][:, 0]
-                out[c, d] = v * np.sqrt(max(0.0, np.trace(total[c, d, :-1]))) * (1 if v @ total[c, d, -1] >= 0 else -1)
-        return out
+    def finish_channel(self, scatter, total, count):
+        v = np.linalg.eigh(count * np.eye(len(scatter)) - scatter)[1][:, 0]
+        return v * np.sqrt(max(0.0, np.trace(scatter))) * (1 if v @ total >= 0 else -1)
 
 
 @dataclass
@@ -152,23 +159,20 @@ class Barycentre(Method):
     def shape(self, d, length):
         return (d + 1, length)
 
-    def path(self, centre, series):
-        return K.dtw_path(centre, series, self.band_pct)
-
     def assign(self, x, state):
         own, best = pick(K.elastic_to_all("dtw", x, state, self.mode == "joint", band_pct=self.band_pct))
         return own, np.zeros(x.shape[:2], dtype=np.int64), best
 
     def accumulate(self, x, own, lag, state):
         out = np.zeros((len(state), x.shape[1] + 1, x.shape[2]))
-        for series, c in zip(x, own, strict=True):
-            if state[c].any():
-                for i, j in self.path(state[c], series):
-                    out[c, :-1, i] += series[:, j]
-                    out[c, -1, i] += 1
-            else:
-                out[c, :-1] += series
-                out[c, -1] += 1
+        started = state.any(axis=(1, 2))[own]
+        fresh = np.flatnonzero(~started)
+        out[:, :-1] += add_by_cluster(own[fresh], x[fresh], len(state))
+        out[:, -1] += np.bincount(own[fresh], minlength=len(state))[:, None]
+        x, own = x[started], own[started]
+        pair, i, j = K.matched(K.dtw, state[own], x, band_pct=self.band_pct)
+        np.add.at(out, (own[pair][:, None], np.arange(x.shape[1])[None], i[:, None]), x[pair, :, j])
+        np.add.at(out, (own[pair], -1, i), 1)
         return out
 
     def finish(self, total, count, state):
@@ -188,42 +192,9 @@ class FractionalShape(Barycentre):
         return own, np.zeros(x.shape[:2], dtype=np.int64), best
 
 
-def msm_path(x: np.ndarray, y: np.ndarray, c: float) -> list[tuple[int, int]]:
-    """Moves of an optimal move-split-merge alignment of one-channel series: the matched positions."""
-    n = len(x)
-
-    def cost(new, a, b):
-        return c if min(a, b) <= new <= max(a, b) else c + min(abs(new - a), abs(new - b))
-
-    table = np.full((n, n), np.inf)
-    table[0, 0] = abs(x[0] - y[0])
-    for i in range(n):
-        for j in range(n):
-            if i or j:
-                ways = [table[i - 1, j - 1] + abs(x[i] - y[j])] if i and j else []
-                if i:
-                    ways.append(table[i - 1, j] + cost(x[i], x[i - 1], y[j]))
-                if j:
-                    ways.append(table[i, j - 1] + cost(y[j], x[i], y[j - 1]))
-                table[i, j] = min(ways)
-    i = j = n - 1
-    out = [(i, j)]
-    while i or j:
-        ways = []
-        if i and j:
-            ways.append((table[i - 1, j - 1], i - 1, j - 1))
-        if i:
-            ways.append((table[i - 1, j], i - 1, j))
-        if j:
-            ways.append((table[i, j - 1], i, j - 1))
-        _, i, j = min(ways, key=lambda t: t[0])
-        out.append((i, j))
-    return out[::-1]
-
-
 @dataclass
 class SubgradientMSM(Method):
-    """Move-split-merge distance; centroids step along the subgradient of the matched differences."""
+    """Move-split-merge distance; centroids step along the subgradient of the differences along optimal paths."""
 
     c: float = 1.0
     step: float = 0.5
@@ -237,15 +208,15 @@ class SubgradientMSM(Method):
 
     def accumulate(self, x, own, lag, state):
         out = np.zeros((len(state), *self.shape(*x.shape[1:])))
-        for series, c in zip(x, own, strict=True):
-            for d in range(x.shape[1]):
-                if state[c].any():
-                    for i, j in msm_path(state[c, d], series[d], self.c):
-                        out[c, d, i] += state[c, d, i] - series[d, j]
-                        out[c, -1, i] += 1 / x.shape[1]
-                else:
-                    out[c, d] -= series[d]
-                    out[c, -1] += 1 / x.shape[1]
+        started = state.any(axis=(1, 2))[own]
+        fresh = np.flatnonzero(~started)
+        out[:, :-1] -= add_by_cluster(own[fresh], x[fresh], len(state))
+        out[:, -1] += np.bincount(own[fresh], minlength=len(state))[:, None]
+        x, own = x[started], own[started]
+        for d in range(x.shape[1]):
+            pair, i, j = K.matched(K.msm, state[own, d : d + 1], x[:, d : d + 1], c=self.c)
+            np.add.at(out, (own[pair], d, i), state[own[pair], d, i] - x[pair, d, j])
+            np.add.at(out, (own[pair], -1, i), 1 / x.shape[1])
         return out
 
     def finish(self, total, count, state):

@@ -24,14 +24,24 @@ class ScanPlan:
     centroid_block: int
     salt: int
     accumulator_bytes: int
+    by_channel: bool = False
 
 
-def plan_scan(k: int, channels: int, length: int, accumulator_values: int, tasks: int) -> ScanPlan:
+#: Multiplications of all decompositions of an iteration that the driver does itself.
+DRIVER_WORK = 2 << 30
+
+
+def plan_scan(k: int, channels: int, length: int, accumulator_values: int, tasks: int, scatter: bool = False) -> ScanPlan:
     """Centroid spectra stay under the task's bytes by blocks of centroids; merges use one level for few tasks, and a salt
-    near the square root of the tasks beyond that."""
+    near the square root of the tasks beyond that. Scatter matrices that are large, or long to decompose, are made by
+    cluster and channel (the salt is then of the members of one such pair)."""
     spectra = 16 * channels * 2 * length
     block = max(1, min(k, TASK_BYTES // max(1, spectra)))
     acc = 8 * accumulator_values
+    if scatter and (acc > TASK_BYTES // 4 or k * channels * length**3 > DRIVER_WORK):
+        if 16 * length * length > 4 * TASK_BYTES:
+            raise ValueError(f"a scatter matrix of {length} values by {length} is too large for a task")
+        return ScanPlan(block, max(1, -(-tasks // (k * channels))), acc, True)
     if acc > 4 * TASK_BYTES:
         raise ValueError(f"partial sums of {acc >> 20} MB per task: use fewer clusters, or the tall layout")
     return ScanPlan(block, 1 if tasks <= 64 else max(2, int(tasks**0.5)), acc)
