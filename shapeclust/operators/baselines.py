@@ -10,14 +10,14 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
-from pyspark.ml.clustering import KMeans
-from pyspark.ml.feature import DCT, PCA, StandardScaler
+from pyspark.ml.feature import DCT, PCA
 from pyspark.ml.functions import array_to_vector, vector_to_array
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions import exprs
 from ..functions import kernels as K
+from ..sources.tables import materialise
 from .distance import all_pairs, pair_distances
 from .preprocess import check_shape, to_numpy
 
@@ -29,22 +29,27 @@ def distance_table(df: DataFrame, name: str = "dtw", mode: str = "joint", max_pa
 
 
 def pam_build(table: DataFrame, ids: DataFrame, k: int) -> list[int]:
-    """Greedy medoids: each time the id (ties: the least) whose addition lowers the total distance most."""
+    """Greedy medoids of a table without self pairs."""
     full = table.union(ids.select(F.col("series_id").alias("a"), F.col("series_id").alias("b"), F.lit(0.0).alias("dist"))).persist()
-    medoids: list[int] = []
     try:
-        for _ in range(k):
-            if medoids:
-                near = full.filter(F.col("b").isin(medoids)).groupBy("a").agg(F.min("dist").alias("d"))
-                cost = full.join(near, "a").groupBy("b").agg(F.round(F.sum(F.least("dist", "d")), 6).alias("c")).filter(~F.col("b").isin(medoids))
-            else:
-                cost = full.groupBy("b").agg(F.round(F.sum("dist"), 6).alias("c"))
-            best = cost.orderBy("c", "b").first()
-            if best is None:
-                break
-            medoids.append(best["b"])
+        return greedy_medoids(full, k)
     finally:
         full.unpersist()
+
+
+def greedy_medoids(full: DataFrame, k: int) -> list[int]:
+    """Each time the id (ties: the least) whose addition lowers the total distance most."""
+    medoids: list[int] = []
+    for _ in range(k):
+        if medoids:
+            near = full.filter(F.col("b").isin(medoids)).groupBy("a").agg(F.min("dist").alias("d"))
+            cost = full.join(near, "a").groupBy("b").agg(F.round(F.sum(F.least("dist", "d")), 6).alias("c")).filter(~F.col("b").isin(medoids))
+        else:
+            cost = full.groupBy("b").agg(F.round(F.sum("dist"), 6).alias("c"))
+        best = cost.orderBy("c", "b").first()
+        if best is None:
+            break
+        medoids.append(best["b"])
     return medoids
 
 
@@ -61,10 +66,9 @@ class Medoids:
 
     def fit(self, df: DataFrame) -> DataFrame:
         options = {} if self.distance in ("euclid", "sliding") else {"band_pct": self.band_pct}
-        table = distance_table(df, self.distance, self.mode, self.max_pairs, **options).persist()
-        ids = df.select("series_id")
-        full = table.union(ids.select(F.col("series_id").alias("a"), F.col("series_id").alias("b"), F.lit(0.0).alias("dist"))).persist()
-        medoids = pam_build(table, ids, self.k)
+        table, ids = distance_table(df, self.distance, self.mode, self.max_pairs, **options), df.select("series_id")
+        full = materialise(table.union(ids.select(F.col("series_id").alias("a"), F.col("series_id").alias("b"), F.lit(0.0).alias("dist"))))
+        medoids = greedy_medoids(full, self.k)
         for _ in range(self.max_swaps):
             swap = best_swap(full, medoids)
             if swap is None:
@@ -113,27 +117,98 @@ def series_features(df: DataFrame) -> DataFrame:
     return df.select("series_id", F.array(*cols).alias("features"))
 
 
-def _ml_kmeans(df: DataFrame, column: str, k: int, seed: int) -> DataFrame:
-    model = KMeans(k=k, seed=seed, featuresCol=column, predictionCol="cluster", initSteps=2).fit(df)
-    return model.transform(df).select("series_id", F.col("cluster").cast("int").alias("cluster"))
+def vector_kmeans(df: DataFrame, k: int, seed: int = 0, rounds: int = 20, init: str = "hash") -> DataFrame:
+    """(series_id, cluster): the engine's own k-means on rows (series_id, x array<double>)."""
+    from .cluster import ShapeClusterer
+    from .methods import LockstepKMeans
+
+    one = df.select("series_id", F.array("x").alias("channels"))
+    return ShapeClusterer(k, LockstepKMeans(), max_iter=rounds, init=init, seed=seed, early_stop=init != "linear").fit(one).transform(one).select("series_id", "cluster")
+
+
+def moments(df: DataFrame, column: str = "x") -> tuple[int, np.ndarray, np.ndarray]:
+    """(rows, mean, covariance) of short arrays, from additive sums of each task: first for the mean, then around it."""
+
+    def added(rows):
+        parts = rows.select(F.posexplode("acc").alias("i", "v")).groupBy("i").agg(F.sum("v").alias("v")).collect()  # a value per cell
+        return np.array([r["v"] for r in sorted(parts, key=lambda r: r["i"])])
+
+    def run(batches: Iterator[pa.RecordBatch], mean) -> Iterator[pa.RecordBatch]:
+        acc = None
+        for b in batches:
+            if b.num_rows:
+                x = np.asarray(b.column(0).flatten(), dtype=np.float64).reshape(b.num_rows, -1)
+                new = np.append(x.sum(axis=0), len(x)) if mean is None else ((x - mean).T @ (x - mean)).ravel()
+                acc = new if acc is None else acc + new
+        if acc is not None:
+            yield pa.RecordBatch.from_arrays([pa.array([acc], pa.list_(pa.float64()))], names=["acc"])
+
+    sums = added(df.select(column).mapInArrow(lambda b: run(b, None), "acc array<double>"))
+    if not len(sums):
+        return 0, np.zeros(0), np.zeros((0, 0))
+    n, mean = int(sums[-1]), sums[:-1] / sums[-1]
+    return n, mean, added(df.select(column).mapInArrow(lambda b: run(b, mean), "acc array<double>")).reshape(len(mean), -1) / n
+
+
+def varied_features(mean: np.ndarray, cov: np.ndarray, most: int, alike: float = 0.95) -> list[int]:
+    """The features of largest relative spread, without constant ones and without those that correlate above `alike` with
+    one chosen before."""
+    std = np.sqrt(np.maximum(np.diag(cov), 0))
+    chosen: list[int] = []
+    for i in sorted(np.flatnonzero(std > 1e-6).tolist(), key=lambda i: (-std[i] / (abs(mean[i]) + 1e-9), i)):
+        if len(chosen) < most and all(abs(cov[i, j]) <= alike * std[i] * std[j] for j in chosen):
+            chosen.append(i)
+    return sorted(chosen)
+
+
+def scaled_features(features: DataFrame, mean: np.ndarray, std: np.ndarray, chosen: list[int]) -> DataFrame:
+    """(series_id, x): the chosen entries of `features`, z-scored."""
+    return features.select("series_id", F.array(*[(F.get("features", F.lit(i)) - float(mean[i])) / float(std[i]) for i in chosen]).alias("x"))
+
+
+def ward(centres: np.ndarray, weight: np.ndarray, k: int) -> np.ndarray:
+    """Cluster numbers of weighted points by Ward's agglomeration down to k; for few points (cubic)."""
+    own, c, w = np.arange(len(centres)), centres.astype(np.float64).copy(), weight.astype(np.float64).copy()
+    live = list(range(len(centres)))
+    while len(live) > k:
+        p, m = c[live], w[live]
+        cost = ((p[:, None] - p[None]) ** 2).sum(axis=2) * (m[:, None] * m[None] / (m[:, None] + m[None]))
+        cost[np.tril_indices(len(live))] = np.inf
+        i, j = (live[x] for x in np.unravel_index(cost.argmin(), cost.shape))
+        c[i], w[i] = (w[i] * c[i] + w[j] * c[j]) / (w[i] + w[j]), w[i] + w[j]
+        own[own == j] = i
+        live.remove(j)
+    return np.unique(own, return_inverse=True)[1]
 
 
 @dataclass
 class FeaturePipeline:
-    """Automatic features: statistics within and between channels, the most varied of them kept, scaled, k-means."""
+    """Automatic features: statistics within and between channels, the most varied and least redundant of them, scaled; then
+    k-means, or ('hierarchical') Ward's agglomeration of at most `micro` k-means centres with their weights."""
 
     k: int
     top_features: int = 20
     seed: int = 0
+    linkage: str = "kmeans"
+    micro: int = 100
+    rounds: int = 20
+    init: str = "hash"
 
     def fit(self, df: DataFrame) -> DataFrame:
         f = series_features(df)
-        size = f.select(F.size("features").alias("n")).first()["n"]
-        spread = f.agg(*[F.coalesce(F.stddev_pop(F.get("features", F.lit(i))) / (F.abs(F.avg(F.get("features", F.lit(i)))) + 1e-9), F.lit(0.0)).alias(f"c{i}") for i in range(size)]).first()
-        best = sorted(range(size), key=lambda i: (-spread[i], i))[: self.top_features]
-        v = f.select("series_id", array_to_vector(F.array(*[F.get("features", F.lit(i)) for i in sorted(best)])).alias("v"))
-        scaled = StandardScaler(inputCol="v", outputCol="s", withMean=True).fit(v).transform(v)
-        return _ml_kmeans(scaled, "s", self.k, self.seed)
+        n, mean, cov = moments(f, "features")
+        if not n:
+            return df.select("series_id", F.lit(0).alias("cluster"))
+        x = scaled_features(f, mean, np.sqrt(np.maximum(np.diag(cov), 0)), varied_features(mean, cov, self.top_features))
+        if self.linkage != "hierarchical":
+            return vector_kmeans(x, self.k, self.seed, self.rounds, self.init)
+        x = x.persist()
+        fine = vector_kmeans(x, min(n, max(self.k, self.micro)), self.seed, self.rounds, self.init)
+        rows = x.join(fine, "series_id").select("cluster", F.posexplode("x").alias("i", "v")).groupBy("cluster", "i").agg(F.avg("v").alias("v"), F.count(F.lit(1)).alias("n")).orderBy("cluster", "i").collect()  # micro * features values
+        names = sorted({r["cluster"] for r in rows})
+        merged = ward(np.array([r["v"] for r in rows]).reshape(len(names), -1), np.array([r["n"] for r in rows]).reshape(len(names), -1)[:, 0], self.k)
+        x.unpersist()
+        return fine.select("series_id", F.create_map(*[F.lit(int(v)) for c, m in zip(names, merged, strict=True) for v in (c, m)])[F.col("cluster")].alias("cluster"))
 
 
 @dataclass
@@ -146,15 +221,17 @@ class RepresentationKMeans:
     featurizer: object = "dct"
     size: int = 32
     seed: int = 0
+    rounds: int = 20
+    init: str = "hash"
 
     def vectors(self, df: DataFrame) -> DataFrame:
         if self.featurizer in ("dct", "pca"):
             v = df.select("series_id", array_to_vector(F.flatten("channels")).alias("raw"))
             if self.featurizer == "dct":
                 out = DCT(inputCol="raw", outputCol="d").transform(v).select("series_id", F.slice(vector_to_array("d"), 1, self.size).alias("x"))
-                return out.select("series_id", array_to_vector("x").alias("v"))
+                return out
             n = v.select(F.size(vector_to_array("raw")).alias("n")).first()["n"]
-            return PCA(k=min(self.size, n), inputCol="raw", outputCol="v").fit(v).transform(v).select("series_id", "v")
+            return PCA(k=min(self.size, n), inputCol="raw", outputCol="v").fit(v).transform(v).select("series_id", vector_to_array("v").alias("x"))
         f = self.featurizer if callable(self.featurizer) else random_convolutions(self.size, self.seed)
 
         def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -162,10 +239,10 @@ class RepresentationKMeans:
                 if b.num_rows:
                     yield pa.RecordBatch.from_arrays([b.column(0), pa.array(list(np.asarray(f(to_numpy(b.column(1))), dtype=np.float64)), pa.list_(pa.float64()))], names=["series_id", "x"])
 
-        return df.select("series_id", "channels").mapInArrow(run, "series_id bigint, x array<double>").select("series_id", array_to_vector("x").alias("v"))
+        return df.select("series_id", "channels").mapInArrow(run, "series_id bigint, x array<double>")
 
     def fit(self, df: DataFrame) -> DataFrame:
-        return _ml_kmeans(self.vectors(df), "v", self.k, self.seed)
+        return vector_kmeans(self.vectors(df), self.k, self.seed, self.rounds, self.init)
 
 
 def random_convolutions(count: int, seed: int):
@@ -231,61 +308,67 @@ class FuzzyFeatureWeighted:
 
     def fit(self, df: DataFrame) -> DataFrame:
         f = series_features(df)
-        size = f.select(F.size("features").alias("n")).first()["n"]
-        s = f.agg(*[F.avg(F.get("features", F.lit(i))) for i in range(size)], *[F.stddev_pop(F.get("features", F.lit(i))) for i in range(size)]).first()
-        mean, std = np.array(s[:size]), np.maximum(np.array(s[size:]), 1e-9)
-        first = f.orderBy(F.xxhash64("series_id", F.lit(self.seed)), "series_id").limit(self.k).collect()
-        centres, weights = (np.array([r["features"] for r in first]) - mean) / std, np.ones(size) / size
+        n, mean, cov = moments(f, "features")
+        if not n:
+            return df.select("series_id", F.lit(0).alias("cluster"), F.array().cast("array<double>").alias("memberships"))
+        std = np.sqrt(np.maximum(np.diag(cov), 0))
+        x = scaled_features(f, mean, std, np.flatnonzero(std > 1e-6).tolist())  # a constant feature tells nothing apart
+        mixed = F.pmod(F.pmod("series_id", F.lit(1_000_003)) * 7919 + self.seed * 104_729, F.lit(1_000_003))
+        centres = np.array([r["x"] for r in x.orderBy(mixed, "series_id").limit(self.k).collect()])
+        weights = np.ones(centres.shape[1]) / max(1, centres.shape[1])
         for _ in range(self.rounds):
-            centres, weights = self._step(f, mean, std, centres, weights)
-        return self.memberships(f, mean, std, centres, weights)
+            centres, weights = self._step(x, centres, weights)
+        return self.memberships(x, centres, weights)
 
     def _degrees(self, x, centres, weights):
         d = (((x[:, None] - centres[None]) ** 2) * weights).sum(axis=2) + 1e-12
         u = d ** (-1 / (self.m - 1))
         return u / u.sum(axis=1, keepdims=True)
 
-    def _step(self, f, mean, std, centres, weights):
+    def _step(self, f, centres, weights):
         def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            acc = np.zeros((len(centres), 2 * len(mean) + 1))
+            acc = np.zeros((len(centres), 2 * len(weights) + 1))
             for b in batches:
                 if b.num_rows:
-                    x = (np.asarray(b.column(1).flatten()).reshape(-1, len(mean)) - mean) / std
+                    x = np.asarray(b.column(1).flatten()).reshape(-1, len(weights))
                     u = self._degrees(x, centres, weights) ** self.m
                     acc += np.concatenate([u.T @ x, np.einsum("nk,nkp->kp", u, (x[:, None] - centres[None]) ** 2), u.sum(axis=0)[:, None]], axis=1)
             yield pa.RecordBatch.from_arrays([pa.array(range(len(centres)), pa.int32()), pa.array(acc.tolist(), pa.list_(pa.float64()))], names=["cluster", "acc"])
 
         parts = f.mapInArrow(run, "cluster int, acc array<double>").select("cluster", F.posexplode("acc").alias("i", "v")).groupBy("cluster", "i").agg(F.sum("v").alias("v")).collect()
-        acc = np.zeros((len(centres), 2 * len(mean) + 1))
+        acc, p = np.zeros((len(centres), 2 * len(weights) + 1)), len(weights)
         for r in parts:
             acc[r["cluster"], r["i"]] = r["v"]
-        p = len(mean)
         new = acc[:, :p] / np.maximum(acc[:, -1:], 1e-12)
         inside = 1 / (acc[:, p : 2 * p].sum(axis=0) + 1e-9)
         return new, inside / inside.sum()
 
-    def memberships(self, f, mean, std, centres, weights) -> DataFrame:
+    def memberships(self, f, centres, weights) -> DataFrame:
         """(series_id, cluster, memberships)"""
 
         def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             for b in batches:
                 if b.num_rows:
-                    u = self._degrees((np.asarray(b.column(1).flatten()).reshape(-1, len(mean)) - mean) / std, centres, weights)
+                    u = self._degrees(np.asarray(b.column(1).flatten()).reshape(-1, len(weights)), centres, weights)
                     yield pa.RecordBatch.from_arrays([b.column(0), pa.array(u.argmax(axis=1).astype(np.int32)), pa.array(u.tolist(), pa.list_(pa.float64()))], names=["series_id", "cluster", "memberships"])
 
         return f.mapInArrow(run, "series_id bigint, cluster int, memberships array<double>")
 
 
-def sparse_precision(cov: np.ndarray, rho: float, rounds: int = 50) -> np.ndarray:
-    """Precision matrix with an L1 penalty off the diagonal, by alternating directions."""
+def sparse_precision(cov: np.ndarray, rho: float, rounds: int = 2000, tol: float = 1e-10) -> np.ndarray:
+    """Precision matrix with an L1 penalty off the diagonal, by alternating directions, until both copies agree."""
     d = len(cov)
     z, u = np.eye(d), np.zeros((d, d))
+    before = z
     for _ in range(rounds):
         w, q = np.linalg.eigh(z - u - cov)
         x = (q * ((w + np.sqrt(w**2 + 4)) / 2)) @ q.T
         z = np.sign(x + u) * np.maximum(np.abs(x + u) - rho, 0)
         np.fill_diagonal(z, np.diag(x + u))
         u = u + x - z
+        if np.abs(x - z).max() < tol and np.abs(z - before).max() < tol:
+            break
+        before = z
     return z
 
 
@@ -299,66 +382,80 @@ class MarkovField:
     rho: float = 0.1
     max_series: int = 2000
     seed: int = 0
+    rounds: int = 20
+    init: str = "hash"
 
     def fit(self, df: DataFrame) -> DataFrame:
         if df.count() > self.max_series:
             raise ValueError("too many series for this method: downsample first")
-        window, rho = self.window, self.rho
+        return RepresentationKMeans(self.k, self.features, seed=self.seed, rounds=self.rounds, init=self.init).fit(df)
+
+    def features(self, x: np.ndarray) -> np.ndarray:
+        """Upper triangles of the mean precision matrices."""
+        out, window = [], self.window
+        for s in x:
+            starts = range(0, max(1, s.shape[1] - window + 1), max(1, window // 2))
+            parts = [sparse_precision(np.cov(s[:, a : a + window]).reshape(len(s), len(s)) + 1e-3 * np.eye(len(s)), self.rho) for a in starts]
+            out.append(np.mean(parts, axis=0)[np.triu_indices(len(s))])
+        return np.array(out)
 
-        def f(x: np.ndarray) -> np.ndarray:
-            out = []
-            for s in x:
-                parts = [sparse_precision(np.cov(s[:, a : a + window]).reshape(len(s), len(s)) + 1e-3 * np.eye(len(s)), rho) for a in range(0, max(1, s.shape[1] - window + 1), max(1, window // 2))]
-                out.append(np.mean(parts, axis=0)[np.triu_indices(len(s))])
-            return np.array(out)
 
-        return RepresentationKMeans(self.k, f, seed=self.seed).fit(df)
+def plane(cov: np.ndarray) -> np.ndarray:
+    """The two leading eigenvectors as rows, each with its largest component positive."""
+    v = np.linalg.eigh(cov)[1][:, ::-1][:, :2].T
+    return v * np.sign(v[np.arange(len(v)), np.abs(v).argmax(axis=1)])[:, None]
 
 
 def graph_edges(df: DataFrame, length: int = 8, bins: int = 12) -> DataFrame:
-    """(series_id, src, dst, w): nodes are the rounded angles of subsequences in a plane of two fixed directions (trend and
-    curvature), edges follow the order in time. Joined channels use the first one."""
-    row = F.get("channels", F.lit(0))
-    t = np.arange(length) - (length - 1) / 2
-    trend = t / np.linalg.norm(t)
-    curve = t**2 - (t**2).mean()
-    curve /= np.linalg.norm(curve)
-    sub = df.select("series_id", F.posexplode(F.transform(F.sequence(F.lit(1), F.size(row) - length + 1), lambda i: F.slice(row, i, length))).alias("t", "s"))
-    x, y = (exprs.dot(F.col("s"), F.array(*map(F.lit, v.tolist()))) for v in (trend, curve))
-    node = F.pmod(F.floor((F.atan2(F.round(y, 9), F.round(x, 9)) / (2 * np.pi) + 0.5) * bins), F.lit(bins)).cast("int")
-    nodes = sub.select("series_id", "t", node.alias("src"))
-    steps = nodes.withColumn("dst", F.lead("src").over(Window.partitionBy("series_id").orderBy("t"))).filter("dst is not null")
-    return steps.groupBy("series_id", "src", "dst").agg(F.count(F.lit(1)).alias("w"))
+    """(series_id, channel, src, dst, w): nodes are the rounded angles of subsequences in the plane of their two principal
+    components, fitted over all series and channels; edges follow the order in time within a channel."""
+    cut = F.transform(F.sequence(F.lit(1), F.size("row") - length + 1), lambda i: F.slice("row", i, length))
+    sub = df.select("series_id", F.posexplode("channels").alias("channel", "row")).filter(F.size("row") >= length).select("series_id", "channel", F.posexplode(cut).alias("t", "s"))
+    n, mean, cov = moments(sub, "s")
+    axes = plane(cov) if n else np.zeros((2, length))
+    x, y = (F.round(exprs.dot(F.col("s"), F.array(*map(F.lit, v.tolist()))) - float(v @ mean) if n else F.lit(0.0), 9) for v in axes)
+    node = F.pmod(F.floor((F.atan2(y, x) / (2 * np.pi) + 0.5) * bins), F.lit(bins)).cast("int")
+    nodes = sub.select("series_id", "channel", "t", node.alias("src"))
+    steps = nodes.withColumn("dst", F.lead("src").over(Window.partitionBy("series_id", "channel").orderBy("t"))).filter("dst is not null")
+    return steps.groupBy("series_id", "channel", "src", "dst").agg(F.count(F.lit(1)).alias("w"))
 
 
 @dataclass
 class SubsequenceGraph:
-    """Edge weights of each series' path through the graphs of several subsequence lengths, then k-means."""
+    """Edge weights of each series' path through the graphs of its channels and several subsequence lengths, as shares, then
+    k-means. Lengths beyond the series' are left out; series without any edge are a group of their own weights, all zero."""
 
     k: int
     lengths: tuple[int, ...] = (8, 16)
     bins: int = 8
     seed: int = 0
+    rounds: int = 20
+    init: str = "hash"
 
     def fit(self, df: DataFrame) -> DataFrame:
-        size = self.bins * self.bins
-        parts = None
-        for n, length in enumerate(self.lengths):
-            e = graph_edges(df, length, self.bins).select("series_id", (F.col("src") * self.bins + F.col("dst") + n * size).alias("i"), "w")
-            parts = e if parts is None else parts.union(e)
-        per = parts.groupBy("series_id").agg(F.map_from_entries(F.collect_list(F.struct("i", F.col("w").cast("double").alias("w")))).alias("m"), F.sum("w").alias("s"))
-        v = per.select("series_id", array_to_vector(F.transform(F.sequence(F.lit(0), F.lit(size * len(self.lengths) - 1)), lambda i: F.coalesce(F.try_element_at("m", i), F.lit(0.0)) / F.col("s"))).alias("v"))
-        return _ml_kmeans(v, "v", self.k, self.seed)
-
-
-def registry(max_iter: int = 20) -> dict:
+        d, length = check_shape(df)
+        lengths, size = [x for x in self.lengths if x < length], self.bins * self.bins
+        parts = df.select("series_id", F.lit(-1).alias("i"), F.lit(0.0).alias("w"))
+        for n, x in enumerate(lengths):
+            parts = parts.union(graph_edges(df, x, self.bins).select("series_id", ((F.col("channel") * len(lengths) + n) * size + F.col("src") * self.bins + F.col("dst")).alias("i"), F.col("w").cast("double")))
+        per = parts.groupBy("series_id").agg(F.map_from_entries(F.collect_list(F.struct("i", "w"))).alias("m"), F.sum("w").alias("s"))
+        weights = F.transform(F.sequence(F.lit(0), F.lit(max(1, size * len(lengths) * d) - 1)), lambda i: F.coalesce(F.try_element_at("m", i), F.lit(0.0)) / F.greatest("s", F.lit(1.0)))
+        return vector_kmeans(per.select("series_id", weights.alias("x")), self.k, self.seed, self.rounds, self.init)
+
+
+def registry(max_iter: int = 20, init: str = "hash") -> dict:
+    """run(df, k, seed) -> (series_id, cluster) by name. With init='linear' every start is one that SQL can repeat, and
+    exactly max_iter rounds are run."""
     from . import methods as M
     from .cluster import ShapeClusterer
 
     def loop(method, **options):
+        options = {"init": init, "early_stop": init != "linear"} | options
         return lambda df, k, seed: ShapeClusterer(k, method, max_iter=max_iter, seed=seed, force=True, **options).fit(df).transform(df).select("series_id", "cluster")
 
     def other(cls, **options):
+        if cls is not FuzzyFeatureWeighted and cls is not StandInDeep:
+            options |= {"rounds": max_iter, "init": init}
         return lambda df, k, seed: cls(k, seed=seed, **options).fit(df).select("series_id", "cluster")
 
     return {
@@ -378,6 +475,7 @@ def registry(max_iter: int = 20) -> dict:
         "pam_dtw_joint": lambda df, k, seed: Medoids(k, band_pct=10).fit(df).select("series_id", "cluster"),
         "pam_dtw_split": lambda df, k, seed: Medoids(k, mode="split", band_pct=10).fit(df).select("series_id", "cluster"),
         "features": other(FeaturePipeline),
+        "features_hierarchical": other(FeaturePipeline, linkage="hierarchical"),
         "fuzzy": other(FuzzyFeatureWeighted),
         "markov_field": other(MarkovField),
         "graph": other(SubsequenceGraph),

@@ -80,6 +80,14 @@ class SumCentroid(Method):
         return K.finish_centroid(total, self.centroid, self.znorm_centroid)
 
 
+def oriented(v: np.ndarray, total: np.ndarray) -> np.ndarray:
+    """An eigenvector on the side of the members' sum; where that is orthogonal, with its largest component positive."""
+    side = v @ total
+    if abs(side) <= 1e-9 * np.sqrt(total @ total):
+        side = v[np.abs(v).argmax()]
+    return v if side >= 0 else -v
+
+
 @dataclass
 class ScatterCentroid(SumCentroid):
     """Centroids per channel from the scatter matrix of the aligned members. Partial sums hold the matrix and, as a last
@@ -125,7 +133,7 @@ class EigenCentroid(ScatterCentroid):
 
     def finish_channel(self, scatter, total, count):
         v = K.leading_vector(scatter, None if self.solver == "eigh" else total / max(1e-12, np.linalg.norm(total)), self.solver)
-        return K.znorm(v[None])[0] * (1 if v @ total >= 0 else -1)
+        return K.znorm(oriented(v, total)[None])[0]
 
 
 @dataclass
@@ -146,7 +154,7 @@ class SpectralCentroid(ScatterCentroid):
 
     def finish_channel(self, scatter, total, count):
         v = np.linalg.eigh(count * np.eye(len(scatter)) - scatter)[1][:, 0]
-        return v * np.sqrt(max(0.0, np.trace(scatter))) * (1 if v @ total >= 0 else -1)
+        return oriented(v, total) * np.sqrt(max(0.0, np.trace(scatter)))
 
 
 @dataclass

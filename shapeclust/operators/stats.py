@@ -72,8 +72,13 @@ def wilcoxon_p(n: int, w_plus: float, w_minus: float, ties: float) -> float:
             for s in range(len(ways) - 1, r - 1, -1):
                 ways[s] += ways[s - r]
         return min(1.0, 2 * sum(ways[: int(w) + 1]) / 2**n)
+    return math.erfc(abs(wilcoxon_z(n, w_plus, w_minus, ties)) / math.sqrt(2))
+
+
+def wilcoxon_z(n: int, w_plus: float, w_minus: float, ties: float) -> float:
+    """Normal deviate of the smaller rank sum, with tie correction; 0 where it has no variance."""
     var = n * (n + 1) * (2 * n + 1) / 24 - ties / 48
-    return math.erfc(abs(w - n * (n + 1) / 4) / math.sqrt(2 * var)) if var > 0 else 1.0
+    return (min(w_plus, w_minus) - n * (n + 1) / 4) / math.sqrt(var) if var > 0 else 0.0
 
 
 def verdict(scores: DataFrame, method: str, baseline: str, alpha: float = 0.05) -> str:

@@ -8,7 +8,6 @@ Results are those of `cluster.ShapeClusterer` with the joint distance and the jo
 
 from __future__ import annotations
 
-import tempfile
 from collections.abc import Iterator
 from dataclasses import dataclass
 
@@ -20,6 +19,7 @@ from pyspark.sql import functions as F
 from ..functions import exprs
 from ..functions import kernels as K
 from ..plans import strategy
+from ..sources.tables import materialise
 from .cluster import initial_cluster
 
 _SUMS = "cluster int, channel int, values array<double>"
@@ -184,14 +184,6 @@ def update(df: DataFrame, assigned: DataFrame, previous: DataFrame | None = None
     return out.unionByName(previous.join(assigned.select("cluster").distinct(), "cluster", "left_anti").select("cluster", "channel", "values"))
 
 
-def _kept(df: DataFrame) -> DataFrame:
-    """Checkpointed in spark.checkpoint.dir, so that no round's plan holds the rounds before it."""
-    sc = df.sparkSession.sparkContext
-    if not sc._jsc.sc().getCheckpointDir().isDefined():
-        sc.setCheckpointDir(sc.getConf().get("spark.checkpoint.dir") or tempfile.mkdtemp(prefix="shapeclust-"))
-    return df.checkpoint()
-
-
 @dataclass
 class TallClusterer:
     """k-way refinement over tall series; assignments and centroids are tables, checkpointed in every round."""
@@ -221,8 +213,8 @@ class TallClusterer:
         now = df.filter("channel = 0").select("series_id").mapInArrow(begin, "series_id bigint, cluster int, shift int")
         centroids, done = None, 0
         for done in range(1, self.max_iter + 1):  # noqa: B007
-            centroids = _kept(update(df, now, centroids, self.task_bytes))
-            new = _kept(assign(df, centroids, k, shape, self.task_bytes))
+            centroids = materialise(update(df, now, centroids, self.task_bytes))
+            new = materialise(assign(df, centroids, k, shape, self.task_bytes))
             same = new.join(now.select("series_id", F.col("cluster").alias("was")), "series_id").filter("cluster <> was").isEmpty()
             now = new
             if same and self.early_stop:

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -12,9 +13,10 @@ from ..operators import centroid as C
 from ..operators import distance as D
 from ..operators import methods as M
 from ..operators import metrics, preprocess, stats, tall
-from ..operators.cluster import ShapeClusterer
+from ..operators.cluster import ShapeClusterer, initial_cluster
 from ..sources import series as S
 from ..sources.tables import load
+from . import baseline_sql as BQ
 from . import series_sql as Q
 from .registry import query
 
@@ -119,8 +121,21 @@ def downsample_stratified(spark, d):
     return preprocess.stratified(labels, 100).groupBy("label").agg(F.count(F.lit(1)).alias("kept"))
 
 
-@query("downsample_polyphase")
+def _polyphase_sql(length=83, most=40, channels=4, keep=3, zeros=10, beta=5.0):
+    """Kaiser-windowed taps by the series of the Bessel function; the channels that the seed chooses."""
+    import numpy as np
+
+    chosen = np.sort(np.random.default_rng(0).permutation(channels)[:keep]).tolist()
+    wide, half = max(length, most), zeros * max(length, most)
+    bessel = lambda x: f"list_sum(list_transform(range(0, 20), lambda m: pow({x} / 2, 2 * m) / pow(factorial(m::INTEGER)::DOUBLE, 2)))"
+    return f"""WITH {Q.view(SUPPLIER, None)}, rawtap AS (SELECT k, CASE WHEN k = 0 THEN 1.0 ELSE sin(pi() * k / {wide}) / (pi() * k / {wide}) END / {wide} * {bessel(f'({beta} * sqrt(greatest(0.0, 1 - pow(k / {float(half)}, 2))))')} / {bessel(f'{beta}::DOUBLE')} AS tap FROM range({-half}, {half + 1}) r(k)),
+taps AS MATERIALIZED (SELECT k, tap * {most} / (SELECT sum(tap) FROM rawtap) AS tap FROM rawtap)
+SELECT l.series_id, list_position({chosen}, l.channel::BIGINT)::INTEGER - 1 AS channel, o.i::INTEGER AS t, round(sum(l.value * p.tap), 6) + 0.0 AS value FROM long l, range({most}) o(i) JOIN taps p ON p.k = o.i * {length} - l.t * {most} WHERE l.channel IN {tuple(chosen)} GROUP BY ALL"""
+
+
+@query("downsample_polyphase", _polyphase_sql())
 def downsample_polyphase(spark, d):
+    """Three of four channels, 83 points to 40."""
     out = preprocess.downsample(S.series(spark, d, SUPPLIER), max_channels=3, max_len=40)
     return rows(out)
 
@@ -210,7 +225,7 @@ def dist_euclid(spark, d):
     return pairs(z(spark, d)).select("id_a", "id_b", r6(exprs.euclid(F.col("a"), F.col("b"))).alias("dist"))
 
 
-@query("dist_fractional")
+@query("dist_fractional", f"WITH RECURSIVE {Q.view(NATION)}, {_PAIRS}, {BQ.fractional('z', 'zf', 80, 0.5)}, {Q.sliding('zf', 'zf', 'pairs', True)} SELECT id_a, id_b, round(1 - score, 6) + 0.0 AS dist FROM best")
 def dist_fractional(spark, d):
     return D.pair_distances(pairs(z(spark, d, NATION)), "fractional", alpha=0.5).select("id_a", "id_b", r6(F.col("dist")).alias("dist"))
 
@@ -303,12 +318,15 @@ def centroid_mean(spark, d):
     return _cells(C.mean_centroid(_given(z(spark, d))))
 
 
-@query("centroid_eigen")
+_MEMBERS4 = "a0 AS MATERIALIZED (SELECT DISTINCT series_id, ((series_id * 7) % 4)::BIGINT AS cluster, channel, ((series_id % 5) - 2) AS shift FROM z)"
+
+
+@query("centroid_eigen", f"WITH RECURSIVE {Q.view(SUPPLIER)}, {_MEMBERS4}, {BQ.eigen_centroid('a0', 'c1')} {_CENTROID_OUT}")
 def centroid_eigen(spark, d):
     return _cells(C.eigen_centroid(_given(z(spark, d))))
 
 
-@query("centroid_spectral")
+@query("centroid_spectral", f"WITH RECURSIVE {Q.view(SUPPLIER)}, {_MEMBERS4}, {BQ.spectral_centroid('a0', 'c1')} {_CENTROID_OUT}")
 def centroid_spectral(spark, d):
     return _cells(C.spectral_centroid(_given(z(spark, d))))
 
@@ -327,9 +345,16 @@ def init_linear(spark, d):
     return load(spark, d, "lineitem").select(F.col("l_suppkey").alias("series_id")).distinct().select("series_id", ((F.col("series_id") * 7 + 3) % 4).cast("int").alias("cluster"))
 
 
-@query("init_hash")
+@query("init_hash", f"SELECT l_suppkey AS series_id, ({BQ.mixed('l_suppkey')} % 4)::INTEGER AS cluster FROM (SELECT DISTINCT l_suppkey FROM lineitem)")
 def init_hash(spark, d):
-    return load(spark, d, "lineitem").select(F.col("l_suppkey").alias("series_id")).distinct().select("series_id", F.pmod(F.xxhash64("series_id", F.lit(0)), F.lit(4)).cast("int").alias("cluster"))
+    """The clusterer's own random start."""
+    import numpy as np
+
+    @F.pandas_udf("int")
+    def start(ids: pd.Series) -> pd.Series:
+        return pd.Series(initial_cluster(ids.to_numpy(dtype=np.int64), 4, "hash", 0).astype(np.int32))
+
+    return load(spark, d, "lineitem").select(F.col("l_suppkey").alias("series_id")).distinct().select("series_id", start("series_id").alias("cluster"))
 
 
 def fit(df, k=4, rounds=3, **options):
@@ -414,17 +439,43 @@ def cluster_grid(spark, d):
     return out
 
 
-@query("cluster_trace")
+def _until_settled(k, rounds, start=None):
+    """CTEs with a1..a{rounds} and done(t): the first round whose clusters are those of the round before."""
+    parts = [start or Q.start(k)]
+    for r in range(1, rounds + 1):
+        before = f"UNION ALL SELECT * FROM c{r - 1} WHERE series_id NOT IN (SELECT series_id FROM f{r})" if r > 1 else ""
+        parts += [Q.members(f"a{r - 1}", f"m{r}"), Q.centroid(f"m{r}", f"f{r}"), f"c{r} AS MATERIALIZED (SELECT * FROM f{r} {before})", Q.assign(f"c{r}", f"a{r}")]
+    same = [f"SELECT {r} AS t WHERE NOT EXISTS (SELECT 1 FROM a{r} x JOIN a{r - 1} y ON x.series_id = y.series_id AND x.channel = y.channel WHERE x.cluster <> y.cluster)" for r in range(2, rounds + 1)]
+    return ",".join(parts) + f", done AS MATERIALIZED (SELECT coalesce(min(t), {rounds}) AS t FROM ({' UNION ALL '.join(same)}))"
+
+
+def _settled_sql(view, k, rounds, columns, start=None):
+    return f"WITH {Q.view(view)}, {_until_settled(k, rounds, start)} " + " UNION ALL ".join(f"SELECT {columns} FROM a{r}, done WHERE done.t = {r} GROUP BY series_id" for r in range(1, rounds + 1))
+
+
+_TRACE_ROUNDS = 12
+
+
+def _trace_sql():
+    n = "(SELECT count(DISTINCT series_id) FROM z)"
+    row = "SELECT {r}::INTEGER AS iter, (SELECT count(*) FROM a{r} x JOIN a{p} y ON x.series_id = y.series_id AND x.channel = y.channel WHERE x.channel = 0 AND x.cluster <> y.cluster) AS changed, round(sum(dist), 6) + 0.0 AS inertia, 4 * 4 * 83 * 8 AS bytes_broadcast, {n} * 8 + 16 AS ffts, count(DISTINCT cluster)::INTEGER AS clusters_used FROM a{r}, done WHERE channel = 0 AND {r} <= done.t HAVING count(*) > 0"
+    return f"WITH {Q.view(SUPPLIER)}, {_until_settled(4, _TRACE_ROUNDS)} " + " UNION ALL ".join(row.format(r=r, p=r - 1, n=n) for r in range(1, _TRACE_ROUNDS + 1))
+
+
+@query("cluster_trace", _trace_sql())
 def cluster_trace(spark, d):
-    m = ShapeClusterer(4, init="linear", max_iter=20, count_changes=True).fit(z(spark, d))
+    m = ShapeClusterer(4, init="linear", max_iter=_TRACE_ROUNDS, count_changes=True).fit(z(spark, d))
     return m.trace(spark).select("iter", "changed", r6(F.col("inertia")).alias("inertia"), "bytes_broadcast", "ffts", "clusters_used")
 
 
-@query("cluster_converged")
+_HASH_START = f"a0 AS MATERIALIZED (SELECT DISTINCT series_id, ({BQ.mixed('series_id')} % 4)::BIGINT AS cluster, channel, 0 AS shift FROM z)"
+
+
+@query("cluster_converged", _settled_sql(SUPPLIER, 4, 16, "series_id, any_value(cluster)::INTEGER AS cluster, string_agg(shift::VARCHAR, ',' ORDER BY channel) AS shifts, round(any_value(dist), 6) + 0.0 AS dist", _HASH_START))
 def cluster_converged(spark, d):
-    """The flagship run until nothing changes."""
+    """The flagship run from its random start until nothing changes (sixteen rounds at most, for the SQL's sake)."""
     s = z(spark, d)
-    return _assignment(ShapeClusterer(4).fit(s).transform(s))
+    return _assignment(ShapeClusterer(4, max_iter=16).fit(s).transform(s))
 
 
 @query("centroids_joint", f"WITH {Q.view(SUPPLIER)}, {Q.clustering(4, 3)} SELECT series_id::INTEGER AS cluster, channel, t, {Q.rounded()} FROM c3")
@@ -464,24 +515,149 @@ query("kmeans_uni", _kmeans_sql(EVENTS, 3, 3))(lambda spark, d: _kmeans(spark, d
 query("kmeans_multi", _kmeans_sql(SUPPLIER, 4, 3))(lambda spark, d: _kmeans(spark, d, SUPPLIER, 4))
 
 
+#: Lengths and channels of the views that the baselines use.
+_SHAPE = {SUPPLIER: (4, 83), NATION: (2, 80), EVENTS: (1, 30)}
+
+
+def _loop_sql(view, k, rounds, update, assign):
+    return f"WITH RECURSIVE {Q.view(view)}, {BQ.refined(k, rounds, update, assign)} {BQ.assignment(rounds)}"
+
+
+def _members_start(k):
+    mixed = "((series_id % 1000003) * 7919) % 1000003"
+    return f"p0 AS MATERIALIZED (SELECT series_id, row_number() OVER (ORDER BY {mixed}, series_id) - 1 AS cluster FROM (SELECT DISTINCT series_id FROM z) QUALIFY cluster < {k}), c0 AS MATERIALIZED (SELECT p.cluster AS series_id, z.channel, z.t, z.value FROM z JOIN p0 p USING (series_id)), {Q.assign('c0', 'a0')}"
+
+
+def _features_sql(source, length, channels):
+    """u(series_id, i, v): the statistics of source(series_id, channel, t, value) by number."""
+    pairs = [(a, b) for a in range(channels) for b in range(a + 1, channels)]
+    cross = " UNION ALL ".join(f"SELECT x.series_id, {7 * channels + n} AS i, CASE WHEN stddev_pop(x.value) * stddev_pop(y.value) > 1e-12 THEN (sum(x.value * y.value) / {length} - avg(x.value) * avg(y.value)) / (stddev_pop(x.value) * stddev_pop(y.value)) ELSE 0 END AS v FROM {source} x JOIN {source} y ON x.series_id = y.series_id AND x.t = y.t AND x.channel = {a} AND y.channel = {b} GROUP BY 1" for n, (a, b) in enumerate(pairs))
+    return f"""p AS (SELECT *, avg(value) OVER c AS m, stddev_pop(value) OVER c AS s, lag(value) OVER (PARTITION BY series_id, channel ORDER BY t) AS v0 FROM {source} WINDOW c AS (PARTITION BY series_id, channel)),
+f AS (SELECT series_id, channel, any_value(m) AS f0, any_value(s) AS f1, min(value) AS f2, max(value) AS f3, coalesce(sum((value - v0) * (value - v0)), 0) AS f4, CASE WHEN any_value(s) > 1e-12 THEN coalesce(sum((value - m) * (v0 - m)), 0) / (any_value(s) * any_value(s) * {length}) ELSE 0 END AS f5, count(*) FILTER ((value - m) * (v0 - m) < 0)::DOUBLE AS f6 FROM p GROUP BY 1, 2),
+u AS MATERIALIZED (SELECT series_id, channel * 7 + k AS i, [f0, f1, f2, f3, f4, f5, f6][k + 1] AS v FROM f, range(7) g(k){' UNION ALL ' + cross if pairs else ''}),
+um AS MATERIALIZED (SELECT i, avg(v) AS m, stddev_pop(v) AS s FROM u GROUP BY i)"""
+
+
+def _scaled_sql(chosen="um WHERE s > 1e-6"):
+    """x(series_id, channel, t, value): the chosen statistics, z-scored, as a series of one channel."""
+    return f"x AS MATERIALIZED (SELECT u.series_id, 0 AS channel, u.i AS t, (u.v - m.m) / m.s AS value FROM u JOIN (SELECT * FROM {chosen}) m USING (i))"
+
+
+def _features_kmeans_sql():
+    pick = f"""cr AS MATERIALIZED (SELECT a.i, b.i AS j, avg((a.v - p.m) * (b.v - q.m)) / any_value(p.s * q.s) AS r FROM u a JOIN u b USING (series_id) JOIN um p ON p.i = a.i JOIN um q ON q.i = b.i WHERE p.s > 1e-6 AND q.s > 1e-6 GROUP BY 1, 2),
+far AS MATERIALIZED (SELECT i, list(j) FILTER (abs(r) > 0.95 AND i <> j) AS alike FROM cr GROUP BY i),
+ordered AS MATERIALIZED (SELECT list({{'i': m.i, 'alike': coalesce(f.alike, [])}} ORDER BY -m.s / (abs(m.m) + 1e-9), m.i) AS l FROM um m JOIN far f USING (i)),
+pk AS MATERIALIZED (SELECT list_reduce(l, lambda acc, e: CASE WHEN len(acc) < 20 AND NOT list_has_any(acc, e.alike) THEN list_append(acc, e.i) ELSE acc END, []::BIGINT[]) AS l FROM ordered)"""
+    return f"WITH {Q.view(SUPPLIER)}, {_features_sql('z', 83, 4)}, {pick}, {_scaled_sql('um WHERE i IN (SELECT unnest(l) FROM pk)')}, {BQ.kmeans(4, 3, 'x')} SELECT series_id, cluster::INTEGER AS cluster FROM a3"
+
+
+def _fuzzy_sql(k=3, rounds=3):
+    parts = [f"p0 AS MATERIALIZED (SELECT series_id, row_number() OVER (ORDER BY ((series_id % 1000003) * 7919) % 1000003, series_id) - 1 AS cluster FROM (SELECT DISTINCT series_id FROM x) QUALIFY cluster < {k})", "e0 AS MATERIALIZED (SELECT p.cluster, x.t, x.value FROM x JOIN p0 p USING (series_id))", "g0 AS MATERIALIZED (SELECT t, 1.0 / (SELECT count(DISTINCT t) FROM x) AS w FROM (SELECT DISTINCT t FROM x))"]
+    for r in range(rounds + 1):
+        parts.append(f"d{r} AS MATERIALIZED (SELECT x.series_id, e.cluster, 1 / (sum(g.w * (x.value - e.value) * (x.value - e.value)) + 1e-12) AS q FROM x JOIN e{r} e USING (t) JOIN g{r} g USING (t) GROUP BY ALL), u{r} AS MATERIALIZED (SELECT series_id, cluster, q / sum(q) OVER (PARTITION BY series_id) AS u FROM d{r})")
+        if r < rounds:
+            parts.append(f"""e{r + 1} AS MATERIALIZED (SELECT u.cluster, x.t, sum(u.u * u.u * x.value) / greatest(sum(u.u * u.u), 1e-12) AS value FROM x JOIN u{r} u USING (series_id) GROUP BY ALL),
+i{r} AS MATERIALIZED (SELECT x.t, 1 / (sum(u.u * u.u * (x.value - e.value) * (x.value - e.value)) + 1e-9) AS w FROM x JOIN u{r} u USING (series_id) JOIN e{r} e ON e.cluster = u.cluster AND e.t = x.t GROUP BY ALL), g{r + 1} AS MATERIALIZED (SELECT t, w / sum(w) OVER () AS w FROM i{r})""")
+    return f"WITH {Q.view(NATION)}, {_features_sql('z', 80, 2)}, {_scaled_sql()}, {','.join(parts)} SELECT series_id, cluster::INTEGER AS cluster, round(u, 5) AS membership FROM u{rounds}"
+
+
+def _markov_sql(k=3, window=20, step=10, length=80, rho=0.1):
+    cov = lambda a, b: f"(covar_samp({a}, {b}) + {1e-3 if a == b else 0.0})"
+    return f"""WITH {Q.view(NATION)}, v AS MATERIALIZED (SELECT a.series_id, w.n, {cov('a.value', 'a.value')} AS s11, {cov('a.value', 'b.value')} AS s12, {cov('b.value', 'b.value')} AS s22 FROM z a JOIN z b ON a.series_id = b.series_id AND a.t = b.t AND a.channel = 0 AND b.channel = 1, range(0, {length - window + 1}, {step}) w(n) WHERE a.t >= w.n AND a.t < w.n + {window} GROUP BY ALL),
+g AS MATERIALIZED (SELECT *, sign(s12) * greatest(abs(s12) - {rho}, 0) AS w12 FROM v), h AS MATERIALIZED (SELECT *, s11 * s22 - w12 * w12 AS det FROM g),
+x AS MATERIALIZED (SELECT series_id, 0 AS channel, t, [avg(s22 / det), avg(-w12 / det), avg(s11 / det)][t + 1] AS value FROM h, range(3) r(t) GROUP BY series_id, t), {BQ.kmeans(k, 3, 'x')} SELECT series_id, cluster::INTEGER AS cluster FROM a3"""
+
+
+def _graph_sql(view, length, bins, name="", out=True):
+    """gr{name}(series_id, channel, src, dst, w)"""
+    n, size = name, length
+    return f"""
+su{n} AS MATERIALIZED (SELECT z.series_id, z.channel, b.a AS t, list(z.value ORDER BY z.t) AS s FROM z, (SELECT unnest(range(0, (SELECT max(t) + 1 FROM z) - {size} + 1)) AS a) b WHERE z.t >= b.a AND z.t < b.a + {size} GROUP BY ALL),
+mu{n} AS MATERIALIZED (SELECT list(m ORDER BY i) AS m FROM (SELECT i, avg(s[i]) AS m FROM su{n}, range(1, {size} + 1) r(i) GROUP BY i)),
+ct{n} AS MATERIALIZED (SELECT series_id, channel, t, list_transform(range(1, {size} + 1), lambda i: s[i] - m[i]) AS s FROM su{n}, mu{n}),
+cv{n} AS MATERIALIZED (SELECT 0 AS cluster, 0 AS channel, list(r ORDER BY i) AS m FROM (SELECT i, list(c ORDER BY j) AS r FROM (SELECT i, j, avg(s[i] * s[j]) AS c FROM ct{n}, range(1, {size} + 1) a(i), range(1, {size} + 1) b(j) GROUP BY ALL) GROUP BY i)), {BQ.leading(f'cv{n}', f'xa{n}')},
+cw{n} AS MATERIALIZED (SELECT 0 AS cluster, 0 AS channel, list_transform(range(1, {size} + 1), lambda i: list_transform(range(1, {size} + 1), lambda j: m[i][j] - list_dot_product(m[i], v) * v[j])) AS m FROM cv{n}, xa{n} p), {BQ.leading(f'cw{n}', f'ya{n}')},
+nd{n} AS MATERIALIZED (SELECT c.series_id, c.channel, c.t, (floor((atan2(round(list_dot_product(c.s, q.v), 9), round(list_dot_product(c.s, p.v), 9)) / (2 * pi()) + 0.5) * {bins})::INTEGER % {bins}) AS src FROM ct{n} c, xa{n} p, ya{n} q),
+gr{n} AS MATERIALIZED (SELECT series_id, channel, src, dst, count(*) AS w FROM (SELECT *, lead(src) OVER (PARTITION BY series_id, channel ORDER BY t) AS dst FROM nd{n}) WHERE dst IS NOT NULL GROUP BY ALL)"""
+
+
+def _graph_kmeans_sql():
+    cells = " UNION ALL ".join(f"SELECT series_id, (channel * 2 + {n}) * 64 + src * 8 + dst AS t, w FROM gr{name}" for n, name in enumerate(("a", "b")))
+    return f"""WITH RECURSIVE {Q.view(EVENTS)}, {_graph_sql(EVENTS, 8, 8, 'a')}, {_graph_sql(EVENTS, 16, 8, 'b')}, ce AS MATERIALIZED ({cells}), tt AS MATERIALIZED (SELECT series_id, sum(w) AS s FROM ce GROUP BY 1),
+x AS MATERIALIZED (SELECT g.series_id, 0 AS channel, g.t, coalesce(c.w, 0) / tt.s AS value FROM (SELECT series_id, t FROM (SELECT DISTINCT series_id FROM z), range(128) r(t)) g JOIN tt USING (series_id) LEFT JOIN ce c ON c.series_id = g.series_id AND c.t = g.t), {BQ.kmeans(3, 3, 'x')} SELECT series_id, cluster::INTEGER AS cluster FROM a3"""
+
+
+def _dct_sql(size=32, length=83, channels=4):
+    whole = length * channels
+    return f"WITH {Q.view(SUPPLIER)}, y AS MATERIALIZED (SELECT z.series_id, k.k, sum(z.value * cos(pi() * (z.channel * {length} + z.t + 0.5) * k.k / {whole})) AS s FROM z, range({size}) k(k) GROUP BY z.series_id, k.k), x AS MATERIALIZED (SELECT series_id, 0 AS channel, k AS t, sqrt(CASE WHEN k = 0 THEN 1.0 ELSE 2.0 END / {whole}) * s AS value FROM y), {BQ.kmeans(4, 3, 'x')} SELECT series_id, cluster::INTEGER AS cluster FROM a3"
+
+
+def _fractional_assign(centroids, name):
+    pairs = f"pr_{name} AS MATERIALIZED (SELECT c.series_id AS id_a, s.series_id AS id_b FROM (SELECT DISTINCT series_id FROM {centroids}) c, (SELECT DISTINCT series_id FROM z) s)"
+    return f"{BQ.fractional(centroids, f'fc_{name}', 80, 0.5)}, {pairs}, {Q.sliding(f'fc_{name}', 'zf', f'pr_{name}', True, f'be_{name}')}, ds_{name} AS MATERIALIZED (SELECT id_a AS cluster, id_b AS series_id, round(1 - score, 9) AS dist FROM be_{name})"
+
+
+_BAND = K.band_width(80, 10)
+_joint = lambda c, a: Q.assign(c, a)
+_split = lambda c, a: Q.assign(c, a, False)
+_DBA_SQL = f"WITH RECURSIVE {Q.view(NATION)}, {BQ.path_clustering(3, 3, 'dtw', 2, 80, _BAND)} {BQ.assignment(3)}"
+_FRACTIONAL_SQL = f"WITH RECURSIVE {Q.view(NATION)}, {BQ.fractional('z', 'zf', 80, 0.5)}, {BQ.path_clustering(3, 2, 'dtw', 2, 80, _BAND, _fractional_assign)} {BQ.assignment(2)}"
+_MSM_SQL = f"WITH RECURSIVE {Q.view(NATION)}, {BQ.path_clustering(3, 2, 'msm', 2, 80, 80)} {BQ.assignment(2)}"
+_LIBRARY_SQL = f"WITH RECURSIVE {Q.view(SUPPLIER)}, {BQ.refined(4, 2, BQ.eigen_centroid, _joint, _members_start(4))} {BQ.assignment(2)}"
+
+
+def _by_method(view, k, rounds, method, **options):
+    """The assignment after a fixed number of rounds from a start that SQL can repeat."""
+
+    def run(spark, d):
+        s = z(spark, d, view)
+        found = ShapeClusterer(k, method, max_iter=rounds, **{"init": "linear"} | options, early_stop=False, force=True).fit(s).transform(s)
+        return found.select("series_id", "cluster", r6(F.col("dist")).alias("dist"))
+
+    return run
+
+
+query("eigen_uni", _loop_sql(EVENTS, 3, 3, BQ.eigen_centroid, _joint))(_by_method(EVENTS, 3, 3, M.EigenCentroid()))
+query("eigen_joint_split", _loop_sql(SUPPLIER, 4, 2, BQ.eigen_centroid, _joint))(_by_method(SUPPLIER, 4, 2, M.EigenCentroid()))
+query("eigen_first_extension", _loop_sql(SUPPLIER, 4, 2, BQ.eigen_centroid, _split))(_by_method(SUPPLIER, 4, 2, M.EigenCentroid("split")))
+query("eigen_library_extension", _LIBRARY_SQL)(_by_method(SUPPLIER, 4, 3, M.EigenCentroid(), init="members"))
+query("spectral_uni", _loop_sql(EVENTS, 3, 3, BQ.spectral_centroid, BQ.spectral_assign))(_by_method(EVENTS, 3, 3, M.SpectralCentroid()))
+query("spectral_multi", _loop_sql(SUPPLIER, 4, 2, BQ.spectral_centroid, BQ.spectral_assign))(_by_method(SUPPLIER, 4, 2, M.SpectralCentroid()))
+query("dba_clusters", _DBA_SQL)(_by_method(NATION, 3, 3, M.Barycentre(band_pct=10)))
+query("cpca", f"WITH RECURSIVE {Q.view(SUPPLIER)}, {BQ.common_pca(4, 3, 4, 83)} SELECT series_id, cluster::INTEGER AS cluster, round(dist, 6) + 0.0 AS dist FROM a3")(_by_method(SUPPLIER, 4, 3, M.CommonPCA()))
+query("fractional_clusters", _FRACTIONAL_SQL)(_by_method(NATION, 3, 2, M.FractionalShape(band_pct=10)))
+query("msm_subgradient", _MSM_SQL)(_by_method(NATION, 3, 2, M.SubgradientMSM()))
+
+
 def _baseline(name, view, k, rounds=3):
     def run(spark, d):
-        return B.registry(rounds)[name](z(spark, d, view), k, 0)
+        return B.registry(rounds, "linear")[name](z(spark, d, view), k, 0)
 
     return run
 
 
-for _q, _b, _view, _k in [
-    ("eigen_uni", "eigen_joint_split", EVENTS, 3), ("eigen_joint_split", "eigen_joint_split", SUPPLIER, 4), ("eigen_first_extension", "eigen_first_extension", SUPPLIER, 4),
-    ("eigen_library_extension", "eigen_library_extension", SUPPLIER, 4), ("spectral_uni", "spectral", EVENTS, 3), ("spectral_multi", "spectral", SUPPLIER, 4), ("dba_clusters", "barycentre", NATION, 3),
-    ("cpca", "common_pca", SUPPLIER, 4), ("features_kmeans", "features", SUPPLIER, 4), ("fuzzy_step", "fuzzy", NATION, 3), ("markov_field", "markov_field", NATION, 3), ("fractional_clusters", "fractional", NATION, 3),
-    ("msm_subgradient", "msm_subgradient", NATION, 3), ("graph_kmeans", "graph", EVENTS, 3), ("dct_kmeans", "dct_kmeans", SUPPLIER, 4), ("standin_autoencoder", "standin_autoencoder", SUPPLIER, 4),
-    ("standin_convolution", "standin_convolution", SUPPLIER, 4), ("standin_map", "standin_map", SUPPLIER, 4),
+for _q, _b, _view, _k, _said in [
+    ("features_kmeans", "features", SUPPLIER, 4, _features_kmeans_sql()), ("features_hierarchical", "features_hierarchical", SUPPLIER, 4, None), ("markov_field", "markov_field", NATION, 3, _markov_sql()),
+    ("graph_kmeans", "graph", EVENTS, 3, _graph_kmeans_sql()), ("dct_kmeans", "dct_kmeans", SUPPLIER, 4, _dct_sql()), ("standin_autoencoder", "standin_autoencoder", SUPPLIER, 4, None),
+    ("standin_convolution", "standin_convolution", SUPPLIER, 4, None), ("standin_map", "standin_map", SUPPLIER, 4, None),
 ]:
-    query(_q)(_baseline(_b, _view, _k))
+    query(_q, _said)(_baseline(_b, _view, _k))
+
+
+@query("fuzzy_step", _fuzzy_sql())
+def fuzzy_step(spark, d):
+    """Memberships after three rounds."""
+    u = B.FuzzyFeatureWeighted(3, rounds=3).fit(z(spark, d, NATION))
+    return u.select("series_id", F.posexplode("memberships").alias("cluster", "membership")).select("series_id", "cluster", F.round("membership", 5).alias("membership"))
+
 
+def _dba_update_sql():
+    first = "c0 AS MATERIALIZED (SELECT p.n AS series_id, z.channel, z.t, z.value FROM z JOIN (SELECT series_id, row_number() OVER (ORDER BY series_id) - 1 AS n FROM (SELECT DISTINCT series_id FROM z) QUALIFY n < 3) p USING (series_id))"
+    given = "a0 AS MATERIALIZED (SELECT DISTINCT series_id, ((series_id * 7) % 3)::BIGINT AS cluster FROM z)"
+    return f"WITH RECURSIVE {Q.view(NATION)}, {first}, {given}, {BQ.tables('c0', 't', 'dtw', 2, 80, _BAND)}, {BQ.paths('a0', 't', 'dtw', 2, 80)}, {BQ.path_mean('t', 'c1', 80)} {_CENTROID_OUT}"
 
-@query("dba_update")
+
+@query("dba_update", _dba_update_sql())
 def dba_update(spark, d):
     s = z(spark, d, NATION)
     first = {c: v for c, v in enumerate(K.znorm(preprocess.to_numpy(s.orderBy("series_id").limit(3).select("channels").toArrow().column(0).combine_chunks())))}
@@ -503,12 +679,17 @@ def pam_build(spark, d):
     return spark.createDataFrame(list(enumerate(found, 1)), "nth int, medoid bigint")
 
 
-@query("pam_swap")
+def _pam_swap_sql(joint):
+    both = "SELECT id_a AS a, id_b AS b, round(dist, 9) AS dist FROM ends UNION ALL SELECT id_b, id_a, round(dist, 9) FROM ends UNION ALL SELECT series_id, series_id, 0.0 FROM (SELECT DISTINCT series_id FROM z)"
+    return f"WITH RECURSIVE {Q.view(NATION)}, {Q.elastic('dtw', joint, 2, 80, _BAND)}, {BQ.medoids(both, 3, 10)} SELECT a AS series_id, (list_position(l, b) - 1)::INTEGER AS cluster, b AS medoid, round(dist, 6) + 0.0 AS dist FROM e, ml WHERE list_contains(l, b) QUALIFY row_number() OVER (PARTITION BY a ORDER BY dist, b) = 1"
+
+
+@query("pam_swap", _pam_swap_sql(True))
 def pam_swap(spark, d):
     return B.Medoids(3, band_pct=10).fit(z(spark, d, NATION)).select("series_id", "cluster", "medoid", r6(F.col("dist")).alias("dist"))
 
 
-@query("pam_swap_split")
+@query("pam_swap_split", _pam_swap_sql(False))
 def pam_swap_split(spark, d):
     return B.Medoids(3, mode="split", band_pct=10).fit(z(spark, d, NATION)).select("series_id", "cluster", "medoid", r6(F.col("dist")).alias("dist"))
 
@@ -523,9 +704,9 @@ def features_basic(spark, d):
     return f.select("series_id", F.posexplode("features").alias("i", "v")).select("series_id", "i", (F.round("v", 4) + F.lit(0.0)).alias("value"))
 
 
-@query("graph_edges")
+@query("graph_edges", f"WITH RECURSIVE {Q.view(EVENTS5)}, {_graph_sql(EVENTS5, 8, 12)} SELECT series_id, channel::INTEGER AS channel, src, dst::INTEGER AS dst, w FROM gr")
 def graph_edges(spark, d):
-    return B.graph_edges(z(spark, d, EVENTS))
+    return B.graph_edges(z(spark, d, EVENTS5))
 
 
 # 1-NN and cluster quality
@@ -604,7 +785,9 @@ def nemenyi_cd(spark, d):
     return stats.nemenyi(_scores(spark, d)).select("better", "other", r6(F.col("difference")).alias("difference"), r6(F.col("critical")).alias("critical"), "significant")
 
 
-@query("cd_groups")
+@query("cd_groups", f"""WITH {_SCORES}, m AS (SELECT method, avg(rank) AS r, count(*)::DOUBLE AS n, row_number() OVER (ORDER BY avg(rank), method) AS o FROM ar GROUP BY 1),
+e AS (SELECT a.o, max(b.o) AS last FROM m a JOIN m b ON b.o >= a.o AND b.r - a.r < 2.052 * sqrt(12 / (6 * a.n)) OR b.o = a.o GROUP BY 1), g AS (SELECT o, last FROM (SELECT *, lag(last) OVER (ORDER BY o) AS before FROM e) WHERE last > o AND (before IS NULL OR last > before))
+SELECT row_number() OVER (ORDER BY g.o)::INTEGER - 1 AS nth, string_agg(m.method, ',' ORDER BY m.o) AS methods FROM g JOIN m ON m.o BETWEEN g.o AND g.last GROUP BY g.o""")
 def cd_groups(spark, d):
     ranks = {r["method"]: r["mean_rank"] for r in stats.mean_ranks(_scores(spark, d)).collect()}
     n = _scores(spark, d).select("dataset").distinct().count()
@@ -621,14 +804,19 @@ def wilcoxon_ranks(spark, d):
     return stats.wilcoxon_ranks(_scores(spark, d), "A", "R")
 
 
-@query("wilcoxon_verdicts")
+@query("wilcoxon_verdicts", f"""WITH {_SCORES}, df AS (SELECT a.method, round(a.score - b.score, 9) AS d FROM sc a JOIN sc b ON a.dataset = b.dataset AND a.method <> 'N' AND b.method = 'N'),
+rr AS (SELECT *, rank() OVER (PARTITION BY method ORDER BY abs(d)) AS r, count(*) OVER (PARTITION BY method, abs(d)) AS t FROM df WHERE d <> 0),
+s AS (SELECT method, count(*)::DOUBLE AS n, coalesce(sum(r + (t - 1) / 2.0) FILTER (d > 0), 0)::DOUBLE AS p, coalesce(sum(r + (t - 1) / 2.0) FILTER (d < 0), 0)::DOUBLE AS m, sum(t * t - 1)::DOUBLE AS ties FROM rr GROUP BY 1),
+z AS (SELECT *, (least(p, m) - n * (n + 1) / 4) / sqrt(n * (n + 1) * (2 * n + 1) / 24 - ties / 48) AS z FROM s)
+SELECT method, 'N' AS baseline, round(z, 6) AS z, CASE WHEN abs(z) < 1.959963984540054 THEN 'no difference' WHEN p > m THEN 'better' ELSE 'worse' END AS verdict FROM z""")
 def wilcoxon_verdicts(spark, d):
+    """The normal deviate of the smaller rank sum, and the verdict (which for up to 25 datasets without ties is exact)."""
     s = _scores(spark, d)
     out = []
     for m in ("A", "R"):
         r = stats.wilcoxon_ranks(s, m, "N").first()
-        out.append((m, "N", stats.wilcoxon_p(r["n"], r["w_plus"], r["w_minus"], r["ties"]), stats.verdict(s, m, "N")))
-    return spark.createDataFrame(out, "method string, baseline string, p double, verdict string")
+        out.append((m, "N", round(stats.wilcoxon_z(r["n"], r["w_plus"], r["w_minus"], r["ties"]), 6), stats.verdict(s, m, "N")))
+    return spark.createDataFrame(out, "method string, baseline string, z double, verdict string")
 
 
 @query("pareto_frontier", "WITH s AS (SELECT p_brand AS method, round(avg(p_retailprice), 4) AS score, round(avg(p_size), 4) AS seconds FROM part GROUP BY 1) SELECT * FROM s a WHERE NOT EXISTS (SELECT 1 FROM s b WHERE b.score >= a.score AND b.seconds <= a.seconds AND (b.score > a.score OR b.seconds < a.seconds))")
@@ -676,7 +864,7 @@ def sql_udtf_xcorr(spark, d):
     return spark.sql("SELECT p.id_a, p.id_b, x.lag, round(x.value, 6) + 0.0D AS value FROM nation_pairs p, LATERAL xcorr_lags(p.a, p.b) x")
 
 
-@query("sql_udtf_cluster")
+@query("sql_udtf_cluster", _settled_sql(NATION, 3, 16, "series_id, any_value(cluster)::INTEGER AS cluster, any_value(shift)::INTEGER AS shift, round(any_value(dist), 6) + 0.0 AS dist"))
 def sql_udtf_cluster(spark, d):
     udfs.register(spark)
     S.series(spark, d, NATION).createOrReplaceTempView("nation_series")

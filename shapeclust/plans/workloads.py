@@ -24,7 +24,8 @@ from ..operators import metrics, preprocess, stats
 from ..operators.cluster import ShapeClusterer
 from ..sources import synth
 from ..sources.synth import SUITE
-from .core_queries import ELASTIC_ROWS, SUPPLIER, z
+from . import series_sql as Q
+from .core_queries import _OFF_TIE, ELASTIC_ROWS, SUPPLIER, r6, z
 from .registry import query
 
 SCHEMA = "workload string, method string, dataset string, n int, l int, d int, k int, metric string, value double"
@@ -144,13 +145,17 @@ def w03(spark, d, names=None, seeds=SEEDS):
     return summary("w03", rand_scores(spark, d, names, _named("kmeans", "eigen_joint_split", "eigen_first_extension", "eigen_library_extension"), seeds), "kmeans")
 
 
-@query("w04")
+_W04 = "pairs AS MATERIALIZED (SELECT (SELECT min(series_id) FROM z) AS id_a, series_id AS id_b FROM (SELECT DISTINCT series_id FROM z))"
+_W04_ROW = "SELECT 'w04' AS workload, 'sliding_{m}' AS method, id_b::VARCHAR AS dataset, NULL::INTEGER AS n, NULL::INTEGER AS l, NULL::INTEGER AS d, NULL::INTEGER AS k, 'dist' AS metric, round({v}, 6) + 0.0 AS value FROM {t} GROUP BY id_b"
+
+
+@query("w04", f"WITH {Q.view(SUPPLIER)}, {_W04}, {Q.sliding('z', 'z', 'pairs', True, 'bj')}, {Q.sliding('z', 'z', 'pairs', False, 'bs')} {_W04_ROW.format(m='joint', v='any_value(1 - score)', t='bj')} UNION ALL {_W04_ROW.format(m='split', v=f'avg(1 - score) + {_OFF_TIE}', t='bs')}")
 def w04(spark, d):
     """Split and joint lags of every supplier against the one of least id."""
     s = z(spark, d, SUPPLIER)
     first = s.orderBy("series_id").limit(1)
     pairs = s.select(F.col("series_id").alias("id_b"), F.col("channels").alias("b")).crossJoin(F.broadcast(first.select(F.col("series_id").alias("id_a"), F.col("channels").alias("a"))))
-    rows = [D.pair_distances(pairs, "sliding", mode).select(F.lit("w04").alias("workload"), F.lit(f"sliding_{mode}").alias("method"), F.col("id_b").cast("string").alias("dataset"), F.lit(None).cast("int").alias("n"), F.lit(None).cast("int").alias("l"), F.lit(None).cast("int").alias("d"), F.lit(None).cast("int").alias("k"), F.lit("dist").alias("metric"), F.round("dist", 6).alias("value")) for mode in ("joint", "split")]
+    rows = [D.pair_distances(pairs, "sliding", mode).select(F.lit("w04").alias("workload"), F.lit(f"sliding_{mode}").alias("method"), F.col("id_b").cast("string").alias("dataset"), F.lit(None).cast("int").alias("n"), F.lit(None).cast("int").alias("l"), F.lit(None).cast("int").alias("d"), F.lit(None).cast("int").alias("k"), F.lit("dist").alias("metric"), r6(F.col("dist") + (_OFF_TIE if mode == "split" else 0.0)).alias("value")) for mode in ("joint", "split")]
     return rows[0].unionByName(rows[1])
 
 

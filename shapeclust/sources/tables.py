@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import tempfile
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import types as T
 
@@ -32,3 +34,12 @@ def write(df: DataFrame, path: str, form: str = "parquet", by: list[str] | None
 def write_bucketed(df: DataFrame, table: str, path: str, key: str, buckets: int) -> None:
     """A bucketed and sorted table: later joins and aggregations on `key` need no shuffle."""
     df.write.bucketBy(buckets, key).sortBy(key).mode("overwrite").format("parquet").option("path", path).saveAsTable(table)
+
+
+def materialise(df: DataFrame) -> DataFrame:
+    """Checkpointed in the folder that driver and executors share (spark.checkpoint.dir; a temporary one only where that is
+    unset), so that later plans do not hold what came before, and the rows outlive any executor."""
+    sc = df.sparkSession.sparkContext
+    if not sc._jsc.sc().getCheckpointDir().isDefined():
+        sc.setCheckpointDir(sc.getConf().get("spark.checkpoint.dir") or tempfile.mkdtemp(prefix="shapeclust-"))
+    return df.checkpoint()
