@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import contextlib
+import ctypes
 import os
 import re
 import tempfile
@@ -51,6 +53,26 @@ def unused(name: str, columns: set[str]) -> str:
     return name
 
 
+def tidy(run):
+    """For mapInArrow: gives freed memory back to the system when a task ends; workers that wait would keep it."""
+
+    def wrapped(batches):
+        try:
+            yield from run(batches)
+        finally:
+            pa.default_memory_pool().release_unused()
+            with contextlib.suppress(OSError, AttributeError):
+                ctypes.CDLL(None).malloc_trim(0)
+
+    return wrapped
+
+
+def slices(batch: pa.RecordBatch, rows: int = 1 << 16):
+    """A batch in parts, so that the other side never holds a large one whole."""
+    for at in range(0, batch.num_rows, rows):
+        yield batch.slice(at, rows)
+
+
 def parallelism(spark: SparkSession) -> int:
     return max(1, int(spark.conf.get("spark.sql.shuffle.partitions")))
 

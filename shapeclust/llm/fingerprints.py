@@ -20,7 +20,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import ascii_lower_words, batches_of, materialise, parallelism, whole_groups
+from .common import ascii_lower_words, batches_of, materialise, parallelism, tidy, whole_groups
 from .components import cells, components, forest
 
 BITS = 128
@@ -111,9 +111,9 @@ def fingerprint_with_edits(docs: DataFrame, id_col: str = "doc_id", text_col: st
         if out:
             yield batches_of(out, schema)
 
-    dealt = base.mapInArrow(deal, "range bigint, own int, id bigint, text string")
+    dealt = base.mapInArrow(tidy(deal), "range bigint, own int, id bigint, text string")
     kinds = ", ".join(f"{f.name} {({'int64': 'bigint', 'double': 'double'}).get(str(f.type), 'binary')}" for f in schema)
-    return dealt.repartition(max(1, ranges // 2), "range").sortWithinPartitions("range", F.desc("own"), "id", "text").mapInArrow(judge, kinds)
+    return dealt.repartition(max(1, ranges // 2), "range").sortWithinPartitions("range", F.desc("own"), "id", "text").mapInArrow(tidy(judge), kinds)
 
 
 def in_hex(df: DataFrame) -> DataFrame:
@@ -206,7 +206,7 @@ class BlockTables:
                             one, two = [left[i + r] for r in row], [right[j + c] for c in col]
                             yield pa.RecordBatch.from_arrays([pa.array([min(p) for p in zip(one, two, strict=True)], pa.binary()), pa.array([max(p) for p in zip(one, two, strict=True)], pa.binary()), pa.array(self.distance[row, col].astype(np.int32))], names=["left", "right", "distance"])
 
-        return self.cells.mapInArrow(run, "left binary, right binary, distance int")
+        return self.cells.mapInArrow(tidy(run), "left binary, right binary, distance int")
 
     def links(self) -> DataFrame:
         """Rows (a, b, n): with b, an edge of a spanning forest of the list; without, n more partners of a."""
@@ -219,7 +219,7 @@ class BlockTables:
                 if rows:
                     yield batches_of(rows, _LINK)
 
-        return self.cells.mapInArrow(run, "a binary, b binary, n bigint")
+        return self.cells.mapInArrow(tidy(run), "a binary, b binary, n bigint")
 
 
 _LINK = pa.schema([("a", pa.binary()), ("b", pa.binary()), ("n", pa.int64())])

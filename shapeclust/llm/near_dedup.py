@@ -20,7 +20,7 @@ import xxhash
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import ascii_lower_words, materialise, unused, whole_groups
+from .common import ascii_lower_words, materialise, tidy, unused, whole_groups
 from .components import cells, components, forest
 from .fingerprints import shingles
 
@@ -57,7 +57,7 @@ def fingerprints(docs: DataFrame, shingle: int = 4, id_col: str = "doc_id", text
             prints = np.array([fingerprint(t, shingle) for t in batch.column(1).to_pylist()], dtype=np.uint64)
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(prints.view(np.int64))], names=[id_col, "fp"])
 
-    return docs.select(F.col(id_col).cast("bigint").alias(id_col), text_col).mapInArrow(run, f"{id_col} bigint, fp bigint")
+    return docs.select(F.col(id_col).cast("bigint").alias(id_col), text_col).mapInArrow(tidy(run), f"{id_col} bigint, fp bigint")
 
 
 def links(prints: DataFrame, radius: int = 4, most: int = 4096) -> DataFrame:
@@ -98,7 +98,7 @@ def links(prints: DataFrame, radius: int = 4, most: int = 4096) -> DataFrame:
             yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(x).view(np.int64)) for x in (a, b)], names=["a", "b"])
 
     dealt = cells(listed, most).select("key", "lo", "hi", "part", "fp").repartition("key", "lo", "hi").sortWithinPartitions("key", "lo", "hi")
-    return dealt.mapInArrow(run, "a bigint, b bigint").distinct()
+    return dealt.mapInArrow(tidy(run), "a bigint, b bigint").distinct()
 
 
 def classes(prints: DataFrame, radius: int, id_col: str) -> DataFrame:

@@ -22,7 +22,7 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import least_hashed
+from .common import least_hashed, tidy
 from .statistics import NAMES, statistic_batches, statistics
 
 Rule = tuple[tuple[int, float, bool], ...]  # (statistic, threshold, above)
@@ -153,7 +153,7 @@ def training_rows(docs: DataFrame, labels: DataFrame, label_cols: list[str], max
 
 def text_statistics(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     schema = f"{id_col} bigint, " + ", ".join(f"{n} double" for n in NAMES)
-    return docs.select(F.col(id_col).cast("bigint").alias(id_col), text_col).mapInArrow(lambda b: statistic_batches(b, id_col), schema)
+    return docs.select(F.col(id_col).cast("bigint").alias(id_col), text_col).mapInArrow(tidy(lambda b: statistic_batches(b, id_col)), schema)
 
 
 def fit_quality(docs: DataFrame, labels: DataFrame, max_rows: int = 20_000, folds: int | None = 5, label_col: str = "quality", id_col: str = "doc_id", text_col: str = "text") -> RuleEnsemble:

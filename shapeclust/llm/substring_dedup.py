@@ -30,7 +30,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import batches_of, materialise, parallelism, whole_groups
+from .common import batches_of, materialise, parallelism, slices, tidy, whole_groups
 from .run_index import RunIndex
 
 SPAN, ANCHOR, EDGE = 1, 0, 2
@@ -132,8 +132,8 @@ def _local(window: int, k: int, most: int):
             order, later = _first_of([anchor, ctx], doc, pos)
             again, keep = order[later], order[~later]
             d, lo, hi = merge_spans(doc[again], np.maximum(0, pos[again] - side), np.minimum(size[again], pos[again] + window))
-            yield _found(SPAN, d * 0x9E3779B1 ^ lo, None, d, lo, hi)
-            yield _found(ANCHOR, anchor[keep], ctx[keep], doc[keep], pos[keep], sides[keep])
+            yield from slices(_found(SPAN, d * 0x9E3779B1 ^ lo, None, d, lo, hi))
+            yield from slices(_found(ANCHOR, anchor[keep], ctx[keep], doc[keep], pos[keep], sides[keep]))
 
         for batch in batches:
             ids, texts = batch.column(0).to_pylist(), batch.column(1).cast(pa.binary()).to_pylist()
@@ -175,14 +175,14 @@ def _settle(window: int, k: int):
             kind = np.asarray(table.column("kind"))
             anchor, ctx, doc, pos, more = (np.asarray(table.column(n)) for n in _NAMES[1:])
             span = kind == SPAN
-            yield _found(SPAN, None, None, doc[span], pos[span], more[span])
+            yield from slices(_found(SPAN, None, None, doc[span], pos[span], more[span]))
             anchor, ctx, doc, pos, more = (x[~span] for x in (anchor, ctx, doc, pos, more))
             if not len(doc):
                 continue
             order, later = _first_of([anchor, ctx], doc, pos)
             again = order[later]
             # the document's end is not known here: spans are cut there when they meet it
-            yield _found(SPAN, None, None, doc[again], np.maximum(0, pos[again] - side), pos[again] + window)
+            yield from slices(_found(SPAN, None, None, doc[again], np.maximum(0, pos[again] - side), pos[again] + window))
             keep = order[~later]
             if len(keep):
                 fresh = np.concatenate([[True], (anchor[keep][1:] != anchor[keep][:-1]) | (ctx[keep][1:] != ctx[keep][:-1])])
@@ -368,18 +368,18 @@ def repeated_spans(docs: DataFrame, window: int = 100, k: int = 32, most: int =
         raise ValueError("k must be a power of two, at most half of window - k")
     spark = docs.sparkSession
     base = docs.select(F.col(id_col).cast("bigint").alias("doc"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
-    local = base.mapInArrow(_local(window, k, chunk), _FOUND)
-    found = materialise(local.repartition("anchor").sortWithinPartitions("anchor").mapInArrow(_settle(window, k), _FOUND), "anchors")
+    local = base.mapInArrow(tidy(_local(window, k, chunk)), _FOUND)
+    found = materialise(local.repartition("anchor").sortWithinPartitions("anchor").mapInArrow(tidy(_settle(window, k)), _FOUND), "anchors")
     _release(spark)
     spans = found.filter(F.col("kind") == SPAN).select("doc", F.col("pos").alias("lo"), F.col("more").alias("hi"))
     none = {"text": F.lit(None).cast("string"), "anchor": F.lit(0).cast("bigint"), "pos": F.lit(0).cast("bigint"), "more": F.lit(0).cast("bigint")}
     edges = found.filter(F.col("kind") == EDGE).select("doc", F.lit(0).alias("step"), none["text"].alias("text"), "anchor", "pos", "more")
     texts = base.filter("doc is not null").select("doc", F.lit(1).alias("step"), "text", none["anchor"].alias("anchor"), none["pos"].alias("pos"), none["more"].alias("more"))
     kind = "anchor bigint, group bigint, doc bigint, pos bigint, left binary, right binary"
-    contexts = materialise(edges.union(texts).repartition("doc").sortWithinPartitions("doc", "step").mapInArrow(_contexts(window, k), kind), "contexts")
+    contexts = materialise(edges.union(texts).repartition("doc").sortWithinPartitions("doc", "step").mapInArrow(tidy(_contexts(window, k)), kind), "contexts")
     _release(spark)
-    grouped = contexts.filter(F.col("group") <= most).repartition("anchor").sortWithinPartitions("anchor").mapInArrow(_edges(window, k, most), _FOUND)
-    spelled = contexts.filter(F.col("group") > most).mapInArrow(_spell(window, k, 4 * parallelism(spark)), _PACKED).repartition("bucket").sortWithinPartitions("bucket").mapInArrow(_settle_windows(window), _FOUND)
+    grouped = contexts.filter(F.col("group") <= most).repartition("anchor").sortWithinPartitions("anchor").mapInArrow(tidy(_edges(window, k, most)), _FOUND)
+    spelled = contexts.filter(F.col("group") > most).mapInArrow(tidy(_spell(window, k, 4 * parallelism(spark))), _PACKED).repartition("bucket").sortWithinPartitions("bucket").mapInArrow(tidy(_settle_windows(window)), _FOUND)
     more = grouped.union(spelled).select("doc", F.col("pos").alias("lo"), F.col("more").alias("hi"))
     return spans.union(materialise(more, "spans"))
 
@@ -435,7 +435,7 @@ def remove_repeats(docs: DataFrame, window: int = 100, id_col: str = "doc_id", t
         yield batches_of(out, schema)
 
     spans = repeated_spans(docs, window, id_col=id_col, text_col=text_col, **options)
-    return _with_spans(docs, spans, F.lit(None).cast("int"), id_col, text_col).mapInArrow(run, f"{id_col} bigint, n_bytes bigint, n_removed bigint, n_spans bigint, kept_sha256 string")
+    return _with_spans(docs, spans, F.lit(None).cast("int"), id_col, text_col).mapInArrow(tidy(run), f"{id_col} bigint, n_bytes bigint, n_removed bigint, n_spans bigint, kept_sha256 string")
 
 
 def cut_repeats(docs: DataFrame, window: int = 100, id_col: str = "doc_id", text_col: str = "text", **options) -> DataFrame:
@@ -466,4 +466,4 @@ def cut_repeats(docs: DataFrame, window: int = 100, id_col: str = "doc_id", text
 
     docs_names = docs.columns
     spans = repeated_spans(docs, window, id_col=id_col, text_col=text_col, **options)
-    return _with_spans(docs, spans, row, id_col, text_col).mapInArrow(run, docs.schema)
+    return _with_spans(docs, spans, row, id_col, text_col).mapInArrow(tidy(run), docs.schema)

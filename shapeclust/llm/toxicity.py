@@ -24,6 +24,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .common import tidy
 from .rule_ensemble import training_rows
 
 _WORD = re.compile(r"[^\W\d_]+")
@@ -141,7 +142,7 @@ def fit_toxicity(docs: DataFrame, labels: DataFrame, categories: list[str], fold
         for b in batches:
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array([word_keys(t).tobytes() for t in b.column(1).to_pylist()], pa.binary())], names=["id", "keys"])
 
-    once = picked.mapInArrow(hashed, "id bigint, keys binary").groupBy("id").agg(F.min("keys").alias("keys"))  # of repeated ids the least
+    once = picked.mapInArrow(tidy(hashed), "id bigint, keys binary").groupBy("id").agg(F.min("keys").alias("keys"))  # of repeated ids the least
     words = {r[0]: np.frombuffer(r[1], dtype=np.uint64) for r in once.toLocalIterator()}
     ids = sorted(words, key=lambda i: xxhash.xxh64_intdigest(str(i)))
     return ClassifierChain.fit(categories, [words[i] for i in ids], np.array([sample[i] for i in ids], dtype=np.int64).reshape(-1, len(categories)))
@@ -158,7 +159,7 @@ def score_toxicity(docs: DataFrame, labels: DataFrame, categories: list[str] | N
             p = chain.predict([word_keys(t) for t in b.column(1).to_pylist()])
             yield pa.RecordBatch.from_arrays([b.column(0), *(pa.array(p[:, k]) for k in range(len(categories)))], names=[n for n, _ in fields])
 
-    scored = docs.select(F.col(id_col).cast("bigint").alias(id_col), text_col).mapInArrow(run, ", ".join(f"{n} {'bigint' if t == pa.int64() else 'double'}" for n, t in fields))
+    scored = docs.select(F.col(id_col).cast("bigint").alias(id_col), text_col).mapInArrow(tidy(run), ", ".join(f"{n} {'bigint' if t == pa.int64() else 'double'}" for n, t in fields))
     last = F.col(f"p_{categories[-1]}")
     return scored.select(id_col, F.coalesce(F.crc32(F.col(id_col).cast("string")) % folds == 0, F.lit(True)).alias("held_out"), *[f"p_{c}" for c in categories], last.alias("score"), (last >= chain.thresholds[-1]).cast("int").alias("predicted"))
 
@@ -178,4 +179,4 @@ def drop_toxic(docs: DataFrame, labels: DataFrame, categories: list[str] | None
             p = chain.predict([word_keys(t) for t in b.column(at).to_pylist()])
             yield b.filter(pa.array(p[:, -1] < chain.thresholds[-1]))
 
-    return docs.mapInArrow(run, docs.schema)
+    return docs.mapInArrow(tidy(run), docs.schema)
