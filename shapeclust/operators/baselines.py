@@ -265,35 +265,27 @@ def random_convolutions(count: int, seed: int):
 
 
 @dataclass
-class StandInDeep:
-    """Stand-ins, named as such: 'autoencoder' is its linear case (PCA), 'convolution' random dilated kernels, 'map' a small
-    self-organising map over the series."""
+class LearnedKMeans:
+    """A small learned representation (see `learned`), trained on the driver with a bounded sample of the series (those of
+    least hashed id), applied to every series by a map, scaled, then k-means."""
 
     k: int
-    kind: str = "autoencoder"
+    kind: str = "clustering_autoencoder"
     seed: int = 0
+    rounds: int = 20
+    init: str = "hash"
 
     def fit(self, df: DataFrame) -> DataFrame:
-        if self.kind == "autoencoder":
-            return RepresentationKMeans(self.k, "pca", 8, self.seed).fit(df)
-        if self.kind == "convolution":
-            return RepresentationKMeans(self.k, "dilated", 50, self.seed).fit(df)
-        d, length = check_shape(df)
-        sample = df.orderBy(F.xxhash64("series_id"), "series_id").limit(2000).select("channels").toArrow()
-        x = to_numpy(sample.column(0).combine_chunks()).reshape(-1, d * length)
-        units = x[np.random.default_rng(self.seed).permutation(len(x))[: self.k]].copy()
-        for t in range(20 * len(x)):
-            v, rate = x[t % len(x)], 0.5 * (1 - t / (20 * len(x)))
-            near = np.abs(np.arange(len(units)) - ((units - v) ** 2).sum(axis=1).argmin())
-            units += rate * np.exp(-(near**2) / (2 * (0.1 + rate) ** 2))[:, None] * (v - units)
-
-        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            for b in batches:
-                if b.num_rows:
-                    own = K.euclid_to_all(to_numpy(b.column(1)), units.reshape(-1, d, length)).argmin(axis=1)
-                    yield pa.RecordBatch.from_arrays([b.column(0), pa.array(own.astype(np.int32))], names=["series_id", "cluster"])
+        from . import learned
 
-        return df.select("series_id", "channels").mapInArrow(run, "series_id bigint, cluster int")
+        bounded = df.select("series_id", "channels").orderBy(F.xxhash64("series_id"), "series_id").limit(learned.MOST).toArrow()
+        if not bounded.num_rows:
+            return df.select("series_id", F.lit(0).alias("cluster"))
+        f = learned.fit(self.kind, np.asarray(bounded.column(0)), to_numpy(bounded.column(1).combine_chunks()), self.k, self.seed)
+        v = RepresentationKMeans(self.k, f).vectors(df)
+        _, mean, cov = moments(v)
+        std = np.sqrt(np.diag(cov))
+        return vector_kmeans(v.select("series_id", F.array(*[(F.get("x", F.lit(i)) - float(m)) / float(s if s > 1e-9 else 1) for i, (m, s) in enumerate(zip(mean, std, strict=True))]).alias("x")), self.k, self.seed, self.rounds, self.init)
 
 
 @dataclass
@@ -355,20 +347,20 @@ class FuzzyFeatureWeighted:
         return f.mapInArrow(run, "series_id bigint, cluster int, memberships array<double>")
 
 
-def sparse_precision(cov: np.ndarray, rho: float, rounds: int = 2000, tol: float = 1e-10) -> np.ndarray:
-    """Precision matrix with an L1 penalty off the diagonal, by alternating directions, until both copies agree."""
-    d = len(cov)
-    z, u = np.eye(d), np.zeros((d, d))
-    before = z
+def sparse_precision(cov: np.ndarray, rho: float, rounds: int = 1000, tol: float = 1e-9) -> np.ndarray:
+    """Precision matrices (..., d, d) with an L1 penalty off the diagonal, by alternating directions until both copies
+    agree; all matrices advance together."""
+    d = cov.shape[-1]
+    z = np.broadcast_to(np.eye(d), cov.shape).copy()
+    u, diagonal = np.zeros_like(z), np.eye(d, dtype=bool)
     for _ in range(rounds):
         w, q = np.linalg.eigh(z - u - cov)
-        x = (q * ((w + np.sqrt(w**2 + 4)) / 2)) @ q.T
-        z = np.sign(x + u) * np.maximum(np.abs(x + u) - rho, 0)
-        np.fill_diagonal(z, np.diag(x + u))
-        u = u + x - z
-        if np.abs(x - z).max() < tol and np.abs(z - before).max() < tol:
+        x = (q * ((w + np.sqrt(w**2 + 4)) / 2)[..., None, :]) @ np.swapaxes(q, -1, -2)
+        new = np.where(diagonal, x + u, np.sign(x + u) * np.maximum(np.abs(x + u) - rho, 0))
+        u = u + x - new
+        moved, z = np.abs(new - z).max(initial=0.0), new
+        if moved < tol and np.abs(x - z).max(initial=0.0) < tol:
             break
-        before = z
     return z
 
 
@@ -391,13 +383,14 @@ class MarkovField:
         return RepresentationKMeans(self.k, self.features, seed=self.seed, rounds=self.rounds, init=self.init).fit(df)
 
     def features(self, x: np.ndarray) -> np.ndarray:
-        """Upper triangles of the mean precision matrices."""
-        out, window = [], self.window
-        for s in x:
-            starts = range(0, max(1, s.shape[1] - window + 1), max(1, window // 2))
-            parts = [sparse_precision(np.cov(s[:, a : a + window]).reshape(len(s), len(s)) + 1e-3 * np.eye(len(s)), self.rho) for a in starts]
-            out.append(np.mean(parts, axis=0)[np.triu_indices(len(s))])
-        return np.array(out)
+        """Upper triangles of the mean precision matrices of windows that overlap by half."""
+        d, length = x.shape[1:]
+        window = min(self.window, length)
+        parts = np.lib.stride_tricks.sliding_window_view(x, window, axis=2)[:, :, :: max(1, self.window // 2)].transpose(0, 2, 1, 3)
+        centred = parts - parts.mean(axis=-1, keepdims=True)
+        cov = centred @ np.swapaxes(centred, -1, -2) / max(1, window - 1) + 1e-3 * np.eye(d)
+        i, j = np.triu_indices(d)
+        return sparse_precision(cov, self.rho).mean(axis=1)[:, i, j]
 
 
 def plane(cov: np.ndarray) -> np.ndarray:
@@ -446,6 +439,7 @@ class SubsequenceGraph:
 def registry(max_iter: int = 20, init: str = "hash") -> dict:
     """run(df, k, seed) -> (series_id, cluster) by name. With init='linear' every start is one that SQL can repeat, and
     exactly max_iter rounds are run."""
+    from . import learned
     from . import methods as M
     from .cluster import ShapeClusterer
 
@@ -454,7 +448,7 @@ def registry(max_iter: int = 20, init: str = "hash") -> dict:
         return lambda df, k, seed: ShapeClusterer(k, method, max_iter=max_iter, seed=seed, force=True, **options).fit(df).transform(df).select("series_id", "cluster")
 
     def other(cls, **options):
-        if cls is not FuzzyFeatureWeighted and cls is not StandInDeep:
+        if cls is not FuzzyFeatureWeighted:
             options |= {"rounds": max_iter, "init": init}
         return lambda df, k, seed: cls(k, seed=seed, **options).fit(df).select("series_id", "cluster")
 
@@ -463,6 +457,7 @@ def registry(max_iter: int = 20, init: str = "hash") -> dict:
         "sum_joint_split": loop(M.SumCentroid("joint", "split")),
         "sum_split_joint": loop(M.SumCentroid("split", "joint")),
         "sum_split_split": loop(M.SumCentroid("split", "split")),
+        **{f"sum_{m}/{c}": loop(M.SumCentroid(znorm_members=m, znorm_centroid=c)) for m in ("joint", "split", "none") for c in ("joint", "split", "none")},
         "kmeans": loop(M.LockstepKMeans()),
         "eigen_joint_split": loop(M.EigenCentroid()),
         "eigen_first_extension": loop(M.EigenCentroid("split")),
@@ -480,7 +475,7 @@ def registry(max_iter: int = 20, init: str = "hash") -> dict:
         "markov_field": other(MarkovField),
         "graph": other(SubsequenceGraph),
         "dct_kmeans": other(RepresentationKMeans),
-        "standin_autoencoder": other(StandInDeep, kind="autoencoder"),
-        "standin_convolution": other(StandInDeep, kind="convolution"),
-        "standin_map": other(StandInDeep, kind="map"),
+        "dilated_kmeans": other(RepresentationKMeans, featurizer="dilated", size=50),
+        "pca_kmeans": other(RepresentationKMeans, featurizer="pca", size=8),
+        **{f"learned_{kind}": other(LearnedKMeans, kind=kind) for kind in learned.MODELS},
     }

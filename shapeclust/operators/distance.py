@@ -1,7 +1,8 @@
 """Distances between series of two DataFrames, and nearest neighbours.
 
 `pairs` computes chosen pairs; `to_reference` compares every row with a bounded reference side that is broadcast (its
-values and spectra), and falls back to blocks of both sides where that side is too large for a task.
+values and spectra). Where that side is too large for a task, both sides are numbered into pieces, and each cell of two
+pieces is a group of rows that a task streams: it holds the cell's references, never more than a task's bytes of them.
 """
 
 from __future__ import annotations
@@ -79,7 +80,7 @@ def to_reference(df: DataFrame, reference: DataFrame, name: str = "sliding", mod
     """(id, ref_id, dist) to every reference series, or to the `nearest` ones (ties: the lower id).
 
     A reference within the task's bytes is broadcast and each batch compared with all of it: no shuffle. A larger one is
-    cut into blocks of that size; every block meets every batch, and only the nearest of each block are merged.
+    cut into pieces of that size at most, the left side into as many; only the nearest of each cell are merged.
     """
     d, length = check_shape(reference, column)
     n_ref = reference.count()
@@ -113,15 +114,38 @@ def to_reference(df: DataFrame, reference: DataFrame, name: str = "sliding", mod
         out = base.mapInArrow(run, schema)
     else:
         per = max(1, strategy.TASK_BYTES // (40 * d * length))
-        blocks = -(-n_ref // per)
-        left = base.withColumn("__b", F.explode(F.sequence(F.lit(0), F.lit(blocks - 1))))
-        right = reference.select(F.col(id_col).cast("bigint").alias(id_col), column).withColumn("__b", F.pmod(F.xxhash64(id_col), F.lit(blocks)).cast("int"))
-
-        def block(a: pa.Table, b: pa.Table) -> pa.Table:
-            parts = [compare(np.asarray(a.column(id_col).combine_chunks())[i : i + 256], to_numpy(a.column(column).combine_chunks().slice(i, 256)), np.asarray(b.column(id_col).combine_chunks()), to_numpy(b.column(column).combine_chunks())) for i in range(0, a.num_rows, 256)] if b.num_rows else []
-            return pa.Table.from_batches(parts) if parts else pa.table({id_col: pa.array([], pa.int64()), "ref_id": pa.array([], pa.int64()), "dist": pa.array([], pa.float64())})
-
-        out = left.groupBy("__b").cogroup(right.groupBy("__b")).applyInArrow(block, schema)
+        pieces = -(-2 * n_ref // per)  # half full on average: pieces are cut by hash
+        every = F.sequence(F.lit(0), F.lit(pieces - 1))
+        piece = lambda salt: F.pmod(F.xxhash64(id_col, F.lit(salt)), F.lit(pieces)).cast("int")
+        right = reference.select(F.col(id_col).cast("bigint").alias("id"), F.col(column).alias("x"), F.explode(every).alias("i"), F.lit(0).alias("side"), piece(1).alias("j"))
+        left = base.select(F.col(id_col).alias("id"), F.col(column).alias("x"), piece(2).alias("i"), F.lit(1).alias("side"), F.explode(every).alias("j"))
+        cells = right.unionByName(left).repartition("i", "j").sortWithinPartitions("i", "j", "side")
+        held_rows = per
+
+        def stream(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            """References of a cell come first and are held, in parts of the bound; its left rows follow in batches."""
+            now, held, parts = None, [], None
+            for b in batches:
+                keys = np.stack([np.asarray(b.column(c)) for c in (2, 4, 3)], axis=1)  # i, j, side
+                cuts = [0, *(np.flatnonzero((keys[1:] != keys[:-1]).any(axis=1)) + 1).tolist(), b.num_rows]
+                for s, e in zip(cuts[:-1], cuts[1:], strict=True):
+                    if s == e:
+                        continue
+                    cell, side, rows = tuple(keys[s, :2]), keys[s, 2], b.slice(s, e - s)
+                    if cell != now:
+                        now, held, parts = cell, [], None
+                    if side == 0:
+                        held.append(rows)
+                        continue
+                    if parts is None:
+                        whole = pa.Table.from_batches(held).combine_chunks() if held else None
+                        parts = [(np.asarray(t.column(0)), to_numpy(t.column(1).combine_chunks())) for at in range(0, whole.num_rows, held_rows) for t in [whole.slice(at, held_rows).combine_chunks()]] if held else []
+                    for at in range(0, rows.num_rows, 256):
+                        part = rows.slice(at, 256)
+                        for ref_ids, ref in parts:
+                            yield compare(np.asarray(part.column(0)), to_numpy(part.column(1)), ref_ids, ref)
+
+        out = cells.mapInArrow(stream, schema)
     if nearest and how == "blocks":
         order = Window.partitionBy(id_col).orderBy("dist", "ref_id")
         out = out.withColumn("__r", F.row_number().over(order)).filter(F.col("__r") <= nearest).drop("__r")
@@ -131,7 +155,7 @@ def to_reference(df: DataFrame, reference: DataFrame, name: str = "sliding", mod
 def nearest_labels(test: DataFrame, train: DataFrame, name: str = "sliding", mode: str = "joint", **options) -> DataFrame:
     """(series_id, label, predicted): the label of the nearest training series."""
     best = to_reference(test, train, name, mode, nearest=1, **options)
-    return best.join(F.broadcast(train.select(F.col("series_id").alias("ref_id"), F.col("label").alias("predicted"))), "ref_id").join(test.select("series_id", "label"), "series_id").select("series_id", "label", "predicted")
+    return best.join(train.select(F.col("series_id").alias("ref_id"), F.col("label").alias("predicted")), "ref_id").join(test.select("series_id", "label"), "series_id").select("series_id", "label", "predicted")
 
 
 def nn1_accuracy(test: DataFrame, train: DataFrame, name: str = "sliding", mode: str = "joint", **options) -> DataFrame:

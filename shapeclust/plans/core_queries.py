@@ -12,7 +12,7 @@ from ..operators import baselines as B
 from ..operators import centroid as C
 from ..operators import distance as D
 from ..operators import methods as M
-from ..operators import metrics, preprocess, stats, tall
+from ..operators import learned, metrics, preprocess, stats, tall
 from ..operators.cluster import ShapeClusterer, initial_cluster
 from ..sources import series as S
 from ..sources.tables import load
@@ -638,8 +638,8 @@ def _baseline(name, view, k, rounds=3):
 
 for _q, _b, _view, _k, _said in [
     ("features_kmeans", "features", SUPPLIER, 4, _features_kmeans_sql()), ("features_hierarchical", "features_hierarchical", SUPPLIER, 4, None), ("markov_field", "markov_field", NATION, 3, _markov_sql()),
-    ("graph_kmeans", "graph", EVENTS, 3, _graph_kmeans_sql()), ("dct_kmeans", "dct_kmeans", SUPPLIER, 4, _dct_sql()), ("standin_autoencoder", "standin_autoencoder", SUPPLIER, 4, None),
-    ("standin_convolution", "standin_convolution", SUPPLIER, 4, None), ("standin_map", "standin_map", SUPPLIER, 4, None),
+    ("graph_kmeans", "graph", EVENTS, 3, _graph_kmeans_sql()), ("dct_kmeans", "dct_kmeans", SUPPLIER, 4, _dct_sql()), ("dilated_kmeans", "dilated_kmeans", SUPPLIER, 4, None),
+    ("pca_kmeans", "pca_kmeans", SUPPLIER, 4, None), *[(f"learned_{m}", f"learned_{m}", SUPPLIER, 4, None) for m in learned.MODELS],
 ]:
     query(_q, _said)(_baseline(_b, _view, _k))
 

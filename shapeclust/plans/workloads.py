@@ -1,17 +1,22 @@
 """The experiments, re-expressed: each gives rows (workload, method, dataset, n, l, d, k, metric, value).
 
-Comparisons run over the whole suite with ten seeds (w14: its eight smallest datasets, five), which takes long; the other
-defaults are sizes for a small machine. Every size, the datasets, the methods and the seeds are parameters. A sweep stops a
-method at the first point beyond `timeout` seconds and records null for what follows.
+Comparisons run over the whole suite with ten seeds (w14: its eight smallest datasets, five): every run of a small dataset is
+one unit of work (`operators/experiments.py`). Each comparison ends with its tests: per method mean, wins, ties and losses,
+the two-sided Wilcoxon p and verdict (1 better, -1 worse, 0 no difference) against the baseline, mean rank, first places;
+for all, the Friedman p, Nemenyi's critical difference and the groups that it joins. The sweeps' defaults are sizes for a
+small machine. Every size, the datasets, the methods and the seeds are parameters. A sweep cancels a method's run after
+`timeout` seconds and records null for it and for what follows, as it does where a method refuses the size.
 """
 
 from __future__ import annotations
 
 import time
+import uuid
 from collections.abc import Callable
 from functools import reduce
 
 import numpy as np
+from pyspark import InheritableThread
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -19,8 +24,9 @@ from ..functions import kernels as K
 from ..operators import baselines as B
 from ..operators import centroid as C
 from ..operators import distance as D
+from ..operators import experiments as X
+from ..operators import learned, preprocess, stats
 from ..operators import methods as M
-from ..operators import metrics, preprocess, stats
 from ..operators.cluster import ShapeClusterer
 from ..sources import synth
 from ..sources.synth import SUITE
@@ -30,7 +36,7 @@ from .registry import query
 
 SCHEMA = "workload string, method string, dataset string, n int, l int, d int, k int, metric string, value double"
 SEEDS = range(10)  # of the comparisons over the whole suite
-PLANTED = ["planted_joint_shift_15", "planted_split_shift_15", "planted_noisy_channels_2", "planted_aligned_1"]
+_SUITES: dict[tuple, dict[str, X.Small]] = {}  # the last session's gathered suite, at most X.MOST_BYTES
 
 
 def measure(fn: Callable[[], object], repeat: int = 1) -> float:
@@ -43,6 +49,33 @@ def measure(fn: Callable[[], object], repeat: int = 1) -> float:
     return best
 
 
+def measure_within(spark: SparkSession, fn: Callable[[], object], timeout: float) -> float | None:
+    """Wall seconds of one run; None if it refuses the data, or is not done after `timeout`: its Spark jobs are cancelled."""
+    group, out = f"timed-{uuid.uuid4().hex}", {}
+
+    def work():
+        spark.sparkContext.setJobGroup(group, "a timed run", interruptOnCancel=True)
+        began = time.time()
+        try:
+            fn()
+            out["seconds"] = time.time() - began
+        except ValueError:
+            out["seconds"] = None
+        except Exception as e:  # a cancelled run ends so
+            out["error"] = e
+
+    thread = InheritableThread(target=work, daemon=True)
+    thread.start()
+    thread.join(timeout)
+    if thread.is_alive():
+        spark.sparkContext.cancelJobGroup(group)
+        thread.join(timeout)
+        return None
+    if "error" in out:
+        raise out["error"]
+    return out["seconds"]
+
+
 def consume(df: DataFrame) -> None:
     df.write.format("noop").mode("overwrite").save()
 
@@ -60,8 +93,8 @@ def sweep(spark: SparkSession, name: str, points: list[tuple[int, int, int]], ru
         for method, run in runs.items():
             value = None
             if method not in stopped:
-                value = measure(lambda run=run, df=df: run(df, k))
-                if value > timeout:
+                value = measure_within(spark, lambda run=run, df=df: run(df, k), timeout)
+                if value is None:
                     stopped.add(method)
             rows.append((name, method, "synth", n, length, d, k, "seconds", value))
         df.unpersist()
@@ -72,28 +105,49 @@ def datasets(names: list[str] | None = None):
     return [s for s in SUITE if names is None or s.name in names]
 
 
+def suite_frames(spark: SparkSession, sf_dir: str, names=None) -> dict[str, tuple[DataFrame, int]]:
+    return {s.name: (preprocess.znorm(s.build(spark, sf_dir)), s.k) for s in datasets(names)}
+
+
+def suite(spark: SparkSession, sf_dir: str, names=None) -> tuple[dict[str, X.Small], dict[str, tuple[DataFrame, int]]]:
+    """The datasets that fit the bound, gathered once a session, and frames of those that do not."""
+    key = (spark.sparkContext.applicationId, sf_dir)
+    if key not in _SUITES:
+        _SUITES.clear()
+        _SUITES[key] = X.gather(spark, suite_frames(spark, sf_dir))[0]
+    wanted = [s.name for s in datasets(names)]
+    missing = [n for n in wanted if n not in _SUITES[key]]
+    return {n: _SUITES[key][n] for n in wanted if n in _SUITES[key]}, suite_frames(spark, sf_dir, missing) if missing else {}
+
+
 def smallest(spark: SparkSession, sf_dir: str, count: int) -> list[str]:
     """The datasets of fewest values."""
-    size = {s.name: s.build(spark, sf_dir).agg(F.coalesce(F.sum(F.size("channels") * F.size(F.get("channels", F.lit(0)))), F.lit(0))).first()[0] for s in SUITE}
-    return sorted(size, key=lambda n: (size[n], n))[:count]
-
-
-def rand_scores(spark: SparkSession, sf_dir: str, names: list[str], methods: dict[str, Callable], seeds=range(1), small: bool = False) -> DataFrame:
-    """(dataset, method, score): the Rand index, mean over seeds; a method that fails has no score."""
-    out = []
-    for s in datasets(names):
-        df = s.build(spark, sf_dir)
-        df = preprocess.znorm(preprocess.downsample(df, 60, 6, 40) if small else df).persist()
-        for m, run in methods.items():
-            got = []
-            for seed in seeds:
-                try:
-                    got.append(metrics.rand_index(run(df, s.k, seed).join(df.select("series_id", "label"), "series_id")).first()[0])
-                except ValueError:
-                    got.append(None)
-            out.append((s.name, m, float(np.mean(got)) if None not in got else None))
-        df.unpersist()
-    return spark.createDataFrame(out, "dataset string, method string, score double")
+    small, _ = suite(spark, sf_dir)
+    return sorted(small, key=lambda n: (small[n].x.size, n))[:count]
+
+
+def runs(spark: SparkSession, sf_dir: str, names, methods: list[str], seeds=SEEDS, sample: dict | None = None, rounds: int = 10) -> DataFrame:
+    """(dataset, method, seed, score, seconds, error) of all runs. sample: limits of a downsampled side (series, channels,
+    points); larger datasets are then downsampled by Spark first."""
+    small, large = suite(spark, sf_dir, names)
+    if sample is not None:
+        limits = {"max_series": sample["series"], "max_channels": sample["channels"], "max_len": sample["points"]}
+        if large:
+            small |= X.gather(spark, {n: (preprocess.znorm(preprocess.downsample(df, **limits)), k) for n, (df, k) in large.items()})[0]
+            large = {}
+        small = {n: X.downsampled(s, **sample) for n, s in small.items()}
+    out = X.run_grid(spark, small, methods, seeds, rounds)
+    if large:
+        known = B.registry(rounds)
+        out = out.unionByName(X.run_large(spark, large, {m: known[m] for m in methods}, seeds))
+    return out
+
+
+def rand_scores(spark: SparkSession, sf_dir: str, names, methods: list[str], seeds=SEEDS, sample: dict | None = None, rounds: int = 10) -> DataFrame:
+    """(dataset, method, score): the Rand index, mean over seeds; a method that refuses a dataset has no score there."""
+    found = runs(spark, sf_dir, names, methods, seeds, sample, rounds).collect()  # a row per run
+    rows = [(n, m, *([float(np.mean(v))] if None not in (v := [r["score"] for r in found if (r["dataset"], r["method"]) == (n, m)]) else [None])) for n, m in sorted({(r["dataset"], r["method"]) for r in found})]
+    return spark.createDataFrame(rows, "dataset string, method string, score double")
 
 
 def as_rows(name: str, scores: DataFrame, metric: str = "rand_index") -> DataFrame:
@@ -101,17 +155,31 @@ def as_rows(name: str, scores: DataFrame, metric: str = "rand_index") -> DataFra
     return scores.select(F.lit(name).alias("workload"), "method", "dataset", whole.alias("n"), whole.alias("l"), whole.alias("d"), whole.alias("k"), F.lit(metric).alias("metric"), F.round("score", 6).alias("value"))
 
 
-def summary(name: str, scores: DataFrame, baseline: str) -> DataFrame:
-    """Mean score, wins, ties and losses against the baseline, and mean rank over complete cases."""
-    base = as_rows(name, scores)
+def summary(name: str, scores: DataFrame, baseline: str, alpha: float = 0.05, cd_alpha: float = 0.10) -> DataFrame:
+    """The scores, and the comparison's statistics over complete cases."""
+    spark, base = scores.sparkSession, as_rows(name, scores)
     whole = F.lit(None).cast("int")
 
     def rows(df, column, metric):
         return df.select(F.lit(name).alias("workload"), "method", F.lit("all").alias("dataset"), whole.alias("n"), whole.alias("l"), whole.alias("d"), whole.alias("k"), F.lit(metric).alias("metric"), F.col(column).cast("double").alias("value"))
 
-    scores = stats.complete_cases(scores)
+    scores = stats.complete_cases(scores).persist()
+    ranks = {r["method"]: (r["mean_rank"], r["datasets"]) for r in stats.mean_ranks(scores).collect()}  # a row per method
+    tested = []
+    for m in sorted(set(ranks) - {baseline}):
+        r = stats.wilcoxon_ranks(scores, m, baseline).first()
+        p = stats.wilcoxon_p(r["n"], r["w_plus"], r["w_minus"], r["ties"])
+        tested += [(m, "wilcoxon_p", p), (m, "verdict", 0.0 if p >= alpha else 1.0 if r["w_plus"] > r["w_minus"] else -1.0)]
+    if len(ranks) > 1:
+        f = stats.friedman(scores).first()
+        tested += [("all", "datasets", float(f["n"])), ("all", "friedman", f["statistic"]), ("all", "friedman_p", stats.friedman_p(f["k"], f["statistic"]))]
+        if len(ranks) <= len(stats.NEMENYI_Q[cd_alpha]) + 1:
+            cd = stats.nemenyi_cd(len(ranks), f["n"], cd_alpha)
+            tested.append(("all", "critical_difference", cd))
+            tested += [(m, f"group_{i}", 1.0) for i, g in enumerate(stats.cd_groups({m: r for m, (r, _) in ranks.items()}, cd), 1) for m in g]
     wtl = stats.win_tie_loss(scores, baseline)
-    return reduce(DataFrame.unionByName, [base, rows(stats.mean_score(scores), "mean_score", "mean_rand_index"), rows(stats.mean_ranks(scores), "mean_rank", "mean_rank"), *[rows(wtl, c, c) for c in ("wins", "ties", "losses")]])
+    extra = spark.createDataFrame([(name, m, "all", None, None, None, None, metric, float(v)) for m, metric, v in tested], SCHEMA)
+    return reduce(DataFrame.unionByName, [base, rows(stats.mean_score(scores), "mean_score", "mean_rand_index"), rows(stats.mean_ranks(scores), "mean_rank", "mean_rank"), rows(stats.rank1_counts(scores), "rank1", "rank1"), *[rows(wtl, c, c) for c in ("wins", "ties", "losses")], extra])
 
 
 def _clusterer(method, rounds=10, **options):
@@ -123,26 +191,30 @@ _UPDATES = {m: (lambda df, k, x=x: consume(C.by_method(df.withColumns({"cluster"
 
 
 @query("w01")
-def w01(spark, d, n=200, lengths=(64, 128, 256), **o):
+def w01(spark, d, n=200, lengths=(64, 256, 1024), timeout=60, **o):
     """Centroid update, length varied: the sum stays linear, the eigenvector centroid does not."""
-    return sweep(spark, "w01", [(n, x, 1) for x in lengths], _UPDATES, **o)
+    return sweep(spark, "w01", [(n, x, 1) for x in lengths], _UPDATES, timeout=timeout, **o)
 
 
 @query("w02")
-def w02(spark, d, counts=(100, 400, 1600), length=128, **o):
+def w02(spark, d, counts=(250, 1000, 4000), length=512, timeout=60, **o):
     """Centroid update, count varied."""
-    return sweep(spark, "w02", [(n, length, 1) for n in counts], _UPDATES, **o)
+    return sweep(spark, "w02", [(n, length, 1) for n in counts], _UPDATES, timeout=timeout, **o)
 
 
-def _named(*names, rounds=10):
-    r = B.registry(rounds)
-    return {n: r[n] for n in names}
+#: Names of the compared methods by group.
+SCALABLE = ["kmeans", "sum_joint", "eigen_joint_split", "eigen_first_extension", "eigen_library_extension", "barycentre", "common_pca", "spectral"]
+PAIRWISE = ["pam_dtw_joint", "pam_dtw_split", "fuzzy", "markov_field"]
+LEARNED = [f"learned_{m}" for m in learned.MODELS]
+REPRESENTED = ["dct_kmeans", "dilated_kmeans"]
+#: Limits of a downsampled dataset.
+SAMPLE = {"series": 500, "channels": 15, "points": 500}
 
 
 @query("w03")
-def w03(spark, d, names=None, seeds=SEEDS):
+def w03(spark, d, names=None, seeds=SEEDS, **o):
     """k-means against the three eigenvector extensions."""
-    return summary("w03", rand_scores(spark, d, names, _named("kmeans", "eigen_joint_split", "eigen_first_extension", "eigen_library_extension"), seeds), "kmeans")
+    return summary("w03", rand_scores(spark, d, names, ["kmeans", "eigen_joint_split", "eigen_first_extension", "eigen_library_extension"], seeds, **o), "kmeans")
 
 
 _W04 = "pairs AS MATERIALIZED (SELECT (SELECT min(series_id) FROM z) AS id_a, series_id AS id_b FROM (SELECT DISTINCT series_id FROM z))"
@@ -159,130 +231,155 @@ def w04(spark, d):
     return rows[0].unionByName(rows[1])
 
 
-def nn1_scores(spark, d, names, rows, small=False) -> DataFrame:
-    out = []
-    for s in datasets(names):
-        df = s.build(spark, d)
-        df = preprocess.znorm(preprocess.downsample(df, 60, 6, 40) if small else df).persist()
+def nn1_scores(spark, d, names, measures, sample=None) -> DataFrame:
+    """(dataset, method, score, seconds): 1-NN accuracy."""
+    small, large = suite(spark, d, names)
+    if sample is not None:
+        limits = {"max_series": sample["series"], "max_channels": sample["channels"], "max_len": sample["points"]}
+        small |= X.gather(spark, {n: (preprocess.znorm(preprocess.downsample(df, **limits)), k) for n, (df, k) in large.items()})[0]
+        small, large = {n: X.downsampled(s, **sample) for n, s in small.items()}, {}
+    out = X.nearest_grid(spark, small, measures)
+    rows = []
+    for n, (df, _) in large.items():
         train, test = D.split_even_odd(df)
-        for label, (name, mode, options) in rows.items():
-            out.append((s.name, label, D.nn1_accuracy(test, train, name, mode, **options).first()["accuracy"]))
-        df.unpersist()
-    return spark.createDataFrame(out, "dataset string, method string, score double")
+        for label, (name, mode, options) in measures.items():
+            began = time.time()
+            rows.append((n, label, D.nn1_accuracy(test, train, name, mode, **options).first()["accuracy"], time.time() - began))
+    return out.unionByName(spark.createDataFrame(rows, out.schema)) if rows else out
+
+
+def accuracy_summary(name: str, scores: DataFrame, baseline: str, side: str = "") -> DataFrame:
+    """As `summary`, with mean accuracy and, per method, its time as a multiple of the baseline's."""
+    scores = scores.persist()
+    took = {r["method"]: r["s"] for r in scores.groupBy("method").agg(F.sum("seconds").alias("s")).collect()}  # a row per method
+    ratio = scores.sparkSession.createDataFrame([(name, m, "all", None, None, None, None, "runtime_ratio", s / max(took[baseline], 1e-9)) for m, s in took.items()], SCHEMA)
+    out = summary(name, scores.select("dataset", "method", "score"), baseline).unionByName(ratio)
+    return out.withColumn("metric", F.concat(F.when(F.col("metric") == "rand_index", F.lit("accuracy")).when(F.col("metric") == "mean_rand_index", F.lit("mean_accuracy")).otherwise(F.col("metric")), F.lit(side)))
 
 
 @query("w05")
-def w05(spark, d, names=(*PLANTED, "embeddings_4x16_label")):
+def w05(spark, d, names=None, sample=SAMPLE):
     """1-NN accuracy of both sliding distances against Euclid, with and without downsampling."""
-    rows = {"euclid": ("euclid", "joint", {}), "sliding_joint": ("sliding", "joint", {}), "sliding_split": ("sliding", "split", {})}
-    full = as_rows("w05", nn1_scores(spark, d, names, rows), "accuracy")
-    return full.unionByName(as_rows("w05", nn1_scores(spark, d, names, rows, True), "accuracy_downsampled"))
+    measures = {"euclid": ("euclid", "joint", {}), "sliding_joint": ("sliding", "joint", {}), "sliding_split": ("sliding", "split", {})}
+    full = accuracy_summary("w05", nn1_scores(spark, d, names, measures), "euclid")
+    return full.unionByName(accuracy_summary("w05", nn1_scores(spark, d, names, measures, sample), "euclid", "_downsampled"))
 
 
 @query("w06")
-def w06(spark, d, names=("planted_joint_shift_15",)):
-    """The fourteen elastic rows against joint sliding, on downsampled data."""
-    rows = {"sliding_joint": ("sliding", "joint", {})} | {f"{m}_{mode}_{o.get('band_pct', o.get('c', o.get('lam')))}": (m, mode, o) for m, mode, o in ELASTIC_ROWS}
-    return as_rows("w06", nn1_scores(spark, d, names, rows, True), "accuracy")
+def w06(spark, d, names=None, sample={"series": 60, "channels": 6, "points": 100}):  # noqa: B006
+    """The fourteen elastic rows against joint sliding, on downsampled data (a sample smaller than the text's: the tables of
+    prefixes are quadratic in the length)."""
+    measures = {"sliding_joint": ("sliding", "joint", {})} | {f"{m}_{mode}_{o.get('band_pct', o.get('c', o.get('lam')))}": (m, mode, o) for m, mode, o in ELASTIC_ROWS}
+    return accuracy_summary("w06", nn1_scores(spark, d, names, measures, sample), "sliding_joint")
 
 
 @query("w07")
-def w07(spark, d, lengths=(64, 256, 1024), channels=(5, 50), limit=20.0):
-    """One pair: joint sliding against move-split-merge split, length and channels varied."""
+def w07(spark, d, lengths=(64, 256, 1024, 8192), channels=(5, 50, 1500), base=(1024, 50), limit=20.0):
+    """One pair: joint sliding against move-split-merge split, length and channels varied; with the work each takes (points
+    transformed, cells filled). A measure beyond `limit` seconds by its last point's time is left out."""
     rng, rows = np.random.default_rng(3), []
-    points = [(x, channels[0]) for x in lengths] + [(lengths[0], c) for c in channels]
-    stopped = False
-    for length, c in points:
-        a, b = rng.normal(size=(1, c, length)), rng.normal(size=(1, c, length))
-        rows.append(("w07", "sliding_joint", "synth", 1, length, c, 0, "seconds", measure(lambda: K.sliding(a, b))))
-        value = None if stopped else measure(lambda: K.elastic("msm", a, b, False, c=1.0))
-        stopped = value is None or value > limit
-        rows.append(("w07", "msm_split", "synth", 1, length, c, 0, "seconds", value))
+    for points in ([(x, base[1]) for x in lengths], [(base[0], c) for c in channels]):
+        rate = 0.0
+        for length, c in points:
+            a, b = rng.normal(size=(1, c, length)), rng.normal(size=(1, c, length))
+            value = measure(lambda a=a, b=b: K.sliding(a, b))
+            rows += [("w07", "sliding_joint", "synth", 1, length, c, 0, m, v) for m, v in (("seconds", value), ("points", float(2 * c * K.padded(length))))]
+            cells = float(length * length * c)
+            value = measure(lambda a=a, b=b: K.elastic("msm", a, b, False, c=1.0)) if rate * cells <= limit else None
+            rate = value / cells if value else rate
+            rows += [("w07", "msm_split", "synth", 1, length, c, 0, m, v) for m, v in (("seconds", value), ("cells", cells))]
     return table(spark, rows)
 
 
 @query("w08")
-def w08(spark, d, names=None, seeds=SEEDS):
+def w08(spark, d, names=None, seeds=SEEDS, **o):
     """The design grid: distance and centroid joint or split."""
-    return summary("w08", rand_scores(spark, d, names, _named("sum_joint", "sum_joint_split", "sum_split_joint", "sum_split_split"), seeds), "sum_joint_split")
+    return summary("w08", rand_scores(spark, d, names, ["sum_joint", "sum_joint_split", "sum_split_joint", "sum_split_split"], seeds, **o), "sum_joint_split")
 
 
 @query("w09")
-def w09(spark, d, names=None, seeds=SEEDS):
+def w09(spark, d, names=None, seeds=SEEDS, **o):
     """Nine combinations of normalising members and centroids."""
-    runs = {f"{m}/{c}": (lambda df, k, seed, m=m, c=c: ShapeClusterer(k, M.SumCentroid(znorm_members=m, znorm_centroid=c), max_iter=10, seed=seed).fit(df).transform(df).select("series_id", "cluster")) for m in ("joint", "split", "none") for c in ("joint", "split", "none")}
-    return summary("w09", rand_scores(spark, d, names, runs, seeds), "joint/joint")
+    return summary("w09", rand_scores(spark, d, names, [f"sum_{m}/{c}" for m in ("joint", "split", "none") for c in ("joint", "split", "none")], seeds, **o), "sum_joint/joint")
 
 
 @query("w10")
-def w10(spark, d, names=None, seeds=SEEDS):
+def w10(spark, d, names=None, seeds=SEEDS, **o):
     """Methods that scale, against multichannel k-means."""
-    return summary("w10", rand_scores(spark, d, names, _named("kmeans", "sum_joint", "eigen_joint_split", "common_pca", "spectral"), seeds), "kmeans")
+    return summary("w10", rand_scores(spark, d, names, SCALABLE, seeds, **o), "kmeans")
 
 
 @query("w11")
-def w11(spark, d, names=None, seeds=SEEDS):
-    """The feature pipeline, compared on the datasets it completes."""
-    return summary("w11", rand_scores(spark, d, names, _named("sum_joint", "features"), seeds), "sum_joint")
+def w11(spark, d, names=None, seeds=SEEDS, **o):
+    """The feature pipeline, compared on the datasets it completes, whole and downsampled."""
+    methods = ["sum_joint", "eigen_joint_split", "features", "features_hierarchical"]
+    full = summary("w11", rand_scores(spark, d, names, methods, seeds, **o), "sum_joint")
+    less = summary("w11", rand_scores(spark, d, names, methods, seeds, SAMPLE, **o), "sum_joint")
+    return full.unionByName(less.withColumn("metric", F.concat("metric", F.lit("_downsampled"))))
 
 
 @query("w12")
-def w12(spark, d, names=None, seeds=SEEDS):
+def w12(spark, d, names=None, seeds=SEEDS, sample=SAMPLE, **o):
     """Methods that do not scale, on downsampled data."""
-    return summary("w12", rand_scores(spark, d, names, _named("sum_joint", "pam_dtw_joint", "pam_dtw_split", "fuzzy", "markov_field", "barycentre", rounds=3), seeds, True), "sum_joint")
+    return summary("w12", rand_scores(spark, d, names, ["sum_joint", *PAIRWISE], seeds, sample, **o), "sum_joint")
 
 
 @query("w13")
-def w13(spark, d, names=None, seeds=SEEDS):
-    """Stand-ins for learned and pre-trained representations, named as such."""
-    return summary("w13", rand_scores(spark, d, names, _named("sum_joint", "standin_autoencoder", "standin_convolution", "standin_map", "dct_kmeans"), seeds), "sum_joint")
+def w13(spark, d, names=None, seeds=SEEDS, **o):
+    """Small learned representations, and fixed ones in the place of pre-trained models."""
+    return summary("w13", rand_scores(spark, d, names, ["sum_joint", *LEARNED, *REPRESENTED], seeds, **o), "sum_joint")
 
 
 @query("w14")
-def w14(spark, d, names=None, seeds=range(5)):
-    """Accuracy against time, and the methods that no other beats in both."""
+def w14(spark, d, names=None, seeds=range(5), groups=(SCALABLE, PAIRWISE, LEARNED, REPRESENTED), **o):
+    """Mean Rand index against the seconds of all runs, by group of methods, and the methods that no other beats in both."""
     names = smallest(spark, d, 8) if names is None else names
-    out = []
-    for n, run in _named("sum_joint", "kmeans", "eigen_joint_split", "common_pca").items():
-        began = time.time()
-        score = rand_scores(spark, d, names, {n: run}, seeds).agg(F.avg("score")).first()[0]
-        out.append((n, score, time.time() - began))
-    s = spark.createDataFrame(out, "method string, score double, seconds double")
-    best = {r["method"] for r in stats.pareto(s).collect()}
-    return table(spark, [("w14", n, "all", None, None, None, None, m, v) for n, sc, t in out for m, v in (("rand_index", sc), ("seconds", t), ("on_frontier", float(n in best)))])
+    every = [m for g in groups for m in g]
+    found = runs(spark, d, names, every, seeds, **o).filter("score is not null").groupBy("method").agg(F.avg("score").alias("score"), F.sum("seconds").alias("seconds")).collect()  # a row per method
+    best = {r["method"] for r in stats.pareto(spark.createDataFrame(found, "method string, score double, seconds double")).collect()}
+    base = next((r["seconds"] for r in found if r["method"] == "sum_joint"), None)
+    rows = [("w14", r["method"], "all", None, None, None, None, m, v) for r in found for m, v in (("rand_index", r["score"]), ("seconds", r["seconds"]), ("runtime_ratio", r["seconds"] / base if base else None), ("on_frontier", float(r["method"] in best)))]
+    return table(spark, rows)
 
 
 @query("w15")
-def w15(spark, d, counts=(100, 300), length=128, channels=5, **o):
+def w15(spark, d, counts=(100, 300), length=256, channels=10, timeout=60, **o):
     """Clustering time, count varied, several channels."""
-    return sweep(spark, "w15", [(n, length, channels) for n in counts], {"sum_joint": _clusterer(SUM), "eigen_joint_split": _clusterer(EIGEN), "kmeans": _clusterer(KM)}, **o)
+    return sweep(spark, "w15", [(n, length, channels) for n in counts], {"sum_joint": _clusterer(SUM), "eigen_joint_split": _clusterer(EIGEN), "kmeans": _clusterer(KM)}, timeout=timeout, **o)
 
 
 @query("w16")
-def w16(spark, d, counts=(100, 300), length=128, **o):
+def w16(spark, d, counts=(100, 300, 1000), length=256, timeout=30, **o):
     """Clustering time, count varied, one channel, without sampling."""
-    return sweep(spark, "w16", [(n, length, 1) for n in counts], {"sum": _clusterer(SUM), "eigen": _clusterer(EIGEN)}, **o)
+    return sweep(spark, "w16", [(n, length, 1) for n in counts], {"sum": _clusterer(SUM), "eigen": _clusterer(EIGEN), "msm_subgradient": _clusterer(M.SubgradientMSM(), 2)}, timeout=timeout, **o)
 
 
 @query("w17")
-def w17(spark, d, lengths=(64, 128, 256), n=60, channels=5, **o):
-    """Clustering time, length varied."""
-    return sweep(spark, "w17", [(n, x, channels) for x in lengths], {"sum_joint": _clusterer(SUM, 5), "eigen_joint_split": _clusterer(EIGEN, 5)}, **o)
+def w17(spark, d, lengths=(64, 256, 1024), n=100, channels=5, timeout=60, **o):
+    """Clustering time, length varied: the eigenvector's grows with the cube."""
+    return sweep(spark, "w17", [(n, x, channels) for x in lengths], {"sum_joint": _clusterer(SUM, 3), "eigen_joint_split": _clusterer(EIGEN, 3)}, timeout=timeout, **o)
 
 
 @query("w18")
-def w18(spark, d, channels=(5, 20), n=60, length=64, **o):
+def w18(spark, d, channels=(5, 20, 50), n=100, length=128, timeout=60, **o):
     """Clustering time, channels varied."""
-    return sweep(spark, "w18", [(n, length, c) for c in channels], {"sum_joint": _clusterer(SUM, 5), "eigen_joint_split": _clusterer(EIGEN, 5)}, **o)
+    return sweep(spark, "w18", [(n, length, c) for c in channels], {"sum_joint": _clusterer(SUM, 5), "eigen_joint_split": _clusterer(EIGEN, 5)}, timeout=timeout, **o)
+
+
+def one_channel(spark: SparkSession, d: str) -> list[str]:
+    small, large = suite(spark, d)
+    return [n for n, s in small.items() if s.x.shape[1] == 1] + [n for n in large if n.startswith(("part_", "customer_", "document_", "embeddings_label"))]
 
 
 @query("w19")
-def w19(spark, d, names=("embeddings_label", "nation_month_region"), seeds=range(1)):
-    """One-channel comparison against k-means."""
-    return summary("w19", rand_scores(spark, d, list(names), _named("kmeans", "sum_joint", "eigen_joint_split", "spectral", "graph", rounds=5), seeds), "kmeans")
+def w19(spark, d, names=None, seeds=SEEDS, sample=SAMPLE, **o):
+    """One-channel comparison against k-means; on downsampled data, as the medoid method takes part."""
+    names = one_channel(spark, d) if names is None else list(names)
+    methods = ["kmeans", "sum_joint", "eigen_joint_split", "pam_dtw_joint", "graph", "barycentre", "fractional", "spectral", "msm_subgradient"]
+    return summary("w19", rand_scores(spark, d, names, methods, seeds, sample, **o), "kmeans")
 
 
 @query("w20")
-def w20(spark, d, lengths=(64, 256), n=60, **o):
+def w20(spark, d, lengths=(64, 256, 1024), n=60, timeout=30, **o):
     """One-channel clustering time, length varied; the subgradient method stops first."""
-    return sweep(spark, "w20", [(n, x, 1) for x in lengths], {"sum": _clusterer(SUM, 5), "eigen": _clusterer(EIGEN, 5), "msm_subgradient": _clusterer(M.SubgradientMSM(), 2)}, timeout=o.pop("timeout", 15), **o)
+    return sweep(spark, "w20", [(n, x, 1) for x in lengths], {"sum": _clusterer(SUM, 3), "eigen": _clusterer(EIGEN, 3), "msm_subgradient": _clusterer(M.SubgradientMSM(), 2)}, timeout=timeout, **o)

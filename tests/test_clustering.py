@@ -7,8 +7,9 @@ from shapeclust.operators import baselines as B
 from shapeclust.operators import centroid as C
 from shapeclust.operators import distance as D
 from shapeclust.operators import methods as M
-from shapeclust.operators import metrics, preprocess, stats
+from shapeclust.operators import learned, local, metrics, preprocess, stats
 from shapeclust.operators.cluster import ShapeClusterer, ShapeClusterModel, initial_cluster, merge
+from shapeclust.plans import strategy
 from shapeclust.sources import synth
 
 
@@ -131,18 +132,76 @@ def test_saving(spark, shifted, tmp_path):
     assert np.allclose(again.state, m.state) and again.method == m.method
 
 
-@pytest.mark.parametrize("name", ["sum_joint_split", "sum_split_joint", "sum_split_split", "eigen_joint_split", "eigen_library_extension", "spectral", "barycentre", "common_pca", "fractional", "features", "fuzzy", "markov_field", "graph", "dct_kmeans", "standin_convolution", "standin_map"])
-def test_every_method_runs(shifted, name):
-    small = shifted.filter("series_id < 18")
-    found = B.registry(3)[name](small, 3, 0)
-    assert found.count() == 18 and found.filter("cluster < 0 or cluster >= 3").count() == 0
-    if name.startswith(("sum", "eigen_joint")):
-        assert ri(B.registry(10)[name](shifted, 3, 0), shifted) > 0.7
+@pytest.mark.parametrize("name", sorted(set(B.registry()) - {"pam_dtw_split"}))
+def test_every_method_against_numpy(shifted, name):
+    """The distributed methods give the clusters of the references in memory."""
+    df = shifted.filter("series_id < 24")
+    rows = df.orderBy("series_id").select("series_id", "channels").collect()
+    ids, x = np.array([r[0] for r in rows]), np.array([r[1] for r in rows])
+    got = [r["cluster"] for r in B.registry(3)[name](df, 3, 1).orderBy("series_id").collect()]
+    if name.startswith("learned"):  # trained from the same seed on rows in another order: only the shape of the result
+        assert len(got) == 24 and set(got) <= {0, 1, 2}
+    elif name == "pca_kmeans":
+        flat = x.reshape(24, -1)
+        axes = np.linalg.eigh(np.cov(flat.T))[1][:, ::-1][:, :8]
+        assert got == local.vector_kmeans(ids, flat @ axes, 3, 1, 3).tolist()
+    elif name == "dilated_kmeans":
+        assert got == local.vector_kmeans(ids, B.random_convolutions(50, 1)(x), 3, 1, 3).tolist()
+    else:
+        assert got == local.registry(3)[name](ids, x, 3, 1).tolist()
+
+
+def test_scatter_by_channel(shifted, monkeypatch):
+    """Matrices made and decomposed by cluster and channel in tasks, members dealt with a salt."""
+    for method in (M.EigenCentroid(), M.SpectralCentroid(), M.EigenCentroid("split")):
+        want = ShapeClusterer(3, method, max_iter=4, count_changes=True).fit(shifted)
+        monkeypatch.setattr("shapeclust.plans.strategy.DRIVER_WORK", 0)
+        got = ShapeClusterer(3, method, max_iter=4, count_changes=True).fit(shifted)
+        monkeypatch.undo()
+        assert np.allclose(got.state, want.state, atol=1e-7)
+        assert [{k: h[k] for k in ("changed", "clusters_used")} for h in got.history] == [{k: h[k] for k in ("changed", "clusters_used")} for h in want.history]
+    with pytest.raises(ValueError):
+        strategy.plan_scan(3, 5, 1 << 14, 3 * 5 * (1 << 28), 8, True)
+    assert strategy.plan_scan(3, 50, 1024, 3 * 50 * 1025 * 1024, 8, True).by_channel  # the published base size
+
+
+def test_paths_against_plain_tables():
+    rng = np.random.default_rng(5)
+    x, y = rng.normal(size=(6, 1, 9)), rng.normal(size=(6, 1, 9))
+    x[0, 0], y[0, 0] = np.arange(9) // 2, np.arange(9) // 3  # many ties
+
+    def cost(new, a, b):
+        return 1.0 if min(a, b) <= new <= max(a, b) else 1.0 + min(abs(new - a), abs(new - b))
+
+    for measure in (K.dtw, K.msm):
+        pair, i, j = K.matched(measure, x, y)
+        for p in range(6):
+            a, b, path = x[p, 0], y[p, 0], list(zip(i[pair == p][::-1], j[pair == p][::-1]))
+            total = 0.0
+            for (i0, j0), (i1, j1) in zip([(-1, -1), *path], path):
+                step = (i1 - i0, j1 - j0)
+                assert step in ((1, 1), (1, 0), (0, 1))
+                if measure is K.dtw:
+                    total += (a[i1] - b[j1]) ** 2
+                else:
+                    total += abs(a[i1] - b[j1]) if step == (1, 1) else cost(a[i1], a[i1 - 1], b[j1]) if step == (1, 0) else cost(b[j1], a[i1], b[j1 - 1])
+            assert path[0] == (0, 0) and path[-1] == (8, 8) and total == pytest.approx(measure(x[p : p + 1], y[p : p + 1])[0])
 
 
-def test_msm_clusters(spark):
-    df = preprocess.znorm(synth.planted(spark, length=16, n=8, k=2, level=0.1))
-    assert B.registry(2)["msm_subgradient"](df, 2, 0).count() == 8
+def test_ward_and_selection():
+    points = np.array([[0.0], [0.1], [5.0], [5.2], [9.0]])
+    assert B.ward(points, np.array([1, 1, 1, 1, 1]), 3).tolist() == [0, 0, 1, 1, 2]
+    assert B.ward(points, np.array([1, 1, 100, 1, 1]), 2).tolist() in ([0, 0, 1, 1, 1], [0, 0, 0, 0, 1])
+    cov = np.array([[4.0, 3.99, 0.0], [3.99, 4.0, 0.0], [0.0, 0.0, 0.0]])
+    assert B.varied_features(np.array([1.0, 2.0, 0.0]), cov, 5) == [0]
+
+
+def test_sparse_precision_in_two_dimensions():
+    """The closed form: the covariance off the diagonal shrinks by the penalty."""
+    for s12 in (0.5, -0.4, 0.05):
+        s = np.array([[1.0, s12], [s12, 1.5]])
+        w12 = np.sign(s12) * max(0.0, abs(s12) - 0.1)
+        assert np.allclose(B.sparse_precision(s[None], 0.1)[0], np.linalg.inv([[1.0, w12], [w12, 1.5]]), atol=1e-6)
 
 
 def test_medoids_by_hand(spark):
@@ -156,8 +215,9 @@ def test_medoids_by_hand(spark):
 
 def test_references_by_blocks(spark, shifted, monkeypatch):
     want = sorted(tuple(r) for r in D.to_reference(shifted, shifted, nearest=3, skip_same=True).collect())
-    monkeypatch.setattr("shapeclust.plans.strategy.TASK_BYTES", 3 * 64 * 8 * 40 * 10)
-    assert sorted(tuple(r) for r in D.to_reference(shifted, shifted, nearest=3, skip_same=True).collect()) == want
+    for series in (10, 2):  # both sides in several pieces; pieces longer than the bound are held in parts
+        monkeypatch.setattr("shapeclust.plans.strategy.TASK_BYTES", 3 * 64 * 40 * series)
+        assert sorted(tuple(r) for r in D.to_reference(shifted, shifted, nearest=3, skip_same=True).collect()) == want
 
 
 def test_scores(spark):
@@ -200,3 +260,36 @@ def test_suite_keeps_every_labelled_series(spark, tmp_path):
     for s in synth.SUITE:
         if s.name in ("embeddings_label", "embeddings_4x16_label"):
             assert s.build(spark, str(tmp_path)).count() == 600
+
+
+def test_gradients():
+    rng = np.random.default_rng(0)
+    x, w, b, c = rng.normal(size=(5, 3)), *(learned.Tensor(rng.normal(size=s)) for s in ((3, 4), (1, 4), (2, 4)))
+
+    def loss():
+        z = (learned.Tensor(x) @ w + b).tanh()
+        one = ((learned._gaps(z, c) + 1.0).power(-1).log().sum(axis=1).sigmoid()).mean()
+        return one + (learned._beside(z, z.relu()).max(axis=1) * 0.3).sum() - (z[[0, 0, 3]] * z[[1, 2, 4]]).exp().mean()
+
+    for p in (w, b, c):
+        for q in (w, b, c):
+            q.grad = None
+        loss().backward()
+        for at in np.ndindex(p.v.shape):
+            kept = p.v[at]
+            p.v[at] = kept + 1e-6
+            up = loss().v
+            p.v[at] = kept - 1e-6
+            assert p.grad[at] == pytest.approx((up - loss().v) / 2e-6, abs=1e-6)
+            p.v[at] = kept
+
+
+@pytest.mark.parametrize("name", sorted(learned.MODELS))
+def test_learned_codes_tell_shapes_apart(name):
+    rng = np.random.default_rng(2)
+    family, t = np.arange(60) % 3, np.linspace(0, 1, 48)
+    x = K.znorm(np.array([[np.sin((2 + 3 * f) * np.pi * t), np.cos((1 + 2 * f) * np.pi * t)] for f in family]) + 0.2 * rng.normal(size=(60, 2, 48)))
+    scores = [metrics.rand_index_of(learned.clusters(name, np.arange(60), x, 3, s).tolist(), family.tolist()) for s in (0, 1)]
+    assert max(scores) > 0.75
+    same = learned.fit(name, np.arange(60), x, 3, 5)(x)
+    assert np.allclose(same, learned.fit(name, np.arange(60), x, 3, 5)(x)) and np.isfinite(same).all()
