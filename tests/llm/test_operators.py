@@ -499,3 +499,62 @@ def test_codec(docs, rows, empty):
         assert (got[i]["n_tokens"], got[i]["ids_sha256"]) == (len(ids), hashlib.sha256(" ".join(map(str, ids)).encode()).hexdigest())
         assert got[i]["decoded_sha256"] == hashlib.sha256((t or "").encode()).hexdigest() and got[i]["round_trip"]
     assert bpe.encode_and_decode(empty, vocabulary("byte_bpe_50k.tiktoken"), pattern()).count() == 0
+
+
+# every operator: repeated rows, clashing columns, long texts
+
+
+LONG = "verbose " * 30_000
+
+
+@pytest.fixture(scope="module")
+def odd(spark):
+    """Rows twice, an id twice with different texts, no id, and columns named like inner ones."""
+    rows = [(1, "one two three four five"), (1, "one two three four five"), (2, None), (3, ""), (4, LONG), (5, "same id"), (5, "other text of it"), (None, "no id")]
+    return spark.createDataFrame([(i, t, "clash", 7.0, 1) for i, t in rows], DOCS + ", fingerprint string, score double, predicted int")
+
+
+def test_odd_rows_in_the_language_model(odd):
+    got = ngram_lm.score_documents(odd).collect()
+    tokens = {"one two three four five": 6, None: 1, "": 1, LONG: 30_001, "same id": 3, "other text of it": 5, "no id": 3}
+    assert sorted(r["n_tokens"] for r in got) == sorted([6, 6, 1, 1, 30_001, 3, 5, 3])
+    learnt = [(i, t) for i, t in [(1, "one two three four five")] * 2 + [(2, None), (3, ""), (4, LONG), (5, "same id"), (5, "other text of it")] if zlib.crc32(str(i).encode()) % 10]
+    assert {r["train_tokens"] for r in got} == {sum(tokens[t] for _, t in learnt)}  # repeated rows count each
+    twice = [r["score"] for r in got if r["doc_id"] == 1]
+    assert len(twice) == 2 and twice[0] == twice[1] and [r["held_out"] for r in got if r["doc_id"] is None] == [True]
+
+
+def test_odd_rows_in_the_classifiers(odd, spark):
+    labels = spark.createDataFrame([(1, 1, 0), (1, 1, 0), (2, 0, 1), (4, 1, 0), (5, 0, 1), (None, 1, 1)], "doc_id long, quality int, toxic int")
+    for out in (rule_ensemble.score_quality(odd, labels), toxicity.score_toxicity(odd, labels)):
+        got = out.collect()
+        assert len(got) == 8 and all(0 <= r["score"] <= 1 for r in got) and len({r["score"] for r in got if r["doc_id"] == 1}) == 1
+        assert {r["doc_id"] for r in got if r["doc_id"] in (2, 3)} == {2, 3} and len({r["score"] for r in got if r["doc_id"] in (2, 3)}) == 1
+    for out in (rule_ensemble.keep_quality(odd, labels), toxicity.drop_toxic(odd, labels)):
+        assert out.columns == odd.columns and {r["fingerprint"] for r in out.collect()} <= {"clash"}
+
+
+def test_odd_rows_in_packing_and_codec(odd):
+    paths = vocabulary("byte_bpe_50k.json"), vocabulary("byte_bpe_50k.tiktoken"), pattern()
+    library, (_, coder, _) = Tokenizer.from_file(paths[0]), machine()
+    rows = [r for r in odd.select("doc_id", "text").collect()]
+    packed = packing.pack_documents(odd, 256, *paths).collect()
+    assert sum(r["length"] for r in packed) == sum(len(library.encode(t or "", add_special_tokens=False).ids) + 1 for _, t in rows)
+    bins = collections.defaultdict(int)
+    for r in packed:
+        bins[r["sequence_id"]] += r["length"]
+    assert max(bins.values()) <= 256
+    coded = bpe.encode_and_decode(odd, paths[1], paths[2]).collect()
+    assert sorted(r["n_tokens"] for r in coded) == sorted(len(coder.encode_ordinary(t or "")) for _, t in rows) and all(r["round_trip"] for r in coded)
+
+
+def test_odd_rows_in_near_duplicates(odd):
+    got = near_dedup.near_duplicates(odd).collect()
+    assert len(got) == 8 and {r["component_id"] for r in got if r["doc_id"] in (2, 3)} == {2}
+    assert len(near_dedup.keep_first(odd).collect()) == len({r["component_id"] for r in got if r["doc_id"] is not None}) + 1 + sum(1 for c in {5} if len({r["fingerprint"] for r in got if r["doc_id"] == c}) == 2)
+
+
+def test_repeated_pages(spark):
+    urls = ["http://a.net/", "http://a.net/", None, "http://" + "b" * 50_000 + ".org/fr/"]
+    df = spark.createDataFrame([(1, u, "clash", "clash") for u in urls], "page_id long, url string, host string, rule string")
+    assert sorted(r["verdict"] for r in url_filter.filter_urls(df, RULES).collect()) == ["allow", "allow", "block", "block"]

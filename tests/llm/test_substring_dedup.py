@@ -4,25 +4,31 @@ import random
 import numpy as np
 import pytest
 
-from shapeclust.llm.run_index import RunIndex
+from shapeclust.llm.run_index import RunIndex, suffix_array
 from shapeclust.llm.substring_dedup import cut_repeats, remove_repeats
 
 
-def brute_force(docs, window=100):
-    """Windows by dictionary, in order of id and start."""
+def removed_bytes(docs, window=100):
+    """Per id, which bytes go: windows by dictionary, in order of id and start."""
     first, out = {}, {}
     rows = [(i, (t or "").encode()) for i, t in sorted({d for d in docs if d[0] is not None}, key=lambda d: d[0])]
     for i, t in rows:
         for s in range(len(t) - window + 1):
             first.setdefault(t[s : s + window], (i, s))
     for i, t in rows:
-        gone = np.zeros(len(t), dtype=bool)
+        out[i] = np.zeros(len(t), dtype=bool)
         for s in range(len(t) - window + 1):
             if first[t[s : s + window]] != (i, s):
-                gone[s : s + window] = True
+                out[i][s : s + window] = True
+    return out
+
+
+def brute_force(docs, window=100):
+    out, texts = {}, {i: (t or "").encode() for i, t in docs}
+    for i, gone in removed_bytes(docs, window).items():
         edges = np.diff(np.concatenate([[0], gone.astype(int), [0]]))
-        left = bytes(b for b, g in zip(t, gone) if not g)
-        out[i] = (len(t), int(gone.sum()), int((edges == 1).sum()), hashlib.sha256(left).hexdigest())
+        left = bytes(b for b, g in zip(texts[i], gone) if not g)
+        out[i] = (len(texts[i]), int(gone.sum()), int((edges == 1).sum()), hashlib.sha256(left).hexdigest())
     return out
 
 
@@ -77,3 +83,28 @@ def test_edges(spark):
     got = sorted((r[0], r[1], r[2]) for r in out.collect() if r[1] is not None)
     assert [g[0] for g in got] == [1, 1, 2] and got[0] == got[1] and len(got[2][1]) < 60
     assert [tuple(r) for r in out.filter("text is null").collect()] == [(3, None, 3)]
+
+
+def test_long_texts(spark):
+    """Passages repeat far apart inside one long text and across long texts; slices of the scan hold one text each."""
+    rng = random.Random(11)
+    word = lambda: "".join(rng.choice("abcdefghij") for _ in range(6))
+    text = lambda n: " ".join(word() for _ in range(n))
+    passage, other = text(60), text(300)
+    docs = [(1, text(9000) + passage + text(9000) + passage + text(50)), (2, other + text(8000) + passage), (3, text(2000) + other), (4, "q" * 40_000)]
+    got = {r[0]: tuple(r)[1:] for r in remove_repeats(spark.createDataFrame(docs, "doc_id long, text string").repartition(3)).collect()}
+    assert got == brute_force(docs)
+
+
+def test_suffix_arrays():
+    rng = np.random.default_rng(4)
+    for depth in (4, 8, 16):
+        text = np.concatenate([rng.integers(20, 23, size=60), [0], rng.integers(20, 22, size=50), [1], np.full(40, 21), [2]])
+        order, ranks = suffix_array(text, depth)
+        want = sorted(range(len(text)), key=lambda i: text[i:].tolist())
+        assert order.tolist() == want
+        half = 1 << (depth.bit_length() - 1)
+        heads = [tuple(text[i : i + half].tolist()) for i in range(len(text))]
+        for i in range(0, len(text), 3):
+            for j in range(0, len(text), 7):
+                assert (ranks[i] == ranks[j]) == (heads[i] == heads[j])
