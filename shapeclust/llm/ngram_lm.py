@@ -1,4 +1,7 @@
-"""Interpolated modified Kneser-Ney bigram model, counted in Spark, kept as sorted hash arrays that workers map.
+"""Interpolated modified Kneser-Ney model, counted in Spark, kept as sorted hash arrays that workers map.
+
+`order` is two by default, or three (`trigram_lm`): the longer context predicts better and takes several times the disk
+(README). What follows is of order two.
 
 Counting. Tokens are words (A-Z lower-cased) and one end per document; the first token follows a start mark. Each chunk
 of documents counts its distinct pairs and deals them by the pair's hash, so no word or pair is hot anywhere: packed
@@ -7,12 +10,11 @@ bucket index over the leading bits, the next 32 bits of each and its count. What
 distinct words before, distinct words after by count one, two, more) is dealt by word and written as word shards, sorted
 by hash too. All shards lie in the shared folder; a worker maps them and touches only the pages it needs.
 
-Order two is a parameter of neither quality nor time but of disk: three needs more than four times the input (README).
-
 Probability of b after a: (c - D(c)) / n(a) + g(a) * P(b), with P(b) = (k - E(k)) / K + G / (V + 1) over k distinct words
 before b; D and E are the modified discounts of their level. After an unseen word it is P(b); an unseen b has k = 0.
-Null and empty texts are one end token. Rows without an id are scored, never learnt from. With nothing to learn from,
-every probability is one.
+Null and empty texts are one end token; texts of any length are read whole. Repeated rows are learnt from and scored each.
+Rows without an id are scored, never learnt from. Other columns are not read, whatever their names. With nothing to learn
+from, every probability is one; an empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -31,7 +33,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import crc_mod, local_of, parallelism, scratch, whole_groups
+from .common import crc_mod, local_of, parallelism, scratch, tidy, whole_groups
 
 _MASK = (1 << 48) - 1
 END, START = (xxhash.xxh3_64_intdigest(m) & _MASK for m in (b"the end", b"the start"))  # words hold no space
@@ -386,17 +388,21 @@ def fit(docs: DataFrame, folds: int | None = 10, id_col: str = "doc_id", text_co
     return uri, parts, word_parts, tuple(totals.items())
 
 
-def score_documents(docs: DataFrame, folds: int = 10, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def score_documents(docs: DataFrame, folds: int = 10, id_col: str = "doc_id", text_col: str = "text", order: int = 2) -> DataFrame:
     """Per document: id, held_out, n_tokens, n_known, train_tokens, base_score, score, perplexity."""
-    uri, parts, word_parts, totals = fit(docs, folds, id_col, text_col)
+    from . import trigram_lm
+
+    if order not in (2, 3):
+        raise ValueError("the order is two or three")
+    uri, parts, word_parts, totals = (fit if order == 2 else trigram_lm.fit)(docs, folds, id_col, text_col)
     train = dict(totals)["tokens"]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        model = _model(uri, parts, word_parts, totals)
+        model = (_model if order == 2 else trigram_lm.model)(uri, parts, word_parts, totals)
         for ids, hashes, flat, bounds in _token_chunks(batches, 400_000):
             known, base, score = model.score(hashes, flat, bounds)
             n = np.diff(bounds)
             held = [i is None or crc_mod(i, folds) == 0 for i in ids]
             yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(held), pa.array(n), pa.array(known), pa.array(np.full(len(n), train, np.int64)), pa.array(base), pa.array(score), pa.array(10 ** (-score / n))], names=[id_col, "held_out", "n_tokens", "n_known", "train_tokens", "base_score", "score", "perplexity"])
 
-    return docs.select(F.col(id_col).cast("bigint").alias(id_col), text_col).mapInArrow(run, f"{id_col} bigint, held_out boolean, n_tokens bigint, n_known bigint, train_tokens bigint, base_score double, score double, perplexity double")
+    return docs.select(F.col(id_col).cast("bigint").alias(id_col), text_col).mapInArrow(tidy(run), f"{id_col} bigint, held_out boolean, n_tokens bigint, n_known bigint, train_tokens bigint, base_score double, score double, perplexity double")

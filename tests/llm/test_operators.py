@@ -208,6 +208,43 @@ def test_counts_base_and_sum_of_probabilities(docs, rows, spark, empty):
     assert lone["train_tokens"] == 0 and lone["score"] == 0
 
 
+def test_third_order_by_hand(docs, rows, spark, empty):
+    got = {r["doc_id"]: r for r in ngram_lm.score_documents(docs, order=3).collect()}
+    tokens = {i: (t or "").encode().lower().split() + [None] for i, t in rows}
+    train = [i for i in tokens if zlib.crc32(str(i).encode()) % 10]
+    n = collections.Counter(g for i in train for g in zip([0, 0, *tokens[i]], [0, *tokens[i]], tokens[i]))
+    c = collections.Counter(w for i in train for w in tokens[i])
+    k = collections.Counter((b, w) for _, b, w in n)
+    before = collections.Counter(w for _, w in k)
+    few = lambda i, counts: sum(x == i for x in counts)
+    top, middle, low = ([0, *ngram_lm.discounts(*(few(i, x.values()) for i in (1, 2, 3, 4)))] for x in (n, k, before))
+    sums = {}
+    for grams, d, cut in ((n, top, 2), (k, middle, 1)):
+        for g, m in grams.items():
+            s = sums.setdefault(g[:cut], [0, 0.0])
+            s[0] += m
+            s[1] += d[min(m, 3)]
+
+    def prob(a, b, w):
+        p = max(before[w] - low[min(before[w], 3)], 0) / len(k) + sum(low[min(m, 3)] for m in before.values()) / len(k) / (len(c) + 1)
+        for grams, d, g in ((k, middle, (b, w)), (n, top, (a, b, w))):
+            s = sums.get(g[:-1])
+            p = max(grams[g] - d[min(grams[g], 3)], 0) / s[0] + s[1] / s[0] * p if s else p
+        return p
+
+    for i in list(tokens)[::3]:
+        ws = tokens[i]
+        assert got[i]["train_tokens"] == sum(c.values()) and got[i]["n_known"] == sum(w in c for w in ws)
+        assert got[i]["score"] == pytest.approx(sum(np.log10(prob(*g)) for g in zip([0, 0, *ws], [0, *ws], ws)))
+    a, b = tokens[0][0], tokens[0][1]
+    assert sum(prob(a, b, w) for w in c) + prob(a, b, "unseen") == pytest.approx(1)
+    two = {r["doc_id"]: r for r in ngram_lm.score_documents(docs).collect()}
+    assert all(got[i][f] == pytest.approx(two[i][f]) for i in got for f in ("base_score", "n_tokens", "n_known"))
+    assert ngram_lm.score_documents(empty, order=3).count() == 0
+    with pytest.raises(ValueError):
+        ngram_lm.score_documents(docs, order=4)
+
+
 def test_packed_pairs():
     a, b, n = np.array([1, 1, 5], np.uint64), np.array([9, 2**47, 3], np.uint64), np.array([1, 255, 70_000])
     assert [x.tolist() for x in ngram_lm.unpack_pairs(ngram_lm.pack_pairs(a, b, n))] == [x.tolist() for x in (a, b, n)]
