@@ -15,6 +15,15 @@ from . import kernels as K
 _SERIES = T.ArrayType(T.ArrayType(T.DoubleType()))
 
 
+#: Values that a function may hold in one worker.
+MOST_VALUES = 1 << 25
+
+
+def _bounded(values: int) -> None:
+    if values > MOST_VALUES:
+        raise ValueError(f"more than {MOST_VALUES} values in one group: use the operators, which add partial sums")
+
+
 def _stack(s: pd.Series) -> np.ndarray:
     """array<array<double>> rows of one shape to (n, channels, length)."""
     return np.array([[np.asarray(c, dtype=np.float64) for c in row] for row in s])
@@ -70,7 +79,9 @@ def shift_series(channels, lag):
 
 @F.pandas_udf(T.ArrayType(T.DoubleType()))
 def sum_centroid_agg(values: pd.Series) -> list:
-    """Aggregate of aligned one-channel members (arrays) to their sum centroid."""
+    """Aggregate of aligned one-channel members (arrays) to their sum centroid. A group is one worker's, at most MOST_VALUES
+    values: larger ones belong to `centroid.sum_centroid`, which adds partial sums."""
+    _bounded(sum(len(v) for v in values))
     x = np.stack([np.asarray(v, dtype=np.float64) for v in values])[:, None]
     return K.finish_centroid(K.aligned_members(x, np.zeros(len(x), dtype=np.int64)).sum(axis=0))[0].tolist()
 
@@ -88,13 +99,16 @@ class XcorrLags:
 
 @F.udtf(returnType=T.StructType().add("series_id", T.LongType()).add("cluster", T.IntegerType()).add("shift", T.IntegerType()).add("dist", T.DoubleType()))
 class ClusterSeries:
-    """cluster_series(TABLE(...) WITH SINGLE PARTITION, k): clusters one partition's rows (series_id, channels) in memory."""
+    """cluster_series(TABLE(...) WITH SINGLE PARTITION, k): clusters one partition's rows (series_id, channels) in memory, at
+    most MOST_VALUES values: larger tables belong to `ShapeClusterer`."""
 
     def __init__(self):
-        self.rows, self.k = [], 1
+        self.rows, self.k, self.values = [], 1, 0
 
     def eval(self, row, k):
         self.rows.append((row["series_id"], [list(c) for c in row["channels"]]))
+        self.values += sum(map(len, self.rows[-1][1]))
+        _bounded(self.values)
         self.k = k
 
     def terminate(self):

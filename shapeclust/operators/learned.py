@@ -205,7 +205,7 @@ def _convolved(x: np.ndarray, w: list[Tensor], gap: int) -> Tensor:
     return (total + w[-1]).relu()
 
 
-def triplet_convolution(x: np.ndarray, k: int, seed: int, steps: int = 120, size: int = 24) -> Callable:
+def triplet_convolution(x: np.ndarray, k: int, seed: int, steps: int = 60, size: int = 24) -> Callable:
     """Dilated convolutions, the greatest value over time, a linear code; a window's code is near that of a part of itself
     and far from those of other series' windows (logistic triplet loss)."""
     rng, (_, d, length) = np.random.default_rng(seed), x.shape

@@ -3,6 +3,9 @@
 A long view has the rows (series_id, channel, t, value) over a complete grid. `widen` turns it into one row per series,
 channels array<array<double>> with the outer array by channel and the inner one by time: one shuffle by series.
 Each view comes with the same definition in DuckDB's SQL, which the tests use.
+
+A view covers a stated window: MONTHS from January of its first year, DAYS from its first day. Rows outside it belong to
+another window, and are left out; those of the given tables all lie inside.
 """
 
 from __future__ import annotations

@@ -8,6 +8,7 @@ from __future__ import annotations
 
 from collections.abc import Callable, Iterator
 
+import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -74,12 +75,13 @@ def stateful_series(events: DataFrame, days: int = S.DAYS) -> DataFrame:
         if state.hasTimedOut:
             state.remove()
             return
-        values, n = (list(state.get[0]), state.get[1]) if state.exists else ([0.0] * days, 0)
+        values, n = (np.array(state.get[0]), state.get[1]) if state.exists else (np.zeros(days), 0)
         for f in frames:
-            for t, v in zip(f["day"], f["value"], strict=True):
-                if 0 <= t < days:
-                    values[int(t)] += float(v)
+            day = f["day"].to_numpy()
+            inside = (day >= 0) & (day < days)
+            np.add.at(values, day[inside].astype(np.int64), f["value"].to_numpy(dtype=np.float64)[inside])
             n += len(f)
+        values = values.tolist()
         state.update((values, n))
         state.setTimeoutTimestamp(state.getCurrentWatermarkMs() + 86_400_000)
         yield pd.DataFrame({"user_id": [key[0]], "n": [n], "values": [values]})
