@@ -36,7 +36,14 @@ def materialise(df: DataFrame, label: str) -> DataFrame:
     """Write to the shared folder and read again: cuts the lineage, and the rows outlive any executor."""
     path = scratch(df.sparkSession, label)
     df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    out = df.sparkSession.read.schema(df.schema).parquet(path)
+    out.scratch_path = path
+    return out
+
+
+def discard(df: DataFrame) -> None:
+    """Deletes what `materialise` wrote for a table that nothing reads any more."""
+    drop_path(df.sparkSession, df.scratch_path)
 
 
 def drop_path(spark: SparkSession, path: str) -> None:

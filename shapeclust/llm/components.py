@@ -7,7 +7,7 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import materialise
+from .common import discard, materialise
 
 
 def forest(close_of, n: int, m: int, same: bool, block: int = 512) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
@@ -73,7 +73,8 @@ def components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
     for _ in range(max_rounds):
         if before[0] == 0:
             break
-        now = materialise(_stars(_stars(now, True), False), "edges")
+        past, now = now, materialise(_stars(_stars(now, True), False), "edges")
+        discard(past)
         after = mark(now)
         if after == before:
             break
