@@ -1,11 +1,16 @@
-"""The corpus pipeline: quality, toxicity, near-duplicates, repeated passages, packing."""
+"""The corpus pipeline: quality, toxicity, near-duplicates, repeated passages, packing.
+
+Every stage takes null, empty and very long texts, repeated rows, rows without an id, empty tables and columns of any name
+as its operator says; all but the last keep the columns. Null and empty texts are judged as texts without words. Rows
+without an id pass the near-duplicate stage and lose no passage. Intermediate tables lie in the shared folder.
+"""
 
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
 from shapeclust.llm import near_dedup, packing, rule_ensemble, substring_dedup, toxicity
-from shapeclust.llm.common import scratch
+from shapeclust.llm.common import drop_path, scratch
 from shapeclust.llm.queries import CAPACITY, pattern, table, vocabulary
 
 
@@ -36,16 +41,19 @@ def pack(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 STAGES = [("quality", quality), ("toxicity", toxic), ("near_duplicates", near_duplicates), ("repeated_passages", repeated_passages), ("packing", pack)]
-ORACLE_SQL = None  # no stage can be said in SQL; tests/llm compares with brute force
+ORACLE_SQL = None  # no stage can be said in SQL; tests/llm/test_pipeline.py compares each with a version by hand
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     """All stages over documents, each written as Parquet and read again."""
-    docs = table(spark, sf_dir, "documents")
+    docs, before = table(spark, sf_dir, "documents"), None
     for i, (name, stage) in enumerate(STAGES):
         docs = stage(spark, docs, sf_dir)
         if i < len(STAGES) - 1:
             path = scratch(spark, name)
             docs.write.parquet(path)
             docs = spark.read.parquet(path)
+            if before:
+                drop_path(spark, before)  # a stage reads its predecessor's rows only
+            before = path
     return docs
