@@ -60,16 +60,21 @@ def unused(name: str, columns: set[str]) -> str:
     return name
 
 
+def give_back() -> None:
+    """Gives this process' freed memory back to the system."""
+    pa.default_memory_pool().release_unused()
+    with contextlib.suppress(OSError, AttributeError):
+        ctypes.CDLL(None).malloc_trim(0)
+
+
 def tidy(run):
-    """For mapInArrow: gives freed memory back to the system when a task ends; workers that wait would keep it."""
+    """For mapInArrow: gives freed memory back when a task ends; workers that wait would keep it."""
 
     def wrapped(batches):
         try:
             yield from run(batches)
         finally:
-            pa.default_memory_pool().release_unused()
-            with contextlib.suppress(OSError, AttributeError):
-                ctypes.CDLL(None).malloc_trim(0)
+            give_back()
 
     return wrapped
 

@@ -140,7 +140,7 @@ def _local(window: int, k: int, most: int):
             rows = [(i, t) for i, t in zip(ids, texts, strict=True) if i is not None and t and len(t) >= window]
             while rows:
                 size, take = 0, 0
-                while take < len(rows) and (take == 0 or size + len(rows[take][1]) <= 1 << 21):
+                while take < len(rows) and (take == 0 or size + len(rows[take][1]) <= 1 << 20):
                     size, take = size + len(rows[take][1]), take + 1
                 part, rows = rows[:take], rows[take:]
                 raw = b"".join(t for _, t in part)
@@ -362,7 +362,7 @@ def _release(spark: SparkSession) -> None:
     spark._jvm.System.gc()
 
 
-def repeated_spans(docs: DataFrame, window: int = 100, k: int = 32, most: int = 8192, chunk: int = 1_000_000, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def repeated_spans(docs: DataFrame, window: int = 100, k: int = 32, most: int = 8192, chunk: int = 500_000, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(doc, lo, hi): byte spans, possibly overlapping, whose union per document is what is covered by repeats."""
     if k & (k - 1) or not 0 < k < window or (window - k) // 2 < k:
         raise ValueError("k must be a power of two, at most half of window - k")

@@ -24,7 +24,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import tidy
+from .common import give_back, tidy
 from .rule_ensemble import training_rows
 
 _WORD = re.compile(r"[^\W\d_]+")
@@ -51,24 +51,24 @@ class LinearModel:
 
     @classmethod
     def fit(cls, rows: list[np.ndarray], dense: np.ndarray, y: np.ndarray, keep: int = 1500, least: int = 3, l2: float = 0.02, rounds: int = 300) -> LinearModel:
-        """Words are kept by their chi-square against the label; then gradient descent with momentum."""
+        """Rows hold numbers of words. Words are kept by their chi-square against the label; then gradient descent with momentum."""
         share = (y.sum() + 0.5) / (len(y) + 1) if len(y) else 0.5
         none = cls(np.zeros(0, np.uint64), np.zeros(0), np.zeros(dense.shape[1]), float(np.log(share / (1 - share))))
         if not len(y) or y.min() == y.max():
             return none
-        flat = np.concatenate(rows) if rows else np.zeros(0, np.uint64)
-        owner = np.repeat(np.arange(len(rows)), [len(r) for r in rows])
-        keys, at = np.unique(flat, return_inverse=True)
-        n = np.bincount(at, minlength=len(keys))
-        hit = np.bincount(at, y[owner], minlength=len(keys))
+        flat = np.concatenate(rows) if rows else np.zeros(0, np.int32)
+        owner = np.repeat(np.arange(len(rows), dtype=np.int32), [len(r) for r in rows])
+        n = np.bincount(flat)
+        hit = np.bincount(flat[y[owner] > 0], minlength=len(n))
         expect = n * y.mean()
         chi = np.where(n >= least, (hit - expect) ** 2 / (expect * (1 - y.mean()) * (1 - n / (len(y) + 1)) + 1e-9), -1)
         chosen = np.sort(np.argsort(-chi, kind="stable")[:keep])
         chosen = chosen[chi[chosen] > 3.84]
-        place = np.full(len(keys), -1)
+        place = np.full(len(n), -1, dtype=np.int32)
         place[chosen] = np.arange(len(chosen))
-        used = place[at] >= 0
-        r, c = owner[used], place[at[used]]
+        used = place[flat] >= 0
+        r, c = owner[used], place[flat[used]]
+        del flat, owner, used
         w, d, b = np.zeros(len(chosen)), np.zeros(dense.shape[1]), none.intercept
         vel = [np.zeros_like(w), np.zeros_like(d), 0.0]
         mass = np.maximum(n[chosen] / len(y), 1 / len(y))  # per-word curvature, so rare words learn as fast
@@ -77,18 +77,34 @@ class LinearModel:
             grads = [(np.bincount(c, err[r], minlength=len(w)) / len(y) + l2 * w * mass) / (mass * 2), dense.T @ err / len(y) + l2 * d, err.mean()]
             vel = [0.9 * v - 0.1 * g for v, g in zip(vel, grads, strict=True)]
             w, d, b = w + vel[0], d + vel[1], b + vel[2]
-        return cls(keys[chosen], w, d, float(b))
+        return cls(chosen, w, d, float(b))
 
     def predict(self, rows: list[np.ndarray], dense: np.ndarray) -> np.ndarray:
         m = np.full(len(rows), self.intercept) + dense @ self.dense
         if len(self.keys):
-            flat = np.concatenate(rows) if rows else np.zeros(0, np.uint64)
+            flat = np.concatenate(rows) if rows else np.zeros(0, self.keys.dtype)
             owner = np.repeat(np.arange(len(rows)), [len(r) for r in rows])
             at = np.minimum(np.searchsorted(self.keys, flat), len(self.keys) - 1)
             m += np.bincount(owner, np.where(self.keys[at] == flat, self.weights[at], 0), minlength=len(rows))
         return _sigmoid(m)
 
 
+def numbered(rows: list[np.ndarray], least: int) -> tuple[np.ndarray, list[np.ndarray]]:
+    """The sorted words of at least `least` rows, and each row as their numbers; in blocks, so that memory stays near that of
+    the rows themselves."""
+    words, n = np.zeros(0, np.uint64), np.zeros(0, np.int64)
+    for at in range(0, len(rows), 1000):
+        new, count = np.unique(np.concatenate(rows[at : at + 1000]), return_counts=True)
+        both, where = np.unique(np.concatenate([words, new]), return_inverse=True)
+        words, n = both, np.bincount(where, np.concatenate([n, count])).astype(np.int64)
+    words = words[n >= least]
+    out = []
+    for r in rows:
+        at = np.searchsorted(words, r)
+        out.append(at[words[np.minimum(at, len(words) - 1)] == r].astype(np.int32) if len(words) else np.zeros(0, np.int32))
+    return words, out
+
+
 @dataclass
 class ClassifierChain:
     categories: list[str]
@@ -96,8 +112,9 @@ class ClassifierChain:
     thresholds: list[float] = field(default_factory=list)
 
     @classmethod
-    def fit(cls, categories: list[str], rows: list[np.ndarray], labels: np.ndarray, folds: int = 5) -> ClassifierChain:
+    def fit(cls, categories: list[str], rows: list[np.ndarray], labels: np.ndarray, folds: int = 5, least: int = 3) -> ClassifierChain:
         out, n = cls(categories), len(rows)
+        words, rows = numbered(rows, least)
         dense, fold = np.zeros((n, 0)), np.arange(n) % folds
         for k in range(len(categories)):
             y = labels[:, k].astype(np.float64) if n else np.zeros(0)
@@ -110,6 +127,8 @@ class ClassifierChain:
             out.models.append(LinearModel.fit(rows, dense, y))
             out.thresholds.append(best_threshold(apart, y))
             dense = np.column_stack([dense, apart])
+        for model in out.models:
+            model.keys = words[model.keys.astype(np.int64)]
         return out
 
     def predict(self, rows: list[np.ndarray]) -> np.ndarray:
@@ -145,7 +164,10 @@ def fit_toxicity(docs: DataFrame, labels: DataFrame, categories: list[str], fold
     once = picked.mapInArrow(tidy(hashed), "id bigint, keys binary").groupBy("id").agg(F.min("keys").alias("keys"))  # of repeated ids the least
     words = {r[0]: np.frombuffer(r[1], dtype=np.uint64) for r in once.toLocalIterator()}
     ids = sorted(words, key=lambda i: xxhash.xxh64_intdigest(str(i)))
-    return ClassifierChain.fit(categories, [words[i] for i in ids], np.array([sample[i] for i in ids], dtype=np.int64).reshape(-1, len(categories)))
+    rows, labelled = [words.pop(i) for i in ids], np.array([sample[i] for i in ids], dtype=np.int64).reshape(-1, len(categories))
+    chain = ClassifierChain.fit(categories, rows, labelled)
+    give_back()
+    return chain
 
 
 def score_toxicity(docs: DataFrame, labels: DataFrame, categories: list[str] | None = None, folds: int = 5, max_rows: int = 20_000, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:

@@ -121,7 +121,7 @@ def test_inputs_of_later_links_are_out_of_fold(monkeypatch):
 
     class Spy:
         def __init__(self, rows):
-            self.rows = {int(r[0]) for r in rows}
+            self.rows, self.keys = {int(r[0]) for r in rows}, np.zeros(0)
 
         def predict(self, rows, dense):
             asked = {int(r[0]) for r in rows}
@@ -131,7 +131,7 @@ def test_inputs_of_later_links_are_out_of_fold(monkeypatch):
     given = []
     monkeypatch.setattr(toxicity.LinearModel, "fit", classmethod(lambda cls, rows, dense, y, **o: given.append((len(rows), dense.copy())) or Spy(rows)))
     rows = [np.array([i], dtype=np.uint64) for i in range(23)]
-    toxicity.ClassifierChain.fit(["a", "b", "c"], rows, np.array([[i % 2, i % 3 == 0, i % 5 == 0] for i in range(23)]))
+    toxicity.ClassifierChain.fit(["a", "b", "c"], rows, np.array([[i % 2, i % 3 == 0, i % 5 == 0] for i in range(23)]), least=1)
     assert all(not asked & trained and asked | trained == set(range(23)) for asked, trained, _ in seen) and len(seen) == 15
     for link in range(3):
         assert set.union(*(asked for asked, _, n in seen if n == link)) == set(range(23))
