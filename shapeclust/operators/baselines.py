@@ -347,7 +347,7 @@ class FuzzyFeatureWeighted:
         return f.mapInArrow(run, "series_id bigint, cluster int, memberships array<double>")
 
 
-def sparse_precision(cov: np.ndarray, rho: float, rounds: int = 1000, tol: float = 1e-9) -> np.ndarray:
+def sparse_precision(cov: np.ndarray, rho: float, rounds: int = 500, tol: float = 1e-7) -> np.ndarray:
     """Precision matrices (..., d, d) with an L1 penalty off the diagonal, by alternating directions until both copies
     agree; all matrices advance together."""
     d = cov.shape[-1]

@@ -118,8 +118,11 @@ def run_grid(spark: SparkSession, data: dict[str, Small], methods: list[str], se
                 rows = [(name, method, x, score, took, error) for x in (every if method in local.SEEDLESS else [seed])]
                 yield pa.RecordBatch.from_arrays([pa.array(list(c), t) for c, t in zip(zip(*rows, strict=True), (pa.string(), pa.string(), pa.int32(), pa.float64(), pa.float64(), pa.string()), strict=True)], names=["dataset", "method", "seed", "score", "seconds", "error"])
 
-    listed = spark.createDataFrame([(*j, i % slots) for i, j in enumerate(jobs)], "dataset string, method string, seed int, slot int")
-    return listed.repartitionByRange(slots, "slot").select("dataset", "method", "seed").mapInArrow(run, _RUNS)
+    groups = {}
+    for n, m, s in jobs:  # runs that share their vectors stay together
+        groups.setdefault((n, m) if m in local.FEATURED else (n, m, s), []).append((n, m, s))
+    listed = spark.createDataFrame([(*j, i % slots) for i, g in enumerate(groups.values()) for j in g], "dataset string, method string, seed int, slot int")
+    return listed.repartitionByRange(slots, "slot").sortWithinPartitions("method", "dataset", "seed").select("dataset", "method", "seed").mapInArrow(run, _RUNS)
 
 
 def nearest_grid(spark: SparkSession, data: dict[str, Small], measures: dict[str, tuple[str, str, dict]]) -> DataFrame:
