@@ -598,12 +598,12 @@ def _fractional_assign(centroids, name):
 
 
 _BAND = K.band_width(80, 10)
-_joint = lambda c, a: Q.assign(c, a)
-_split = lambda c, a: Q.assign(c, a, False)
+_assigned_joint = lambda c, a: Q.assign(c, a)
+_assigned_split = lambda c, a: Q.assign(c, a, False)
 _DBA_SQL = f"WITH RECURSIVE {Q.view(NATION)}, {BQ.path_clustering(3, 3, 'dtw', 2, 80, _BAND)} {BQ.assignment(3)}"
 _FRACTIONAL_SQL = f"WITH RECURSIVE {Q.view(NATION)}, {BQ.fractional('z', 'zf', 80, 0.5)}, {BQ.path_clustering(3, 2, 'dtw', 2, 80, _BAND, _fractional_assign)} {BQ.assignment(2)}"
 _MSM_SQL = f"WITH RECURSIVE {Q.view(NATION)}, {BQ.path_clustering(3, 2, 'msm', 2, 80, 80)} {BQ.assignment(2)}"
-_LIBRARY_SQL = f"WITH RECURSIVE {Q.view(SUPPLIER)}, {BQ.refined(4, 2, BQ.eigen_centroid, _joint, _members_start(4))} {BQ.assignment(2)}"
+_LIBRARY_SQL = f"WITH RECURSIVE {Q.view(SUPPLIER)}, {BQ.refined(4, 2, BQ.eigen_centroid, _assigned_joint, _members_start(4))} {BQ.assignment(2)}"
 
 
 def _by_method(view, k, rounds, method, **options):
@@ -617,9 +617,9 @@ def _by_method(view, k, rounds, method, **options):
     return run
 
 
-query("eigen_uni", _loop_sql(EVENTS, 3, 3, BQ.eigen_centroid, _joint))(_by_method(EVENTS, 3, 3, M.EigenCentroid()))
-query("eigen_joint_split", _loop_sql(SUPPLIER, 4, 2, BQ.eigen_centroid, _joint))(_by_method(SUPPLIER, 4, 2, M.EigenCentroid()))
-query("eigen_first_extension", _loop_sql(SUPPLIER, 4, 2, BQ.eigen_centroid, _split))(_by_method(SUPPLIER, 4, 2, M.EigenCentroid("split")))
+query("eigen_uni", _loop_sql(EVENTS, 3, 3, BQ.eigen_centroid, _assigned_joint))(_by_method(EVENTS, 3, 3, M.EigenCentroid()))
+query("eigen_joint_split", _loop_sql(SUPPLIER, 4, 2, BQ.eigen_centroid, _assigned_joint))(_by_method(SUPPLIER, 4, 2, M.EigenCentroid()))
+query("eigen_first_extension", _loop_sql(SUPPLIER, 4, 2, BQ.eigen_centroid, _assigned_split))(_by_method(SUPPLIER, 4, 2, M.EigenCentroid("split")))
 query("eigen_library_extension", _LIBRARY_SQL)(_by_method(SUPPLIER, 4, 3, M.EigenCentroid(), init="members"))
 query("spectral_uni", _loop_sql(EVENTS, 3, 3, BQ.spectral_centroid, BQ.spectral_assign))(_by_method(EVENTS, 3, 3, M.SpectralCentroid()))
 query("spectral_multi", _loop_sql(SUPPLIER, 4, 2, BQ.spectral_centroid, BQ.spectral_assign))(_by_method(SUPPLIER, 4, 2, M.SpectralCentroid()))
