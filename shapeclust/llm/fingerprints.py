@@ -25,6 +25,9 @@ from .components import cells, components, forest
 
 BITS = 128
 
+#: Edges that the driver joins itself: 16 bytes each, and twice as many nodes at most.
+LOCAL_EDGES = 200_000
+
 
 def shingles(words: list[bytes], size: int) -> list[bytes]:
     """All runs of `size` words, space-joined, repeats included; the whole sequence where it is shorter; none if empty."""
@@ -241,7 +244,7 @@ def near_classes(prints: DataFrame, radius: int, id_col: str = "doc_id", fp_col:
     number = F.xxhash64  # nodes of the graph are numbers
     edges = found.filter("b is not null").select(number("a").alias("a"), number("b").alias("b"))
     counted = found.filter("b is null").groupBy("a").agg(F.sum("n").alias("near_links"))
-    named = least.withColumn("node", number("fp")).join(components(edges), "node", "left").withColumn("class", F.coalesce("component", "node"))
+    named = least.withColumn("node", number("fp")).join(components(edges, most_local=LOCAL_EDGES), "node", "left").withColumn("class", F.coalesce("component", "node"))
     named = materialise(named.join(counted, F.col("fp") == F.col("a"), "left").select("fp", "least", "class", F.coalesce("near_links", F.lit(0).cast("bigint")).alias("near_links")), "classes")
     heads = materialise(named.groupBy("class").agg(F.min("least").alias("near_class")), "heads")
     return named.join(heads, "class").select("fp", "near_class", "near_links")

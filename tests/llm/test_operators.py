@@ -14,6 +14,7 @@ from pyspark.sql import functions as F
 from tokenizers import Tokenizer
 
 from shapeclust.llm import ann, bpe, fingerprints, near_dedup, ngram_lm, packing, rule_ensemble, toxicity, url_filter
+from shapeclust.llm import components as components_of
 from shapeclust.llm.common import least_hashed
 from shapeclust.llm.components import components
 from shapeclust.llm.queries import CAPACITY, RULES, pattern, vocabulary
@@ -438,6 +439,19 @@ def test_links_lose_no_component(spark, most):
     assert sorted(map(sorted, groups.values())) == sorted(map(sorted, want.values()))
 
 
+def test_components_held_on_the_driver(spark, monkeypatch):
+    """Chains, stars and separate pairs, as the rounds of joins give them; few edges start no round."""
+    rng = random.Random(5)
+    edges = [(i, i + 1) for i in range(0, 60)] + [(1000, 1000 + i) for i in range(1, 40)] + [(-5, -9), (-9, 7000)]
+    edges += [(2000 + rng.randrange(300), 2000 + rng.randrange(300)) for _ in range(200)]
+    edges = [(a, b) if rng.random() < 0.5 else (b, a) for a, b in edges if a != b]
+    df = spark.createDataFrame(edges, "a long, b long").repartition(3)
+    want = sorted(tuple(r) for r in components(df).collect())
+    monkeypatch.setattr(components_of, "_stars", None)
+    assert sorted(tuple(r) for r in components(df, most_local=1000).collect()) == want
+    assert components(spark.createDataFrame([], "a long, b long"), most_local=1000).count() == 0
+
+
 def test_components_of_a_chain_and_a_star(spark):
     edges = [(i, i + 1) for i in range(40)] + [(1000, 1001 + i) for i in range(60)]
     got = {r["node"]: r["component"] for r in components(spark.createDataFrame(edges, "a long, b long")).collect()}
