@@ -21,16 +21,16 @@ def suffix_array(text: np.ndarray, depth: int = 4) -> tuple[np.ndarray, np.ndarr
     n, step = len(text), 4
     if n and int(text.max()) >= 1 << 16:
         raise ValueError("too many symbols for one index")
-    ahead = np.zeros(n + 3, dtype=np.uint64)
-    ahead[:n] = text
-    key = ahead[:n] << np.uint64(48) | ahead[1 : n + 1] << np.uint64(32) | ahead[2 : n + 2] << np.uint64(16) | ahead[3:]
-    order = np.argsort(key)
-    slots, tied, rank, kept = np.arange(n), order, np.zeros(n, dtype=np.uint64), None
+    key = text.astype(np.uint64) << np.uint64(48)
+    for ahead in range(1, 4):
+        key[: max(0, n - ahead)] |= text[ahead:].astype(np.uint64) << np.uint64(48 - 16 * ahead)
+    order = np.argsort(key).astype(np.int32)
+    slots, tied, rank, kept = np.arange(n, dtype=np.int32), order.copy(), np.zeros(n, dtype=np.uint32), None
     key = key[order]
     while True:
         heads = np.flatnonzero(np.concatenate([np.ones(min(1, len(key)), dtype=bool), key[1:] != key[:-1]]))
         size = np.diff(np.append(heads, len(key)))
-        rank[tied] = np.repeat(slots[heads], size).astype(np.uint64)
+        rank[tied] = np.repeat(slots[heads], size)
         if kept is None and 2 * step > depth:
             kept = rank.copy()
         again = np.repeat(size > 1, size)
@@ -38,7 +38,8 @@ def suffix_array(text: np.ndarray, depth: int = 4) -> tuple[np.ndarray, np.ndarr
         if not len(slots):
             return order, rank if kept is None else kept
         after = tied + step
-        key = rank[tied] << np.uint64(32) | np.where(after < n, rank[np.minimum(after, n - 1)] + np.uint64(1), np.uint64(0))
+        key = rank[tied].astype(np.uint64) << np.uint64(32)
+        key |= np.where(after < n, rank[np.minimum(after, n - 1)] + np.uint32(1), np.uint32(0))
         by = np.argsort(key)
         tied, key = tied[by], key[by]
         order[slots] = tied
@@ -46,14 +47,15 @@ def suffix_array(text: np.ndarray, depth: int = 4) -> tuple[np.ndarray, np.ndarr
 
 
 class RunIndex:
-    """Index of symbol sequences (arrays of non-negative ints); a distinct end mark below all symbols closes each."""
+    """Index of symbol sequences (arrays of non-negative ints); a distinct end mark below all symbols closes each.
+    Positions and symbols take 32 bits, so that the indexes of an executor's tasks fit its memory together."""
 
     def __init__(self, sequences: np.ndarray, lengths: np.ndarray, window: int = 0, place: np.ndarray | None = None):
         """sequences: all symbols end to end; lengths: of each sequence. With `window`, the rows that agree in that many
         symbols form an interval, which keeps the least `place` (a number per sequence) of its occurrences."""
         m = len(lengths)
         ends = np.cumsum(lengths) + np.arange(m)
-        self.text = np.empty(len(sequences) + m, dtype=np.int64)
+        self.text = np.empty(len(sequences) + m, dtype=np.int32)
         inside = np.ones(len(self.text), dtype=bool)
         inside[ends] = False
         self.text[inside], self.text[ends] = sequences + m, np.arange(m)
@@ -62,23 +64,27 @@ class RunIndex:
         bwt = self.text[sa - 1]
         self.n = len(sa)
         self.begin = np.flatnonzero(np.concatenate([[True], bwt[1:] != bwt[:-1]]))
-        self.symbol = bwt[self.begin]
+        self.symbol = bwt[self.begin].astype(np.int64)
         last = np.append(self.begin[1:], self.n) - 1
         self.last, self.head, self.tail = last, sa[self.begin], sa[last]
         order = np.argsort(bwt, kind="stable")
-        forward = np.empty(self.n, dtype=np.int64)
-        forward[order] = np.arange(self.n)
+        forward = np.empty(self.n, dtype=np.int32)
+        forward[order] = np.arange(self.n, dtype=np.int32)
         self.forward = forward[self.begin]  # within a run, rows move together
+        del order, forward, bwt
         runs = len(self.begin)
         self.by_symbol = np.sort(self.symbol * runs + np.arange(runs))
         self.runs = runs
         if window:
             half = 1 << (window.bit_length() - 1)
-            tail = np.minimum(sa + (window - half), self.n - 1)  # two overlapping halves cover the window
-            apart = (ranks[sa][1:] != ranks[sa][:-1]) | (ranks[tail][1:] != ranks[tail][:-1])
-            heads = np.flatnonzero(np.concatenate([[True], apart]))
-            self.interval = np.cumsum(np.concatenate([[0], apart]))
-            owner = np.repeat(place, lengths + 1)
+            apart = np.zeros(self.n, dtype=bool)
+            for ahead in (0, window - half):  # two overlapping halves cover the window
+                at = ranks[np.minimum(sa + ahead, self.n - 1)]
+                apart[1:] |= at[1:] != at[:-1]
+            self.interval = np.cumsum(apart, dtype=np.int32)
+            apart[:1] = True
+            heads = np.flatnonzero(apart)
+            owner = np.repeat(np.asarray(place, dtype=np.int32), lengths + 1)
             self.least = np.minimum.reduceat(owner[sa], heads)
 
     def common(self, a: np.ndarray, b: np.ndarray, most: np.ndarray) -> np.ndarray:
@@ -100,7 +106,7 @@ class RunIndex:
     def stream(self, patterns: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """Matching statistics, and the row of the index where each match was found."""
         rows, width = patterns.shape
-        out, found = np.zeros((rows, width), dtype=np.int32), np.zeros((rows, width), dtype=np.int64)
+        out, found = np.zeros((rows, width), dtype=np.int32), np.zeros((rows, width), dtype=np.int32)
         row = np.zeros(rows, dtype=np.int64)
         at = np.full(rows, self.head[0] if self.n else 0, dtype=np.int64)
         length = np.zeros(rows, dtype=np.int64)
@@ -108,7 +114,7 @@ class RunIndex:
             here = np.flatnonzero(patterns[:, x] >= 0)
             if not len(here):
                 continue
-            c = patterns[here, x] + self.marks
+            c = patterns[here, x].astype(np.int64) + self.marks
             q, run = row[here], np.searchsorted(self.begin, row[here], side="right") - 1
             off = np.flatnonzero(self.symbol[run] != c)
             lost = np.zeros(len(here), dtype=bool)

@@ -140,7 +140,7 @@ def _local(window: int, k: int, most: int):
             rows = [(i, t) for i, t in zip(ids, texts, strict=True) if i is not None and t and len(t) >= window]
             while rows:
                 size, take = 0, 0
-                while take < len(rows) and (take == 0 or size + len(rows[take][1]) <= 1 << 20):
+                while take < len(rows) and (take == 0 or size + len(rows[take][1]) <= 1 << 18):
                     size, take = size + len(rows[take][1]), take + 1
                 part, rows = rows[:take], rows[take:]
                 raw = b"".join(t for _, t in part)
@@ -227,15 +227,21 @@ def _contexts(window: int, k: int):
 _CONTEXT = pa.schema([("anchor", pa.int64()), ("group", pa.int64()), ("doc", pa.int64()), ("pos", pa.int64()), ("left", pa.binary()), ("right", pa.binary())])
 
 
+#: Contexts that are spelled or hashed at once: what lies between the steps stays small.
+_BLOCK = 1024
+
+
 def _codes(left: list[bytes], right: list[bytes], side: int) -> np.ndarray:
     """Contexts as rows of symbols: left bytes aligned right, the anchor's place (0), right bytes; -1 where there is none."""
-    out = np.full((len(left), 2 * side + 1), -1, dtype=np.int64)
-    for at, parts in ((0, left), (side + 1, right)):
-        size = np.fromiter(map(len, parts), dtype=np.int64, count=len(parts))
-        flat = np.frombuffer(b"".join(parts), dtype=np.uint8)
-        row = np.repeat(np.arange(len(parts)), size)
-        within = np.arange(len(flat)) - np.repeat(np.cumsum(size) - size, size)
-        out[row, at + within + (np.repeat(side - size, size) if at == 0 else 0)] = flat
+    out = np.full((len(left), 2 * side + 1), -1, dtype=np.int16)
+    for begin in range(0, len(left), _BLOCK):
+        for at, every in ((0, left), (side + 1, right)):
+            parts = every[begin : begin + _BLOCK]
+            size = np.fromiter(map(len, parts), dtype=np.int64, count=len(parts))
+            flat = np.frombuffer(b"".join(parts), dtype=np.uint8)
+            row = np.repeat(np.arange(begin, begin + len(parts)), size)
+            within = np.arange(len(flat)) - np.repeat(np.cumsum(size) - size, size)
+            out[row, at + within + (np.repeat(side - size, size) if at == 0 else 0)] = flat
     out[:, side] = 0
     return out
 
@@ -248,7 +254,7 @@ def repeats_by_index(codes: np.ndarray, group: np.ndarray, rank: np.ndarray, sid
     contexts stream their matching statistics against it; a match of a whole window leads to the interval of its equals,
     and the window is marked if the least rank there is not its own.
     """
-    named = codes.copy()
+    named = codes.astype(np.int32)
     named[:, side] = 256 + group
     there = named >= 0
     index = RunIndex(named[there], there.sum(axis=1), side + 1, rank)
@@ -259,6 +265,8 @@ def repeats_by_index(codes: np.ndarray, group: np.ndarray, rank: np.ndarray, sid
 
 def window_hashes(codes: np.ndarray, side: int) -> np.ndarray:
     """(context, o): 64-bit hash of the window with o bytes before the anchor; 0 where the context does not reach."""
+    if len(codes) > _BLOCK:
+        return np.concatenate([window_hashes(codes[at : at + _BLOCK], side) for at in range(0, len(codes), _BLOCK)])
     n = len(codes)
     mult, base = np.uint64(0x5851F42D4C957F2D), codes.astype(np.uint64) + np.uint64(0x9E37)
     base = (base * np.uint64(0xBF58476D1CE4E5B9)) ^ (base << np.uint64(17))
@@ -324,13 +332,16 @@ def _spell(window: int, k: int, buckets: int):
         for batch in batches:
             anchor, doc, pos = (np.asarray(batch.column(batch.schema.get_field_index(n))) for n in ("anchor", "doc", "pos"))
             key = window_hashes(_codes(batch.column(4).to_pylist(), batch.column(5).to_pylist(), side), side)
-            row, o = np.nonzero(key)
+            row, o = (x.astype(np.int32) for x in np.nonzero(key))
             a, w, d, s = anchor[row], key[row, o] ^ (o.astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15)), doc[row], pos[row] - o
+            del key, row, o
             order, later = _first_of([a, w], d, s)
             again, keep = order[later], order[~later]
             x, lo, hi = merge_spans(d[again], s[again], s[again] + window)
+            del order, later, again
             mixed = (w[keep] ^ a[keep].view(np.uint64)) * np.uint64(0xD6E8FEB86659FD93)
-            place = ((mixed >> np.uint64(33)) % np.uint64(buckets)).astype(np.int64)
+            place = ((mixed >> np.uint64(33)) % np.uint64(buckets)).astype(np.int32)
+            del mixed
             keep = keep[np.argsort(place, kind="stable")]
             cuts = np.searchsorted(np.sort(place), np.arange(buckets + 1))
             used = np.flatnonzero(np.diff(cuts)).tolist()

@@ -1,9 +1,11 @@
 import hashlib
 import random
+import tracemalloc
 
 import numpy as np
 import pytest
 
+from shapeclust.llm import substring_dedup
 from shapeclust.llm.run_index import RunIndex, suffix_array
 from shapeclust.llm.substring_dedup import cut_repeats, remove_repeats
 
@@ -108,3 +110,16 @@ def test_suffix_arrays():
         for i in range(0, len(text), 3):
             for j in range(0, len(text), 7):
                 assert (ranks[i] == ranks[j]) == (heads[i] == heads[j])
+
+
+def test_the_index_of_many_contexts_takes_little_memory():
+    """An executor runs several such tasks at once: 159 bytes a symbol at the peak, now 85."""
+    rng, side, n = np.random.default_rng(5), 68, 2048
+    codes = rng.integers(0, 4, size=(n, 2 * side + 1))
+    group = np.repeat(np.arange(n // 16), 16)
+    tracemalloc.start()
+    marked = substring_dedup.repeats_by_index(codes, group, np.tile(np.arange(16), n // 16), side)
+    peak = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert marked.shape == (n, side + 1)
+    assert peak < 110 * codes.size, peak / codes.size
