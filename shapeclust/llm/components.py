@@ -38,9 +38,10 @@ def forest(close_of, n: int, m: int, same: bool, block: int = 512) -> tuple[np.n
 
 def cells(listed: DataFrame, most: int, key: str = "key", fp: str = "fp") -> DataFrame:
     """Rows (key, fp, ...) of lists with two entries at least, cut into parts of about `most`; part p of a list goes to the
-    cells (p, q) and (q, p), so that in a list every part meets every other: adds lo, hi, part."""
+    cells (p, q) and (q, p), so that in a list every part meets every other: adds lo, hi, part. The sizes are merged, never
+    broadcast: the planner takes exploded lists for as small as what they were exploded from."""
     sizes = listed.groupBy(key).agg(F.count(F.lit(1)).alias("n")).filter("n > 1").withColumn("parts", F.ceil(F.col("n") / most).cast("int")).drop("n")
-    dealt = listed.join(sizes, key).withColumn("part", F.expr(f"cast(pmod(xxhash64({fp}), parts) as int)"))
+    dealt = listed.join(sizes.hint("merge"), key).withColumn("part", F.expr(f"cast(pmod(xxhash64({fp}), parts) as int)"))
     return dealt.select("*", F.explode(F.expr("transform(sequence(0, parts - 1), q -> named_struct('lo', least(part, q), 'hi', greatest(part, q)))")).alias("cell")).select("*", "cell.lo", "cell.hi").drop("cell", "parts")
 
 

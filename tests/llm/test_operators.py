@@ -609,3 +609,11 @@ def test_repeated_pages(spark):
     urls = ["http://a.net/", "http://a.net/", None, "http://" + "b" * 50_000 + ".org/fr/"]
     df = spark.createDataFrame([(1, u, "clash", "clash") for u in urls], "page_id long, url string, host string, rule string")
     assert sorted(r["verdict"] for r in url_filter.filter_urls(df, RULES).collect()) == ["allow", "allow", "block", "block"]
+
+
+def test_lists_of_candidates_are_never_broadcast(spark):
+    """An explode multiplies rows, which the planner does not count: lists far beyond its limit look small to it."""
+    prints = spark.range(60).select(F.unhex(F.md5(F.col("id").cast("string"))).alias("fp"))
+    tables = fingerprints.BlockTables(prints, 2, 5)
+    plan = tables.cells._jdf.queryExecution().executedPlan().toString()
+    assert "SortMergeJoin" in plan and "Broadcast" not in plan
